@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 import zlib
-from collections import defaultdict
+from collections import Counter, defaultdict
 from collections.abc import Iterator
 from functools import lru_cache
 
@@ -19,6 +19,8 @@ WINDOW = 4096
 END_ID = 2
 #: Lengths are planned in steps of this many tokens, rounded up: a plan never overfills, and the histogram has WINDOW / GRAIN cells.
 GRAIN = 16
+#: Shares of the solved repeat counts that are tried before the greedy step.
+SHARES = (1.0, 0.9, 0.75, 0.5, 0.25, 0.1)
 #: Ids of this many words are remembered in a worker; then the memory starts anew.
 REMEMBERED = 400_000
 
@@ -122,7 +124,9 @@ def combinations_filling(cells: int, present: np.ndarray, depth: int) -> list[tu
                 go(left - s, s, (*taken, s))
 
     go(cells, cells, ())
-    return out
+    # shallow also in distinct sizes: copies of one size with one other, for sizes that hold much of the histogram
+    many = [(int(s),) * k + ((cells - k * int(s),) if cells > k * s else ()) for s in present for k in range(depth, cells // int(s) + 1) if cells == k * s or cells - k * int(s) in have]
+    return [*out, *[c for c in many if len(c) > depth]]
 
 
 def greedy(counts: np.ndarray, cells: int) -> list[tuple[tuple[int, ...], int]]:
@@ -152,24 +156,29 @@ def plan(histogram: dict[int, int], cells: int, depth: int = 3) -> list[tuple[tu
         counts[s] = n
     present = np.flatnonzero(counts)
     found = combinations_filling(cells, present, depth)
-    out: list[tuple[tuple[int, ...], int]] = []
-    if found:
-        row = {int(s): i for i, s in enumerate(present)}
-        a = np.zeros((len(present), len(found)))
-        for j, c in enumerate(found):
-            for s in c:
-                a[row[s], j] += 1
-        # relative weights: each size counts by its share of tokens
-        repeat = np.floor(nnls(a, counts[present].astype(float), rounds=2 * len(present)) + 1e-6).astype(np.int64)
+    if not found:
+        return greedy(counts, cells)
+    row = {int(s): i for i, s in enumerate(present)}
+    a = np.zeros((len(present), len(found)))
+    for j, c in enumerate(found):
+        for s in c:
+            a[row[s], j] += 1
+    solved = nnls(a, counts[present].astype(float), rounds=2 * len(present))
+
+    def rounded(share: float) -> list[tuple[tuple[int, ...], int]]:
+        left, out = counts.copy(), []
+        repeat = np.floor(solved * share + 1e-6).astype(np.int64)
         for j in np.argsort(-repeat, kind="stable"):
-            c = found[j]
-            need = {s: c.count(s) for s in c}
-            n = min(int(repeat[j]), *[int(counts[s]) // k for s, k in need.items()])
+            need = Counter(found[j])
+            n = min(int(repeat[j]), *[int(left[s]) // k for s, k in need.items()])
             if n > 0:
                 for s, k in need.items():
-                    counts[s] -= n * k
-                out.append((c, n))
-    return out + greedy(counts, cells)
+                    left[s] -= n * k
+                out.append((found[j], n))
+        return out + greedy(left, cells)
+
+    # full repeats can take the small fillers that a crowded size needs in the residual; the share with the fewest sequences is kept
+    return min((rounded(share) for share in SHARES), key=lambda p: sum(n for _, n in p))
 
 
 def pack(docs: DataFrame, tokenizer_path: str, window: int = WINDOW, grain: int = GRAIN, depth: int = 3) -> DataFrame:
