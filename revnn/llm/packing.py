@@ -2,7 +2,10 @@
 
 from __future__ import annotations
 
+import os
+import sys
 import zlib
+from array import array
 from collections import Counter, defaultdict
 from collections.abc import Iterator
 from functools import lru_cache
@@ -22,31 +25,40 @@ GRAIN = 16
 #: Shares of the solved repeat counts that are tried before the greedy step.
 SHARES = (1.0, 0.9, 0.75, 0.5, 0.25, 0.1)
 #: Ids of this many words are remembered in a worker; then the memory starts anew.
-REMEMBERED = 400_000
+REMEMBERED = 800_000
 
 
 class WordIds:
     """Token ids by a tokenizers file whose pre-tokenizer drops white space: words between ASCII white space never share a token."""
 
     def __init__(self, path: str):
+        os.environ["TOKENIZERS_PARALLELISM"] = "false"  # a task has one core
         from tokenizers import Tokenizer
 
         self.model = Tokenizer.from_file(path)
-        self.known: dict[str, bytes] = {}
+        self.known: dict[bytes, bytes] = {}
 
-    def learn(self, words: set[str]) -> None:
-        new = [w for w in words if w not in self.known]
+    @staticmethod
+    def words(text: str) -> list[bytes]:
+        """UTF-8 words. The model lower-cases, so A-Z may be lower-cased here, but in texts that may spell a special token, which is matched before."""
+        raw = text.encode("utf-8", "replace")
+        return (raw if b"<|" in raw else raw.lower()).split()
+
+    def learn(self, texts: list[list[bytes]]) -> None:
+        words = set().union(*texts)
+        new = list(words.difference(self.known))
         if len(self.known) + len(new) > REMEMBERED:
             self.known, new = {}, list(words)
-        for w, e in zip(new, self.model.encode_batch(new, add_special_tokens=False)):
-            self.known[w] = np.array(e.ids, "<u4").tobytes()
+        for w, e in zip(new, self.model.encode_batch_fast([w.decode() for w in new], add_special_tokens=False)):
+            self.known[w] = array("I", e.ids).tobytes()  # little-endian hosts only, as checked below
 
-    def encode(self, text: str) -> bytes:
+    def encode(self, words: list[bytes]) -> bytes:
         """Ids as little-endian 32-bit integers."""
-        return b"".join(map(self.known.__getitem__, text.translate(_ASCII_BLANKS).split(" ")))
+        return b"".join(map(self.known.__getitem__, words))
 
 
-_ASCII_BLANKS = {c: " " for c in (9, 10, 11, 12, 13)}
+if sys.byteorder != "little" or array("I").itemsize != 4:
+    raise ImportError("ids are kept as native 32-bit little-endian integers")
 
 
 @lru_cache(maxsize=2)
@@ -61,10 +73,11 @@ def pieces(docs: DataFrame, tokenizer_path: str, window: int = WINDOW) -> DataFr
         model, end = _ids(tokenizer_path), np.array([END_ID], "<u4").tobytes()
         for batch in batches:
             for part, texts in text_slices(batch):
-                model.learn({w for t in texts for w in t.translate(_ASCII_BLANKS).split(" ")})
+                words = [model.words(t) for t in texts]
+                model.learn(words)
                 rows = []
-                for i, t in zip(part.column("doc_id").to_pylist(), texts):
-                    ids = model.encode(t) + end
+                for i, w in zip(part.column("doc_id").to_pylist(), words):
+                    ids = model.encode(w) + end
                     n = len(ids) // 4
                     rows += [(i, a, min(window, n - a), zlib.crc32(ids[4 * a : 4 * (a + window)]), n) for a in range(0, n, window)]
                 yield pa.record_batch([pa.array(x, pa.int64()) for x in zip(*rows)], ["doc_id", "start", "length", "ids_crc32", "doc_tokens"])
