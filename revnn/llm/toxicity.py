@@ -11,13 +11,15 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from revnn.llm.common import table, text_slices
+from revnn.llm.common import cut, table, text_slices
 from revnn.llm.words import MARKS, Words
 
 U = np.uint64
 #: Bounds of what is fitted: terms of the vocabulary, and labelled examples in the index (a fixed hash order picks them).
 MAX_TERMS = 512
 MAX_EXAMPLES = 4096
+#: Labelled rows that the model is fitted on, in a fixed hash order of their ids: a bound on what is broadcast (16 bytes each) and kept.
+MAX_TRAINING = 20_000
 #: A term needs this chi-square, this many toxic examples, and this multiple of the base rate.
 LEAST_CHI2, LEAST_TOXIC, LEAST_LIFT = 40.0, 4, 3.0
 NEIGHBOURS, BLOCK, SHARPNESS = 15, 64, 4
@@ -29,7 +31,7 @@ def held_out(doc_id: Column) -> Column:
 
 
 def _term_stats(training: DataFrame) -> DataFrame:
-    """term (hash), docs, toxic_docs over all training rows; a task pre-aggregates before the exchange."""
+    """term (hash), docs, toxic_docs over the training rows; a task pre-aggregates before the exchange."""
 
     def step(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[tuple[np.ndarray, np.ndarray]] = []
@@ -139,14 +141,17 @@ def _isotonic(x: np.ndarray, y: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return np.array([p[2] / p[1] for p in pools]), np.array([(p[0] + 0.5) / (p[1] + 1) for p in pools])
 
 
-def fit(docs: DataFrame, labels: DataFrame, max_terms: int = MAX_TERMS, max_examples: int = MAX_EXAMPLES) -> Model:
-    """Counts cover all labelled rows outside the held-out quarter; the index holds at most max_examples of them, the vocabulary max_terms words.
+def fit(docs: DataFrame, labels: DataFrame, max_terms: int = MAX_TERMS, max_examples: int = MAX_EXAMPLES, max_training: int = MAX_TRAINING) -> Model:
+    """Fits on max_training labelled ids outside the held-out quarter; the index holds at most max_examples of them, the vocabulary max_terms words.
+
+    The ids are broadcast, so documents pass once and only the texts wanted are written down.
 
     Labels that repeat an id count by their largest; rows without label, id or text teach nothing. Without labelled rows every score is 0.5,
     without toxic or clean ones the smoothed base rate."""
     marked = labels.where("toxic is not null and doc_id is not null").groupBy(F.col("doc_id").cast("long").alias("doc_id")).agg(F.max("toxic").cast("int").alias("toxic"))
-    own = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text")).where("text is not null").where(~held_out(F.col("doc_id")))
-    training = own.join(marked, "doc_id")
+    marked = marked.where(~held_out(F.col("doc_id"))).orderBy(F.xxhash64("doc_id"), "doc_id").limit(max_training)
+    own = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text")).where("text is not null")
+    training = cut(own.join(F.broadcast(marked), "doc_id"))
     n, toxic = training.agg(F.count("*"), F.coalesce(F.sum("toxic"), F.lit(0))).first()
     base = (toxic + 0.5) / (n + 1)
     clean = n - toxic
