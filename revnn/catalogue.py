@@ -35,9 +35,8 @@ def prepared(spark: SparkSession, sf_dir: str, key: str) -> tuple[ix.Index, tupl
     if at not in _built:
         w = WORKLOADS[key]
         encoded = ix.encode(objects(spark, sf_dir, key), w.m)
-        leaves = ix.build_leaves(encoded, w.m).persist()
         first = encoded.orderBy(*columns(w.orders, "o_")).select(*columns(w.m)).first()
-        _built[at] = (ix.Index(leaves, ix.tree(leaves, w.m).persist(), w.m), tuple(first), encoded)
+        _built[at] = (ix.from_leaves(ix.build_leaves(encoded, w.m), w.m), tuple(first), encoded)
     return _built[at]
 
 

@@ -13,6 +13,7 @@ from pyspark.sql import functions as F
 
 from revnn.functions.space import Space
 from revnn.plans.index import Index, columns
+from revnn.plans.lineage import cut
 
 #: Sides of a theta join up to this many rows are broadcast (a row has m + 2 longs); beyond it the dual descent takes over.
 BROADCAST_ROWS = 200_000
@@ -128,11 +129,12 @@ def from_index(leaves: DataFrame, m: int) -> Index:
 
 def refine_budgeted(leaves: DataFrame, cands: DataFrame, space: Space, q: Query, budget: int) -> DataFrame:
     """Memory-bounded second pass: candidates are dealt into loads of at most about `budget` rows, each with a scan of its own."""
-    a = columns(space.m)
+    a, cands = columns(space.m), cut(cands)
     n = max(1, -(-cands.count() // budget))
     out = None
     for i in range(n):
         part = refine_scan(leaves, cands.where(F.pmod(F.xxhash64(*a), F.lit(n)) == i), space, q)
+        part = cut(part)
         out = part if out is None else out.unionByName(part)
     return out
 
@@ -165,7 +167,7 @@ def rknn_levels(index: Index, space: Space, q: Query, keep_pruned: bool = False,
             r = max(1, MAX_PAIRS // max(c, 1))
         seen = _closer(joined, F.broadcast(front) if r <= BROADCAST_ROWS else front, space, m)
         alive = seen.where(f"{CLOSER} < {q.k}").select("level", *a, "cnt", "is_leaf").unionByName(aside.select("level", *a, "cnt", "is_leaf"))
-        alive = alive.persist()
+        alive = cut(alive)  # plans would double at each level
         if stats is not None:
             stats.append({"level": n, "candidates": c + aside.count(), "tested_pairs": c * r, "alive": alive.count()})
         if alive.isEmpty():
@@ -256,7 +258,8 @@ def rknn_bichromatic_levels(targets: Index, rivals: Index, space: Space, q: Quer
         cands = with_low(nodes, space, q)
         pairs = cands.alias("c").join(_hint(rivals.level(n)).alias("r"), F.expr(f"{space.high_between('c', 'r')} < c.low"), "left")
         seen = pairs.groupBy(*[F.col(f"c.{x}") for x in cands.columns]).agg(F.coalesce(F.sum("r.cnt"), F.lit(0)).alias("spt"))
-        alive = seen.where(f"spt < {q.k}").select("level", *a, "cnt", "is_leaf").persist()
+        alive = seen.where(f"spt < {q.k}").select("level", *a, "cnt", "is_leaf")
+        alive = cut(alive)
     # rivals that end above the last level are whole leaves there, so the last level is exact
     return alive.select(*a, "cnt")
 

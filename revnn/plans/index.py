@@ -9,6 +9,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from revnn.plans.lineage import cut
+
 #: A dictionary with more values than this is no categorical attribute; it is joined, and never collected beyond this.
 MAX_DOMAIN = 100_000
 
@@ -91,12 +93,13 @@ class Index:
 
 
 def build(objects: DataFrame, m: int, compress: bool = True) -> Index:
-    leaves = build_leaves(encode(objects, m), m).persist()
-    return Index(leaves, tree(leaves, m, compress).persist(), m)
+    return from_leaves(build_leaves(encode(objects, m), m), m, compress)
 
 
 def from_leaves(leaves: DataFrame, m: int, compress: bool = True) -> Index:
-    return Index(leaves, tree(leaves, m, compress), m)
+    """Both tables are written down once: methods go over them many times."""
+    leaves = cut(leaves)
+    return Index(leaves, cut(tree(leaves, m, compress)), m)
 
 
 def save_index(index: Index, path: str) -> None:
