@@ -96,7 +96,11 @@ def edited(text: str, following: str) -> str:
 
 def compare_with_next(ids: list, texts: list[str], following: list[str]) -> pa.RecordBatch:
     changed = [edited(t, f) for t, f in zip(texts, following)]
-    own, other, near = fingerprint(texts), fingerprint(changed), fingerprint(following)
+    own, other = fingerprint(texts), fingerprint(changed)
+    # the next document is mostly the next row, whose fingerprint is there already
+    near = np.append(own[1:], np.uint64(0))
+    missing = [i for i, f in enumerate(following) if i + 1 == len(texts) or f is not texts[i + 1]]
+    near[missing] = fingerprint([following[i] for i in missing])
     return pa.record_batch({
         "doc_id": pa.array(ids, pa.int64()), "n_chars": pa.array([len(t) for t in texts], pa.int64()),
         "edited_sha256": pa.array([hashlib.sha256(t.encode("utf-8", "replace")).hexdigest() for t in changed]),
