@@ -21,8 +21,20 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+#: Rows of one Arrow batch: whole texts are long, and a batch is held several times on its way.
+BATCH_ROWS = 1_000
+
+
+def small_batches(spark: SparkSession) -> None:
+    """A run-time setting of the session; a smaller one of the user's stays."""
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if not 0 < int(spark.conf.get(key)) <= BATCH_ROWS:
+        spark.conf.set(key, str(BATCH_ROWS))
+
+
 def documents(docs: DataFrame) -> DataFrame:
     """doc_id and text only (null text: empty); every other column, whatever its name, is left behind before the first exchange."""
+    small_batches(docs.sparkSession)
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text"), F.lit("")).alias("text"))
 
 
@@ -60,12 +72,13 @@ def slices(lengths: list[int] | np.ndarray, max_bytes: int = SLICE_BYTES, max_ro
 
 
 def text_slices(batch: pa.RecordBatch, column: str = "text") -> Iterator[tuple[pa.RecordBatch, list[str]]]:
-    """The batch in small slices, each with its texts as Python strings."""
-    texts = batch.column(column)
+    """The batch in small slices, each with its texts (a column, or a field of a struct: row.text) as Python strings; null: empty."""
+    name, _, field = column.partition(".")
+    texts = batch.column(name).field(field) if field else batch.column(name)
     size = np.asarray(pa.compute.fill_null(pa.compute.binary_length(texts), 0))
     for a, b in slices(size):
         part = batch.slice(a, b - a)
-        yield part, [t or "" for t in part.column(column).to_pylist()]
+        yield part, [t or "" for t in texts.slice(a, b - a).to_pylist()]
 
 
 def map_arrow(df: DataFrame, step: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]], schema: str) -> DataFrame:

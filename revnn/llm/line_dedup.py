@@ -12,7 +12,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from revnn.llm.common import cut, documents, partitions, table, text_slices
+from revnn.llm.common import cut, documents, partitions, small_batches, table, text_slices
 
 U = np.uint64
 #: Repeated keys up to this many (8 bytes each) go to every worker as a sorted array; more are joined by hash.
@@ -115,7 +115,9 @@ def keep_bitmaps(docs: DataFrame, min_docs: int = 10, keep_first: bool = False,
     The repeated keys are counted first: up to `broadcast_keys` they go to the workers, else lines are joined by hash and bitmaps by document."""
     spark = docs.sparkSession
     found = cut(repeated_lines(docs, min_docs))
-    source = docs.select(F.col("doc_id").cast("long").alias("_id"), F.coalesce(F.col("text"), F.lit("")).alias("_text"), *[F.col(c) for c in columns])
+    small_batches(spark)
+    own = {"_id": F.col("doc_id").cast("long").alias("_id"), "_text": F.coalesce(F.col("text"), F.lit("")).alias("_text")}
+    source = docs.select(*own.values(), *[F.col(c) for c in columns])
     kinds = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in source.schema.fields[2:])
     out_schema = "doc_id long, n_lines long, n_dropped long, keep_bitmap binary" + (f", {kinds}" if kinds else "")
 
@@ -128,10 +130,14 @@ def keep_bitmaps(docs: DataFrame, min_docs: int = 10, keep_first: bool = False,
         order = np.argsort(rows["hash"].to_numpy().view(U), kind="stable")
         held = spark.sparkContext.broadcast(tuple(rows[c].to_numpy()[order] for c in ("hash", "first_id", "first_at")))
 
+        whole = "_row" in columns  # a whole row brings its text along
+        if whole:
+            source = docs.select(own["_id"], *[F.col(c) for c in columns])
+
         def step(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             keys, first_id, first_at = held.value
             for batch in batches:
-                for part, texts in text_slices(batch, "_text"):
+                for part, texts in text_slices(batch, "_row.text" if whole else "_text"):
                     yield answer(part, _mark(texts, part.column("_id").to_pylist(), keys.view(U), first_id, first_at, keep_first))
 
         return source.mapInArrow(step, out_schema)

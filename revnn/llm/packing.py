@@ -24,8 +24,8 @@ END_ID = 2
 GRAIN = 16
 #: Shares of the solved repeat counts that are tried before the greedy step.
 SHARES = (1.0, 0.9, 0.75, 0.5, 0.25, 0.1)
-#: Ids of this many words are remembered in a worker; then the memory starts anew.
-REMEMBERED = 800_000
+#: Ids of this many words are remembered in a worker; then only words up to KEPT_BYTES stay (most frequent ones are short).
+REMEMBERED, KEPT_BYTES = 500_000, 6
 
 
 class WordIds:
@@ -48,7 +48,8 @@ class WordIds:
         words = set().union(*texts)
         new = list(words.difference(self.known))
         if len(self.known) + len(new) > REMEMBERED:
-            self.known, new = {}, list(words)
+            self.known = {w: v for w, v in self.known.items() if len(w) <= KEPT_BYTES}
+            new = list(words.difference(self.known))
         for w, e in zip(new, self.model.encode_batch_fast([w.decode() for w in new], add_special_tokens=False)):
             self.known[w] = array("I", e.ids).tobytes()  # little-endian hosts only, as checked below
 

@@ -11,7 +11,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from revnn.llm.common import cut, table, text_slices
+from revnn.llm.common import cut, small_batches, table, text_slices
 from revnn.llm.words import MARKS, Words
 
 U = np.uint64
@@ -148,6 +148,7 @@ def fit(docs: DataFrame, labels: DataFrame, max_terms: int = MAX_TERMS, max_exam
 
     Labels that repeat an id count by their largest; rows without label, id or text teach nothing. Without labelled rows every score is 0.5,
     without toxic or clean ones the smoothed base rate."""
+    small_batches(docs.sparkSession)
     marked = labels.where("toxic is not null and doc_id is not null").groupBy(F.col("doc_id").cast("long").alias("doc_id")).agg(F.max("toxic").cast("int").alias("toxic"))
     marked = marked.where(~held_out(F.col("doc_id"))).orderBy(F.xxhash64("doc_id"), "doc_id").limit(max_training)
     own = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text")).where("text is not null")
@@ -198,14 +199,16 @@ def score(docs: DataFrame, model: Model, columns: tuple[str, ...] = ()) -> DataF
 
     Null and empty texts, and texts without a term of the vocabulary, get the smoothed rate of such training rows. No documents, no rows."""
     held = docs.sparkSession.sparkContext.broadcast(model)
-    source = docs.select(F.col("doc_id").cast("long").alias("_id"), held_out(F.col("doc_id")).alias("_held"), F.coalesce("text", F.lit("")).alias("_text"), *[F.col(c) for c in columns])
-    kinds = "".join(f", `{f.name}` {f.dataType.simpleString()}" for f in source.schema.fields[3:])
+    small_batches(docs.sparkSession)
+    text = [] if "_row" in columns else [F.col("text").alias("_text")]  # a whole row brings its text along
+    source = docs.select(F.col("doc_id").cast("long").alias("_id"), held_out(F.col("doc_id")).alias("_held"), *text, *[F.col(c) for c in columns])
+    kinds = "".join(f", `{f.name}` {f.dataType.simpleString()}" for f in source.schema.fields[2 + len(text) :])
     evidence = pa.list_(pa.struct([("doc_id", pa.int64()), ("similarity", pa.float64()), ("toxic", pa.int32())]))
 
     def step(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m = held.value
         for batch in batches:
-            for part, texts in text_slices(batch, "_text"):
+            for part, texts in text_slices(batch, "_text" if text else "_row.text"):
                 found = m.score(m.vectors(texts))
                 s = [x for x, _ in found]
                 own = [part.column("_id"), part.column("_held"), pa.array(s, pa.float64()), pa.array([int(x >= THRESHOLD) for x in s], pa.int32()), pa.array([e for _, e in found], evidence)]
