@@ -203,12 +203,13 @@ def score(docs: DataFrame, model: Model, columns: tuple[str, ...] = ()) -> DataF
     text = [] if "_row" in columns else [F.col("text").alias("_text")]  # a whole row brings its text along
     source = docs.select(F.col("doc_id").cast("long").alias("_id"), held_out(F.col("doc_id")).alias("_held"), *text, *[F.col(c) for c in columns])
     kinds = "".join(f", `{f.name}` {f.dataType.simpleString()}" for f in source.schema.fields[2 + len(text) :])
+    where = "_text" if text else "_row.text"
     evidence = pa.list_(pa.struct([("doc_id", pa.int64()), ("similarity", pa.float64()), ("toxic", pa.int32())]))
 
     def step(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m = held.value
         for batch in batches:
-            for part, texts in text_slices(batch, "_text" if text else "_row.text"):
+            for part, texts in text_slices(batch, where):
                 found = m.score(m.vectors(texts))
                 s = [x for x, _ in found]
                 own = [part.column("_id"), part.column("_held"), pa.array(s, pa.float64()), pa.array([int(x >= THRESHOLD) for x in s], pa.int32()), pa.array([e for _, e in found], evidence)]
