@@ -164,8 +164,7 @@ def _bounds(key: str) -> Made:
 def _bounds_sql(key: str, compress: bool = False) -> str:
     space = space_of(key)
     a = columns(space.m)
-    q = ", ".join(f"q.{x} AS q_{x}" for x in a)
-    return f"WITH tree AS ({_tree_sql(key, compress)}), {oracle.base(key)}, j AS (SELECT tree.*, {q} FROM tree, q) SELECT level, {', '.join(a)}, cnt, {space.low_to_query('j', 'q')} AS low, {space.high_within('j')} AS high FROM j, q"
+    return f"WITH j AS ({_tree_sql(key, compress)}), {oracle.base(key)} SELECT level, {', '.join(f'j.{x}' for x in a)}, cnt, {space.low_to_query('j', 'q')} AS low, {space.high_within('j')} AS high FROM j, q"
 
 
 for _key in ("cust2", "li5"):

@@ -156,8 +156,9 @@ def rknn_levels(index: Index, space: Space, q: Query, keep_pruned: bool = False,
         else:
             inner = alive.where("not is_leaf").select(*a[: n - 1])
             grown = alive.where("is_leaf").unionByName(nodes.join(inner, a[: n - 1], "left_semi").select("level", *a, "cnt", "is_leaf"))
-        front = index.level(n).select("level", *a, "cnt", "is_leaf") if keep_pruned else grown
-        cands = with_low(grown, space, q)
+        front = index.level(n).select("level", *a, "cnt", "is_leaf") if keep_pruned else None
+        cands = cut(with_low(grown, space, q))
+        front = cands.select("level", *a, "cnt", "is_leaf") if front is None else front
         # with zero self distances, a node that does not bound itself has no supporter at all
         joined = cands.where("low > high") if space.reflexive else cands
         aside = cands.where("low <= high") if space.reflexive else cands.limit(0)
