@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from revnn import oracle
+from revnn import experiments, oracle
 from revnn.functions import extra
 from revnn.functions.space import Space, default_space, scrambled_one_way, weighted_max, weighted_power
 from revnn.operators import baselines, costs, rknn, two_pass
@@ -81,7 +81,7 @@ def _method(key: str, k: int, method: str, space: Space | None = None, codes: tu
 
 # ---- methods on workloads -----------------------------------------------------------------------------------------------------
 
-KS = {"cust2": 200, "part3": 20, "ord2": 1500, "li4": 500, "li5": 100, "li5s": 100, "doc4": 10, "conv3": 10, "ev3": 20, "norm3": 10, "norm5": 5}
+KS = {"cust2": 200, "part3": 20, "ord2": 1500, "li4": 500, "li5": 100, "li5s": 100, "doc4": 10, "doc5": 10, "conv3": 10, "ev3": 20, "norm3": 10, "norm5": 5}
 for _key, _k in KS.items():
     _sql = oracle.answer(_key, space_of(_key), _k)
     for _name in METHODS if _key in ("cust2", "part3", "ord2") else ("levels", "levels_all", "dual"):
@@ -122,7 +122,7 @@ add("accuracy_part3", _accuracy, "SELECT CAST(0 AS BIGINT) AS missing, CAST(0 AS
 
 # ---- index, bounds, pruning rules ---------------------------------------------------------------------------------------------
 
-for _key in ("cust2", "part3", "li5", "doc4"):
+for _key in ("cust2", "part3", "li5", "doc4", "doc5", "li6", "lio7", "ev5"):
     _a = ", ".join(columns(WORKLOADS[_key].m))
     add(f"leaves_{_key}", lambda spark, d, key=_key: prepared(spark, d, key)[0].leaves, f"WITH {oracle.base(_key)} SELECT {_a}, cnt FROM leaves")
     add(f"density_{_key}", lambda spark, d, key=_key: ix.density(objects(spark, d, key), WORKLOADS[key].m),
@@ -279,6 +279,28 @@ def _replay(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 add("lru_replay_cust2", _replay)
 
+# ---- sweeps: two passes beside both scans, by counts and simulated IO ---------------------------------------------------------
+
+for _name, _sweep in (("attributes", experiments.by_attributes), ("size", experiments.by_size), ("domain", experiments.by_domain), ("attr_order", experiments.attribute_order)):
+    add(f"sweep_{_name}", _sweep)
+for _key in ("cust2", "part3", "doc5"):
+    add(f"sweep_k_{_key}", experiments.by_k(_key))
+
+
+def _batch(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The mean answer of 100 objects taken as queries, all in one pass over the distances."""
+    encoded = prepared(spark, sf_dir, "cust2")[2]
+    picked = encoded.orderBy(F.expr("(o_1 * 7919 + 17) % 100003"), "o_1").limit(100)
+    leaves = ix.build_leaves(encoded, 2)
+    return rknn.batch_sizes(leaves, ix.build_leaves(picked, 2), _sc, 20)
+
+
+_picked = "picked AS (SELECT a_1, a_2 FROM enc ORDER BY (o_1 * 7919 + 17) % 100003, o_1 LIMIT 100), pq AS (SELECT a_1, a_2, count(*) AS cnt FROM picked GROUP BY a_1, a_2)"
+add("batch_queries_cust2", _batch,
+    f"WITH {oracle.base('cust2')}, {_picked}, s AS (SELECT pq.a_1 AS q_1, pq.a_2 AS q_2, pq.cnt AS queries, l.a_1, l.a_2, l.cnt, {_sc.distance('pq', 'l')} AS low, {_sc.distance('l', 'l')} AS self_d FROM leaves l, pq), "
+    f"t AS (SELECT q_1, q_2, queries, s.a_1, s.a_2, s.cnt, low, self_d, coalesce(sum(u.cnt), 0) AS n FROM s LEFT JOIN leaves u ON {_sc.distance('u', 's')} < s.low GROUP BY q_1, q_2, queries, s.a_1, s.a_2, s.cnt, low, self_d) "
+    f"SELECT q_1 AS a_1, q_2 AS a_2, queries, CAST(coalesce(sum(CASE WHEN n - CASE WHEN low > self_d THEN 1 ELSE 0 END < 20 THEN cnt END), 0) AS BIGINT) AS answer FROM t GROUP BY q_1, q_2, queries")
+
 # ---- two classes, influence, kNN ----------------------------------------------------------------------------------------------
 
 _TWO = {

@@ -225,6 +225,15 @@ def rknn_by_radius(leaves: DataFrame, space: Space, q: Query, radius: DataFrame
     return r.where("radius IS NULL OR low <= radius").select(*a, "cnt")
 
 
+def batch_sizes(leaves: DataFrame, queries: DataFrame, space: Space, k: int) -> DataFrame:
+    """a_1..a_m of each query leaf, queries (its cnt) and answer (objects in it), for any number of queries over one table of radii."""
+    a = columns(space.m)
+    r = kth_radius(leaves, space, k)
+    won = queries.alias("q").join(_hint(r).alias("r"), F.expr(f"radius IS NULL OR {space.distance('q', 'r')} <= radius"), "left")
+    rows = won.selectExpr(*[f"q.{x}" for x in a], "q.cnt AS queries", "r.cnt AS cnt")
+    return rows.groupBy(*a, "queries").agg(F.coalesce(F.sum("cnt"), F.lit(0).cast("bigint")).alias("answer"))
+
+
 def to_objects(encoded: DataFrame, answer: DataFrame, m: int) -> DataFrame:
     """Objects of the answer's leaves."""
     return encoded.join(_hint(answer.select(*columns(m))), columns(m), "left_semi")

@@ -34,6 +34,12 @@ WORKLOADS["li4"] = Workload(WORKLOADS["li4"].sql.replace("CAST(l_discount * 100
 # Heavier skew: codes of the last two attributes fall together towards the low end.
 WORKLOADS["li5s"] = Workload(WORKLOADS["li5"].sql.replace("CAST(floor(l_tax * 100 + 0.5) AS INT)", "CAST(floor(sqrt(floor(l_tax * 100 + 0.5))) AS INT)").replace("CAST(floor(l_discount * 100 + 0.5) AS INT)", "CAST(floor(sqrt(floor(l_discount * 100 + 0.5))) AS INT)"), 5, 3, (3, 1, 2, 1, 1))
 
+_FIVE = WORKLOADS["li5"].sql.removesuffix(" FROM lineitem")
+WORKLOADS["lio7"] = Workload(f"{_FIVE}, o_orderstatus AS v_6, o_orderpriority AS v_7 FROM lineitem JOIN orders ON l_orderkey = o_orderkey", 7, 3, (3, 1, 2, 1, 1, 1, 1))
+# The day of the week is a number from Sunday on, the count of its start is the engine's own; codes come from ranks.
+WORKLOADS["ev5"] = Workload("SELECT event_id AS o_1, event_type AS v_1, CAST(extract(dow FROM ts) AS INT) AS v_2, CAST(floor(ln(1 + abs(value))) AS INT) AS v_3, CAST(extract(hour FROM ts) AS INT) AS v_4, regexp_extract(props, '[0-9]+', 0) AS v_5 FROM events", 5, 1, (2, 1, 1, 1, 1))
+WORKLOADS["doc5"] = Workload("SELECT d.doc_id AS o_1, CAST(coalesce(quality, -1) AS INT) AS v_1, CAST(coalesce(toxic, -1) AS INT) AS v_2, lang AS v_3, CAST(floor(ln(1 + n_chars)) AS INT) AS v_4, source AS v_5 FROM documents d LEFT JOIN labels l ON d.doc_id = l.doc_id", 5, 1, (2, 1, 1, 1, 1))
+
 
 def norm(m: int, cells: int) -> Workload:
     """Components of the normal embeddings, each cut into cells over [-0.4, 0.4]."""
