@@ -3,6 +3,8 @@
 from __future__ import annotations
 
 import os
+import re
+import string
 import sys
 import zlib
 from array import array
@@ -24,19 +26,32 @@ END_ID = 2
 GRAIN = 16
 #: Shares of the solved repeat counts that are tried before the greedy step.
 SHARES = (1.0, 0.9, 0.75, 0.5, 0.25, 0.1)
-#: Ids of this many words are remembered in a worker; then only words up to KEPT_BYTES stay (most frequent ones are short).
+#: Ids of at most this many words are remembered in a worker; when it is full, words up to KEPT_BYTES stay if they leave half of it free (frequent ones are short).
 REMEMBERED, KEPT_BYTES = 500_000, 6
+#: Letters that no normalizer changes but by lower-casing one to one: a-z, and U+00C0 to U+00FF but for the two signs, in UTF-8.
+LETTERS = re.compile(rb"(?:[a-z]|\xc3[\x80-\x96\x98-\xb6\xb8-\xbf])+")
+SIGNS = string.punctuation.encode()
 
 
-class WordIds:
-    """Token ids by a tokenizers file whose pre-tokenizer drops white space: words between ASCII white space never share a token."""
+def byte_letters() -> dict[int, int]:
+    """The characters that stand for bytes in byte-level vocabularies: printable Latin-1 ones stand for themselves, the rest are numbered from 256."""
+    own = {*range(0x21, 0x7F), *range(0xA1, 0xAD), *range(0xAE, 0x100)}
+    rest = (b for b in range(256) if b not in own)
+    return {b: 256 + k for k, b in enumerate(rest)}
+
+
+class WordIds(dict):
+    """Word (UTF-8 bytes) -> its token ids as little-endian 32-bit integers, by a tokenizers file whose pre-tokenizer drops white space:
+    words between ASCII white space never share a token. The pre-tokenizer also parts letters from the signs that follow them, so plain
+    words go to the model in these two parts, each remembered by itself; others go through the whole tokenizer."""
 
     def __init__(self, path: str):
+        super().__init__()
         os.environ["TOKENIZERS_PARALLELISM"] = "false"  # a task has one core
         from tokenizers import Tokenizer
 
-        self.model = Tokenizer.from_file(path)
-        self.known: dict[bytes, bytes] = {}
+        self.tokenizer = Tokenizer.from_file(path)
+        self.model, self.stand_in = self.tokenizer.model, byte_letters()
 
     @staticmethod
     def words(text: str) -> list[bytes]:
@@ -44,18 +59,25 @@ class WordIds:
         raw = text.encode("utf-8", "replace")
         return (raw if b"<|" in raw else raw.lower()).split()
 
-    def learn(self, texts: list[list[bytes]]) -> None:
-        words = set().union(*texts)
-        new = list(words.difference(self.known))
-        if len(self.known) + len(new) > REMEMBERED:
-            self.known = {w: v for w, v in self.known.items() if len(w) <= KEPT_BYTES}
-            new = list(words.difference(self.known))
-        for w, e in zip(new, self.model.encode_batch_fast([w.decode() for w in new], add_special_tokens=False)):
-            self.known[w] = array("I", e.ids).tobytes()  # little-endian hosts only, as checked below
+    def __missing__(self, word: bytes) -> bytes:
+        letters = word.rstrip(SIGNS)
+        if letters != word and letters and LETTERS.fullmatch(letters):
+            ids = self[letters] + self[word[len(letters) :]]
+        elif LETTERS.fullmatch(word) or not letters:
+            plain = word if word.isascii() else word.decode().lower().encode()
+            ids = array("I", [t.id for t in self.model.tokenize(plain.decode("latin-1").translate(self.stand_in))]).tobytes()
+        else:
+            ids = array("I", self.tokenizer.encode(word.decode(), add_special_tokens=False).ids).tobytes()
+        if len(self) >= REMEMBERED:
+            short = {w: v for w, v in self.items() if len(w) <= KEPT_BYTES}
+            self.clear()
+            if len(short) <= REMEMBERED // 2:
+                self.update(short)
+        self[word] = ids
+        return ids
 
     def encode(self, words: list[bytes]) -> bytes:
-        """Ids as little-endian 32-bit integers."""
-        return b"".join(map(self.known.__getitem__, words))
+        return b"".join(map(self.__getitem__, words))
 
 
 if sys.byteorder != "little" or array("I").itemsize != 4:
@@ -74,11 +96,9 @@ def pieces(docs: DataFrame, tokenizer_path: str, window: int = WINDOW) -> DataFr
         model, end = _ids(tokenizer_path), np.array([END_ID], "<u4").tobytes()
         for batch in batches:
             for part, texts in text_slices(batch):
-                words = [model.words(t) for t in texts]
-                model.learn(words)
                 rows = []
-                for i, w in zip(part.column("doc_id").to_pylist(), words):
-                    ids = model.encode(w) + end
+                for i, text in zip(part.column("doc_id").to_pylist(), texts):
+                    ids = model.encode(model.words(text)) + end
                     n = len(ids) // 4
                     rows += [(i, a, min(window, n - a), zlib.crc32(ids[4 * a : 4 * (a + window)]), n) for a in range(0, n, window)]
                 yield pa.record_batch([pa.array(x, pa.int64()) for x in zip(*rows)], ["doc_id", "start", "length", "ids_crc32", "doc_tokens"])
