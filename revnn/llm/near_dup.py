@@ -1,4 +1,4 @@
-"""SimHash near-duplicates: fingerprints of word shingles, pigeonhole block tables, Hamming check, connected components."""
+"""Near-duplicates. op9: SimHash fingerprints of word shingles, pigeonhole block tables, Hamming check, components. keep_one: shingle sets, least-value bands, exact similarity, components."""
 
 from __future__ import annotations
 
@@ -10,12 +10,19 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from revnn.llm.common import cut, documents, table, text_slices
+from revnn.llm.common import cut, documents, partitions, small_batches, table, text_slices
 from revnn.llm.components import components
 from revnn.llm.hamming import star_links
-from revnn.llm.words import hex16, pack_bits, votes
+from revnn.llm.words import SPACES, Words, hex16, mix, pack_bits, votes
 
 SEED = 42
+U = np.uint64
+#: A pair of similarity s shares no band with probability (1 - s^BAND_ROWS)^BANDS: 1.3e-7 at 0.8.
+BANDS, BAND_ROWS = 40, 5
+_KEYS = mix(np.arange(1, 2 * BANDS * BAND_ROWS + 1, dtype=U) * U(0x9E3779B97F4A7C15))
+_FLIPS, _FACTORS = _KEYS[::2], _KEYS[1::2] | U(1)
+#: Row numbers up to this many (8 to 24 bytes each) go to every worker; more are joined by hash.
+BROADCAST_ROWS = 1_000_000
 
 
 def simhash(texts: list[str], shingle: int) -> np.ndarray:
@@ -65,10 +72,140 @@ def near_duplicates(docs: DataFrame, shingle: int = 3, radius: int = 2, blocks:
     return marked.join(named, "fp").select("doc_id", "fp", "component_id")
 
 
-def keep_one(docs: DataFrame, shingle: int = 5, radius: int = 3, blocks: int = 6) -> DataFrame:
-    """docs without all but the document of smallest doc_id of each group; columns and other rows stay as they are (of rows of one doc_id, all or none stay)."""
-    kept = near_duplicates(docs, shingle, radius, blocks).where("doc_id = component_id").select(F.col("doc_id").alias("_kept")).distinct()
-    return docs.join(kept, docs["doc_id"] == kept["_kept"], "left_semi")
+def shingle_sets(texts: list[str], shingle: int) -> list[np.ndarray]:
+    """Sorted distinct hashes of each text's runs of `shingle` words (A-Z lower-cased, parted by ASCII white space); fewer words: the whole sequence; no word: none."""
+    w = Words(texts, SPACES)
+    h, at = w.shingles(shingle)
+    ends = np.searchsorted(at, w.first)
+    out = []
+    for i, (a, b) in enumerate(zip(w.first[:-1], w.first[1:])):
+        if 0 < b - a < shingle:
+            out.append(np.array([xxhash.xxh64_intdigest(w.hash[a:b].tobytes(), SEED)], U))
+        else:
+            out.append(np.unique(h[ends[i] : ends[i + 1]]))
+    return out
+
+
+def bands(sets: list[np.ndarray]) -> np.ndarray:
+    """A key for each band of each set (none may be empty): a hash of the least values under BAND_ROWS orders of all hashes."""
+    values, first = np.concatenate(sets), np.concatenate([[0], np.cumsum([len(s) for s in sets[:-1]])]).astype(np.int64)
+    out = np.empty((len(sets), BANDS), U)
+    with np.errstate(over="ignore"):
+        for b in range(BANDS):
+            key = np.full(len(sets), b, U)
+            for k in range(b * BAND_ROWS, (b + 1) * BAND_ROWS):
+                key = mix(key * U(31) + np.minimum.reduceat((values ^ _FLIPS[k]) * _FACTORS[k], first))
+            out[:, b] = key
+    return out
+
+
+def classes(sets: list[np.ndarray], similarity: float) -> np.ndarray:
+    """For each set the first one reachable over pairs whose Jaccard similarity is at least `similarity`, exactly.
+
+    A search from each set not yet reached: a set is compared with those that are still unreached and fit in size, by its postings or by their elements, whichever are fewer."""
+    n = len(sets)
+    size = np.array([len(s) for s in sets])
+    first = np.concatenate([[0], np.cumsum(size)])
+    seen, ids = np.unique(np.concatenate(sets), return_inverse=True)
+    order = np.argsort(ids, kind="stable")
+    owner, start = np.repeat(np.arange(n), size)[order], np.searchsorted(ids[order], np.arange(len(seen) + 1))
+    mark, label = np.zeros(len(seen), bool), np.full(n, -1)
+    for i in range(n):
+        if label[i] >= 0:
+            continue
+        label[i] = i
+        stack = [i]
+        while stack:
+            p = stack.pop()
+            left = np.flatnonzero((label < 0) & (size >= similarity * size[p] - 1e-6) & (size * similarity <= size[p] + 1e-6))
+            if not len(left):
+                continue
+            own = ids[first[p] : first[p + 1]]
+            if size[left].sum() < (start[own + 1] - start[own]).sum():
+                mark[own] = True
+                both = np.array([np.count_nonzero(mark[ids[first[q] : first[q + 1]]]) for q in left])
+                mark[own] = False
+            else:
+                both = np.bincount(np.concatenate([owner[start[o] : start[o + 1]] for o in own]), minlength=n)[left]
+            near = left[both / (size[left] + size[p] - both) >= similarity]
+            label[near] = i
+            stack += near.tolist()
+    return label
+
+
+def _small(df: DataFrame) -> DataFrame:
+    """Marked for broadcast where it is counted to be small."""
+    return F.broadcast(df) if df.count() <= BROADCAST_ROWS else df
+
+
+def _exact_links(members: DataFrame, similarity: float) -> DataFrame:
+    """node, root of every member that is not the first of its class. Input: root, node, shingles (binary); a group of one root is compared in one task, which holds its sets."""
+    dealt = members.repartition(partitions(members.sparkSession), "root").sortWithinPartitions("root", "node")
+
+    def out(nodes: list[int], sets: list[bytes]) -> pa.RecordBatch:
+        at = classes([np.frombuffer(s, U) for s in sets], similarity)
+        moved = np.flatnonzero(at != np.arange(len(at)))
+        own = np.array(nodes, np.int64)
+        return pa.record_batch({"node": own[moved], "root": own[at[moved]]})
+
+    def step(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        root, nodes, sets = None, [], []
+        for batch in batches:
+            for r, n, s in zip(*[batch.column(c).to_pylist() for c in ("root", "node", "shingles")]):
+                if r != root and nodes:
+                    yield out(nodes, sets)
+                    nodes, sets = [], []
+                root = r
+                nodes.append(n)
+                sets.append(s)
+        if nodes:
+            yield out(nodes, sets)
+
+    return dealt.select("root", "node", "shingles").mapInArrow(step, "node long, root long")
+
+
+def similar_rows(rows: DataFrame, shingle: int = 5, similarity: float = 0.8) -> DataFrame:
+    """row, doc_id, component (a long) for every row: components over pairs of texts whose sets of `shingle`-word runs have a Jaccard similarity of at least `similarity`.
+
+    Input: row (a stable long), _row (a struct with doc_id and text). Equal sets become one node before any exchange by band; texts without a
+    word are one node. Nodes that share a band are candidates; the sets of linked candidates only are made again and compared exactly."""
+    small_batches(rows.sparkSession)
+
+    def step(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for part, texts in text_slices(batch):
+                sets = shingle_sets(texts, shingle)
+                full = [i for i, s in enumerate(sets) if len(s)]
+                of: list = [[] for _ in sets]
+                for i, x in zip(full, bands([sets[i] for i in full]).view(np.int64) if full else []):
+                    of[i] = x
+                key = np.array([xxhash.xxh64_intdigest(s.tobytes(), SEED) for s in sets], U).view(np.int64)
+                yield pa.record_batch({"row": part.column("row"), "doc_id": part.column("doc_id"), "node": key, "bands": pa.array(of, pa.list_(pa.int64()))})
+
+    source = rows.select("row", F.col("_row.doc_id").cast("long").alias("doc_id"), F.col("_row.text").alias("text"))
+    marked = cut(source.mapInArrow(step, "row long, doc_id long, node long, bands array<long>"))
+    nodes = cut(marked.groupBy("node").agg(F.min("row").alias("row"), F.first("bands").alias("bands")))
+    each = nodes.select("node", F.explode("bands").alias("band"))
+    shared = each.groupBy("band").agg(F.min("node").alias("b"), F.max("node").alias("most")).where("b < most").select("band", "b")
+    loose = cut(components(each.join(shared, "band").where("node > b").select(F.col("node").alias("a"), "b")))
+    loose = loose.unionByName(loose.select(F.col("root").alias("node"), "root").distinct())
+    wanted = cut(loose.join(nodes.select("node", "row"), "node"))
+
+    def again(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for part, texts in text_slices(batch):
+                yield pa.record_batch({"root": part.column("root"), "node": part.column("node"), "shingles": pa.array([s.tobytes() for s in shingle_sets(texts, shingle)], pa.binary())})
+
+    texts = source.select("row", "text").join(_small(wanted), "row").select("root", "node", "text")
+    exact = cut(_exact_links(texts.mapInArrow(again, "root long, node long, shingles binary"), similarity))
+    return marked.join(exact, "node", "left").select("row", "doc_id", F.coalesce("root", "node").alias("component"))
+
+
+def keep_one(docs: DataFrame, shingle: int = 5, similarity: float = 0.8) -> DataFrame:
+    """docs without all but the document of smallest doc_id of each group of similar texts; columns and other rows stay as they are (of rows of one doc_id, all or none stay)."""
+    rows = cut(docs.select(F.monotonically_increasing_id().alias("row"), F.struct(*[F.col(c) for c in docs.columns]).alias("_row")))
+    least = similar_rows(rows, shingle, similarity).groupBy("component").agg(F.min("doc_id").alias("_kept")).select("_kept").distinct()
+    return docs.join(least, docs["doc_id"] == least["_kept"], "left_semi")
 
 
 def op9(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -409,3 +409,55 @@ def test_toxicity_edges(spark, empty):
         assert len(got) == 6 and all(0 <= r.score <= 1 for r in got)
     assert toxicity.score(empty, toxicity.fit(empty, labels)).count() == 0
     assert toxicity.keep_clean(docs.withColumn("score", chat.F.lit(1)), none.limit(0)).columns == docs.columns
+
+
+# ---- near copies by similarity ------------------------------------------------------------------------------------------------
+
+
+def plain_classes(texts, size=5, similarity=0.8):
+    """The first text reachable over pairs of Jaccard similarity >= 0.8, over all pairs."""
+    sets = []
+    for t in texts:
+        w = re.findall(r"[^\x20\x09-\x0D]+", lower(t))
+        sets.append({tuple(w[i : i + size]) for i in range(len(w) - size + 1)} or ({tuple(w)} if w else set()))
+    label = list(range(len(sets)))
+    for i, a in enumerate(sets):
+        for j in range(i):
+            b = sets[j]
+            if label[i] != label[j] and (a == b or 5 * len(a & b) >= 4 * len(a | b) > 0):
+                old, new = max(label[i], label[j]), min(label[i], label[j])
+                label = [new if x == old else x for x in label]
+    return label
+
+
+def test_keep_one_finds_copies_of_similarity_08(spark):
+    """Texts changed in one to eight words of 120 stand around 0.8; a chain and unlike texts are there too."""
+    rng = np.random.default_rng(11)
+    word = lambda: "".join(rng.choice(list("abcdefghij"), 6))
+    texts = []
+    for _ in range(12):
+        base = [word() for _ in range(120)]
+        texts.append(" ".join(base))
+        for n in range(1, 9):
+            copy = list(base)
+            for at in rng.choice(120, n, replace=False):
+                copy[at] = word()
+            texts.append(" ".join(copy))
+    texts += ["a b c", "A  b\nc", "a b", "", "  "]
+    label = plain_classes(texts)
+    assert 12 + 3 < len(set(label)) < len(texts) - 30
+    df = spark.createDataFrame(list(enumerate(texts)), DOCS).repartition(4)
+    assert sorted(r.doc_id for r in near_dup.keep_one(df).collect()) == sorted(set(label))
+
+
+def test_classes_are_exact():
+    rng = np.random.default_rng(2)
+    base = np.arange(40)
+    sets = [np.unique(np.where(rng.random(40) < rng.choice([0, 0.05, 0.2]), rng.integers(100, 130, 40), base + 1000 * int(rng.integers(0, 3)))).astype(np.uint64) for _ in range(80)]
+    label = list(range(80))
+    for i in range(80):
+        for j in range(i):
+            a, b = set(sets[i].tolist()), set(sets[j].tolist())
+            if 5 * len(a & b) >= 4 * len(a | b):
+                label = [min(label[i], label[j]) if x in (label[i], label[j]) else x for x in label]
+    assert near_dup.classes(sets, 0.8).tolist() == label
