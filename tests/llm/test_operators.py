@@ -461,3 +461,13 @@ def test_classes_are_exact():
             if 5 * len(a & b) >= 4 * len(a | b):
                 label = [min(label[i], label[j]) if x in (label[i], label[j]) else x for x in label]
     assert near_dup.classes(sets, 0.8).tolist() == label
+
+
+def test_pipeline_keeps_one_of_lines_in_two_documents(spark):
+    import corpus_pipeline
+
+    long = " ".join(f"w{i}" for i in range(60))
+    df = spark.createDataFrame([(3, f"own c\n{long}"), (1, f"own a\n{long}\nend"), (2, f"{long.upper()}\nown b\n\n"), (4, "twice\ntwice"), (None, long)], DOCS)
+    got = {r.doc_id: r.text for r in corpus_pipeline.line_dedup(spark, df, SF).collect()}
+    # a null doc_id comes first, as in op6
+    assert got == {None: long, 1: "own a\nend", 2: "own b\n\n", 3: "own c", 4: "twice\ntwice"}
