@@ -165,7 +165,7 @@ def _exact_links(members: DataFrame, similarity: float) -> DataFrame:
 
 
 def similar_rows(rows: DataFrame, shingle: int = 5, similarity: float = 0.8) -> DataFrame:
-    """row, doc_id, component (a long) for every row: components over pairs of texts whose sets of `shingle`-word runs have a Jaccard similarity of at least `similarity`.
+    """row, doc_id, node (a hash of the set), component (a node) for every row: components over pairs of texts whose sets of `shingle`-word runs have a Jaccard similarity of at least `similarity`.
 
     Input: row (a stable long), _row (a struct with doc_id and text). Equal sets become one node before any exchange by band; texts without a
     word are one node. Nodes that share a band are candidates; the sets of linked candidates only are made again and compared exactly."""
@@ -198,14 +198,19 @@ def similar_rows(rows: DataFrame, shingle: int = 5, similarity: float = 0.8) ->
 
     texts = source.select("row", "text").join(_small(wanted), "row").select("root", "node", "text")
     exact = cut(_exact_links(texts.mapInArrow(again, "root long, node long, shingles binary"), similarity))
-    return marked.join(exact, "node", "left").select("row", "doc_id", F.coalesce("root", "node").alias("component"))
+    return marked.join(exact, "node", "left").select("row", "doc_id", "node", F.coalesce("root", "node").alias("component"))
 
 
 def keep_one(docs: DataFrame, shingle: int = 5, similarity: float = 0.8) -> DataFrame:
-    """docs without all but the document of smallest doc_id of each group of similar texts; columns and other rows stay as they are (of rows of one doc_id, all or none stay)."""
+    """docs without all but one row of each group of similar texts: that of smallest doc_id (a null one is the largest), then of the smallest hash of its shingles, then the first; columns stay as they are.
+
+    Rows get numbers of their own, so rows without a doc_id, or of one doc_id, are told apart."""
     rows = cut(docs.select(F.monotonically_increasing_id().alias("row"), F.struct(*[F.col(c) for c in docs.columns]).alias("_row")))
-    least = similar_rows(rows, shingle, similarity).groupBy("component").agg(F.min("doc_id").alias("_kept")).select("_kept").distinct()
-    return docs.join(least, docs["doc_id"] == least["_kept"], "left_semi")
+    found = cut(similar_rows(rows, shingle, similarity))
+    place = F.struct(F.col("doc_id").isNull().alias("no_id"), "doc_id", "node", "row")
+    groups = found.groupBy("component").agg(F.min(place).alias("least"), F.count("*").alias("n")).where("n > 1").select("component", F.col("least.row").alias("kept"))
+    gone = cut(found.join(groups, "component").where("row <> kept").select("row"))
+    return rows.join(_small(gone), "row", "left_anti").select(*[F.col("_row").getField(c).alias(c) for c in docs.columns])
 
 
 def op9(spark: SparkSession, sf_dir: str) -> DataFrame:

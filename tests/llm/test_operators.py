@@ -471,3 +471,11 @@ def test_pipeline_keeps_one_of_lines_in_two_documents(spark):
     got = {r.doc_id: r.text for r in corpus_pipeline.line_dedup(spark, df, SF).collect()}
     # a null doc_id comes first, as in op6
     assert got == {None: long, 1: "own a\nend", 2: "own b\n\n", 3: "own c", 4: "twice\ntwice"}
+
+
+def test_keep_one_with_null_ids_and_repeated_rows(spark):
+    a, b, c = ("one two three four five six", "seven eight nine ten eleven twelve", "red green blue cyan pink grey")
+    df = spark.createDataFrame([(None, a), (None, a), (None, b), (5, b), (5, b), (7, c), (7, c), (7, a + " " + c), (None, None), (None, "lone words of its own here")], DOCS).withColumn("row", chat.F.lit("x"))
+    kept = near_dup.keep_one(df.repartition(3))
+    assert kept.columns == ["doc_id", "text", "row"]
+    assert Counter((r.doc_id, r.text) for r in kept.collect()) == Counter([(None, a), (5, b), (7, c), (7, a + " " + c), (None, None), (None, "lone words of its own here")])
