@@ -1,4 +1,4 @@
-"""Toxicity by the nearest labelled examples: exact TF-IDF cosine over a block-max inverted index, distance-weighted votes, calibrated scores, evidence."""
+"""Toxicity by the nearest labelled examples: exact TF-IDF cosine over an inverted index of all terms, distance-weighted votes, calibrated scores, evidence."""
 
 from __future__ import annotations
 
@@ -11,18 +11,17 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from revnn.llm.common import cut, small_batches, table, text_slices
+from revnn.llm.common import small_batches, table, text_slices
 from revnn.llm.words import MARKS, Words
 
 U = np.uint64
-#: Bounds of what is fitted: terms of the vocabulary, and labelled examples in the index (a fixed hash order picks them).
-MAX_TERMS = 512
-MAX_EXAMPLES = 4096
-#: Labelled rows that the model is fitted on, in a fixed hash order of their ids: a bound on what is broadcast (16 bytes each) and kept.
+#: Labelled rows that the model is fitted on, in a fixed hash order of their ids: a bound on what is broadcast and kept. All of them are in the index, with all their terms.
 MAX_TRAINING = 20_000
-#: A term needs this chi-square, this many toxic examples, and this multiple of the base rate.
-LEAST_CHI2, LEAST_TOXIC, LEAST_LIFT = 40.0, 4, 3.0
-NEIGHBOURS, BLOCK, SHARPNESS = 15, 64, 4
+#: Examples, in the same order, that are scored without themselves to calibrate the votes.
+MAX_CALIBRATED = 4096
+#: Added to the weight of every term: what one that does not speak for toxicity has.
+LEAST_WEIGHT = 0.1
+NEIGHBOURS, SHARPNESS = 15, 4
 THRESHOLD = 0.3
 
 
@@ -30,82 +29,66 @@ def held_out(doc_id: Column) -> Column:
     return F.coalesce(F.crc32(doc_id.cast("string").cast("binary")) % 4 == 2, F.lit(False))
 
 
-def _term_stats(training: DataFrame) -> DataFrame:
-    """term (hash), docs, toxic_docs over the training rows; a task pre-aggregates before the exchange."""
+def counts(w: Words) -> list[tuple[np.ndarray, np.ndarray]]:
+    """Distinct terms of each text and how often they stand there."""
+    return [np.unique(w.hash[a:b], return_counts=True) for a, b in zip(w.first[:-1], w.first[1:])]
 
-    def step(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[tuple[np.ndarray, np.ndarray]] = []
-        size = 0
-
-        def flush() -> pa.RecordBatch:
-            h, y = np.concatenate([x for x, _ in held]), np.concatenate([x for _, x in held])
-            term, of = np.unique(h, return_inverse=True)
-            return pa.record_batch({"term": term.view(np.int64), "docs": np.bincount(of, minlength=len(term)).astype(np.int64), "toxic_docs": np.bincount(of, y, len(term)).astype(np.int64)})
 
-        for batch in batches:
-            for part, texts in text_slices(batch):
-                w, y = Words(texts, MARKS), np.asarray(part.column("toxic"))
-                for i in range(len(texts)):
-                    h = np.unique(w.hash[w.first[i] : w.first[i + 1]])
-                    held.append((h, np.full(len(h), y[i], np.int8)))
-                    size += len(h)
-                if size > 1_000_000:
-                    yield flush()
-                    held, size = [], 0
-        if held:
-            yield flush()
+@dataclass
+class Postings:
+    """A sparse matrix of terms and examples: the examples of term t, rising, are example[start[t] : start[t + 1]]."""
+
+    start: np.ndarray
+    example: np.ndarray
+    weight: np.ndarray
+    examples: int
+
+    def __getitem__(self, terms: np.ndarray) -> np.ndarray:
+        out = np.zeros((len(terms), self.examples))
+        for i, t in enumerate(terms):
+            out[i, self.example[self.start[t] : self.start[t + 1]]] = self.weight[self.start[t] : self.start[t + 1]]
+        return out
 
-    return training.select("text", "toxic").mapInArrow(step, "term long, docs long, toxic_docs long").groupBy("term").agg(F.sum("docs").alias("docs"), F.sum("toxic_docs").alias("toxic_docs"))
+    def dot(self, terms: np.ndarray, x: np.ndarray) -> np.ndarray:
+        size = self.start[terms + 1] - self.start[terms]
+        at = np.arange(size.sum()) + np.repeat(self.start[terms] - (np.cumsum(size) - size), size)
+        return np.bincount(self.example[at], self.weight[at] * np.repeat(x, size), self.examples)
 
 
 @dataclass
 class Model:
-    """Vocabulary, examples sorted by their heaviest term, and per term the largest weight of each block of examples."""
+    """Vocabulary, labelled examples by rising id, and their TF-IDF vectors by term."""
 
     base: float
     nothing: float
     terms: np.ndarray  # sorted hashes
-    idf: np.ndarray
+    idf: np.ndarray  # times what the term says about the label
     ids: np.ndarray
     labels: np.ndarray
-    weights: np.ndarray  # terms x examples, columns of length 1
-    block_max: np.ndarray  # terms x blocks
+    weights: Postings  # terms x examples, columns of length 1
     knots: np.ndarray
     values: np.ndarray
 
+    def vector(self, hashes: np.ndarray, n: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        at = np.minimum(np.searchsorted(self.terms, hashes), max(len(self.terms) - 1, 0))
+        hit = np.flatnonzero(self.terms[at] == hashes) if len(self.terms) else np.zeros(0, np.int64)
+        x = (1 + np.log(n[hit])) * self.idf[at[hit]] if len(hit) else np.zeros(0)
+        return at[hit], x / np.sqrt((x * x).sum()) if len(hit) else x
+
     def vectors(self, texts: list[str]) -> list[tuple[np.ndarray, np.ndarray]]:
         """Terms of the vocabulary and their TF-IDF weights (length 1) for each text."""
-        w = Words(texts, MARKS)
-        at = np.minimum(np.searchsorted(self.terms, w.hash), max(len(self.terms) - 1, 0))
-        hit = np.flatnonzero(self.terms[at] == w.hash) if len(self.terms) and len(w.hash) else np.zeros(0, np.int64)
-        bounds, found = np.searchsorted(hit, w.first), at[hit] if len(hit) else hit
-        out = []
-        for a, b in zip(bounds[:-1], bounds[1:]):
-            if a == b:
-                out.append((np.zeros(0, np.int64), np.zeros(0)))
-                continue
-            t, n = np.unique(found[a:b], return_counts=True)
-            x = (1 + np.log(n)) * self.idf[t]
-            out.append((t, x / np.sqrt((x * x).sum())))
-        return out
+        return [self.vector(h, n) for h, n in counts(Words(texts, MARKS))]
 
     def nearest(self, terms: np.ndarray, x: np.ndarray, skip: int = -1) -> tuple[np.ndarray, np.ndarray]:
-        """The NEIGHBOURS examples of largest positive cosine, exactly (ties: smaller id): blocks are visited by falling bound until no bound can enter."""
-        bound = x @ self.block_max[terms]
-        best_at, best = np.zeros(0, np.int64), np.zeros(0)
-        order = np.argsort(-bound, kind="stable")
-        for lo in range(0, len(order), 4):
-            group = order[lo : lo + 4]
-            if bound[group[0]] <= 0 or (len(best) == NEIGHBOURS and bound[group[0]] < best[-1] - 1e-12):
-                break
-            at = (group[:, None] * BLOCK + np.arange(BLOCK)).ravel()
-            at = at[at < len(self.ids)]
-            s = x @ self.weights[np.ix_(terms, at)]
-            good = (s > 0) & (at != skip)
-            at, s = np.concatenate([best_at, at[good]]), np.round(np.concatenate([best, s[good]]), 12)
-            pick = np.lexsort((self.ids[at], -s))[:NEIGHBOURS]
-            best_at, best = at[pick], s[pick]
-        return best_at, best
+        """The NEIGHBOURS examples of largest positive cosine, exactly (ties: smaller id)."""
+        s = np.round(self.weights.dot(terms, x), 12)
+        if skip >= 0:
+            s[skip] = 0
+        at = np.flatnonzero(s > 0)
+        if len(at) > NEIGHBOURS:
+            at = at[s[at] >= np.partition(s[at], -NEIGHBOURS)[-NEIGHBOURS]]
+        at = at[np.lexsort((self.ids[at], -s[at]))[:NEIGHBOURS]]
+        return at, s[at]
 
     def vote(self, at: np.ndarray, cosine: np.ndarray) -> float:
         """Weights fall with distance (1 - cosine); the base rate counts as one weak neighbour."""
@@ -141,57 +124,61 @@ def _isotonic(x: np.ndarray, y: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return np.array([p[2] / p[1] for p in pools]), np.array([(p[0] + 0.5) / (p[1] + 1) for p in pools])
 
 
-def fit(docs: DataFrame, labels: DataFrame, max_terms: int = MAX_TERMS, max_examples: int = MAX_EXAMPLES, max_training: int = MAX_TRAINING) -> Model:
-    """Fits on max_training labelled ids outside the held-out quarter; the index holds at most max_examples of them, the vocabulary max_terms words.
+def build(ids: np.ndarray, labels: np.ndarray, texts: list[tuple[np.ndarray, np.ndarray]], order: np.ndarray, max_calibrated: int = MAX_CALIBRATED) -> Model:
+    """The model of labelled examples (ids rising, counted terms); `order` ranks them for calibration.
+
+    A term's weight is its idf times the sum of LEAST_WEIGHT and the square of what it surely says: its log odds ratio of toxic to clean examples less two standard
+    errors, where that is positive. So no term is left out, however few the examples. A term of one example only links it to none, and weighs the least."""
+    n, toxic = len(ids), int(labels.sum())
+    base = (toxic + 0.5) / (n + 1)
+    size = np.array([len(h) for h, _ in texts], np.int64)
+    owner = np.repeat(np.arange(n), size)
+    terms, term = np.unique(np.concatenate([np.zeros(0, U), *[h for h, _ in texts]]), return_inverse=True)
+    docs, hits = np.bincount(term, minlength=len(terms)), np.bincount(term, labels[owner], len(terms))
+    says = np.zeros(len(terms))
+    if 0 < toxic < n and len(terms):
+        yes, no = hits + 0.5, docs - hits + 0.5
+        least = np.log(yes / no * (n - toxic + 1) / (toxic + 1)) - 2 * np.sqrt(1 / yes + 1 / no)
+        says = np.where(docs > 1, np.maximum(least, 0), 0) ** 2
+    idf = np.log(1 + n / np.maximum(docs, 1)) * (says + LEAST_WEIGHT)
+    model = Model(base, base, terms, idf, ids, labels.astype(float), Postings(np.zeros(1, np.int64), np.zeros(0, np.int64), np.zeros(0), n), np.zeros(0), np.zeros(0))
+    vectors = [model.vector(h, c) for h, c in texts]
+    by = np.argsort(term, kind="stable")
+    weight = np.concatenate([np.zeros(0), *[x for _, x in vectors]])
+    model.weights = Postings(np.concatenate([[0], np.cumsum(docs)]), owner[by], weight[by], n)
+    plain = size == 0
+    if plain.any():
+        model.nothing = (labels[plain].sum() + 0.5) / (plain.sum() + 1)
+    use = np.array([j for j in order if not plain[j]][:max_calibrated], np.int64)
+    if len(use) > NEIGHBOURS:
+        model.knots, model.values = _isotonic(np.array([model.vote(*model.nearest(*vectors[j], skip=j)) for j in use]), model.labels[use])
+    return model
+
+
+def fit(docs: DataFrame, labels: DataFrame, max_training: int = MAX_TRAINING) -> Model:
+    """Fits on max_training labelled ids outside the held-out quarter, all of which are in the index with all their terms.
 
-    The ids are broadcast, so documents pass once and only the texts wanted are written down.
+    The ids are broadcast, so documents pass once and only the texts wanted are read on.
 
     Labels that repeat an id count by their largest; rows without label, id or text teach nothing. Without labelled rows every score is 0.5,
-    without toxic or clean ones the smoothed base rate."""
+    without toxic or clean ones near the smoothed base rate."""
     small_batches(docs.sparkSession)
     marked = labels.where("toxic is not null and doc_id is not null").groupBy(F.col("doc_id").cast("long").alias("doc_id")).agg(F.max("toxic").cast("int").alias("toxic"))
     marked = marked.where(~held_out(F.col("doc_id"))).orderBy(F.xxhash64("doc_id"), "doc_id").limit(max_training)
     own = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text")).where("text is not null")
-    training = cut(own.join(F.broadcast(marked), "doc_id"))
-    n, toxic = training.agg(F.count("*"), F.coalesce(F.sum("toxic"), F.lit(0))).first()
-    base = (toxic + 0.5) / (n + 1)
-    clean = n - toxic
-    a, c = F.col("toxic_docs").cast("double"), F.col("docs").cast("double")
-    chi2 = F.try_divide(n * F.pow(a * (n - toxic - c + a) - (c - a) * (toxic - a), 2), c * (n - c) * F.lit(float(max(toxic, 1)) * max(clean, 1)))
-    chosen = []
-    if toxic and clean:
-        stats = _term_stats(training).where(F.col("toxic_docs") >= LEAST_TOXIC).withColumn("chi2", F.coalesce(chi2, F.lit(0.0)))
-        chosen = stats.where((F.col("chi2") >= LEAST_CHI2) & (a / c >= LEAST_LIFT * base)).orderBy(F.desc("chi2"), "term").limit(max_terms).collect()
-    chosen.sort(key=lambda r: r.term % (1 << 64))
-    terms = np.array([r.term for r in chosen], np.int64).view(U)
-    idf = np.array([np.log(1 + n / r.docs) for r in chosen])
-    empty = Model(base, base, terms, idf, np.zeros(0, np.int64), np.zeros(0), np.zeros((len(terms), 0)), np.zeros((len(terms), 0)), np.zeros(0), np.zeros(0))
-    if not chosen:
-        return empty
+    training = own.join(F.broadcast(marked), "doc_id").withColumn("place", F.xxhash64("doc_id"))
 
     def step(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for part, texts in text_slices(batch):
-                v = empty.vectors(texts)
-                yield pa.record_batch({"doc_id": part.column("doc_id"), "toxic": part.column("toxic"), "terms": pa.array([t for t, _ in v], pa.list_(pa.int64())), "x": pa.array([x for _, x in v], pa.list_(pa.float64()))})
-
-    vectors = training.select("doc_id", "text", "toxic").mapInArrow(step, "doc_id long, toxic int, terms array<long>, x array<double>")
-    plain = vectors.where(F.size("terms") == 0).agg(F.count("*"), F.coalesce(F.sum("toxic"), F.lit(0))).first()
-    examples = vectors.where(F.size("terms") > 0).orderBy(F.xxhash64("doc_id"), "doc_id").limit(max_examples).collect()
-    nothing = (plain[1] + 0.5) / (plain[0] + 1)
-    # neighbours in the index share their heaviest terms, which makes the block bounds tight
-    examples.sort(key=lambda r: ([t for _, t in sorted(zip(r.x, r.terms), reverse=True)], r.doc_id))
-    weights = np.zeros((len(terms), len(examples)))
-    for j, r in enumerate(examples):
-        weights[r.terms, j] = r.x
-    blocks = -(-len(examples) // BLOCK)
-    padded = np.zeros((len(terms), blocks * BLOCK))
-    padded[:, : len(examples)] = weights
-    model = Model(base, nothing, terms, idf, np.array([r.doc_id for r in examples], np.int64), np.array([r.toxic for r in examples], float), weights, padded.reshape(len(terms), blocks, BLOCK).max(2), np.zeros(0), np.zeros(0))
-    if len(examples) > NEIGHBOURS:
-        raw = np.array([model.vote(*model.nearest(np.array(r.terms), np.array(r.x), skip=j)) for j, r in enumerate(examples)])
-        model.knots, model.values = _isotonic(raw, model.labels)
-    return model
+                found = counts(Words(texts, MARKS))
+                yield pa.record_batch({**{c: part.column(c) for c in ("doc_id", "toxic", "place")}, "terms": pa.array([h.tobytes() for h, _ in found], pa.binary()), "counts": pa.array([n.astype(np.int32).tobytes() for _, n in found], pa.binary())})
+
+    rows = training.select("doc_id", "text", "toxic", "place").mapInArrow(step, "doc_id long, toxic int, place long, terms binary, counts binary").toArrow()
+    rows = rows.sort_by([("doc_id", "ascending"), ("terms", "ascending")])
+    ids, toxic, place = (rows.column(c).to_numpy() for c in ("doc_id", "toxic", "place"))
+    texts = [(np.frombuffer(h, U), np.frombuffer(n, np.int32)) for h, n in zip(rows.column("terms").to_pylist(), rows.column("counts").to_pylist())]
+    return build(ids.astype(np.int64), (toxic > 0).astype(np.int64), texts, np.lexsort((ids, place)))
 
 
 def score(docs: DataFrame, model: Model, columns: tuple[str, ...] = ()) -> DataFrame:

@@ -479,3 +479,20 @@ def test_keep_one_with_null_ids_and_repeated_rows(spark):
     kept = near_dup.keep_one(df.repartition(3))
     assert kept.columns == ["doc_id", "text", "row"]
     assert Counter((r.doc_id, r.text) for r in kept.collect()) == Counter([(None, a), (5, b), (7, c), (7, a + " " + c), (None, None), (None, "lone words of its own here")])
+
+
+def test_toxicity_of_a_small_labelled_table(spark):
+    """60 labelled rows, 9 of them toxic: all are in the index with all their terms, and held-out toxic rows are found."""
+    rng = np.random.default_rng(4)
+    plain, bad = [f"w{i}" for i in range(300)], ["grubby", "vile", "rotten"]
+    train = [i for i in range(1, 500) if not toxicity.crc_held_out(i)][:60]
+    held = [i for i in range(1, 500) if toxicity.crc_held_out(i)][:30]
+    toxic = set(train[:9]) | set(held[:10])
+    text = {i: " ".join([*rng.choice(plain, 40), *(rng.choice(bad, 2, replace=False) if i in toxic else [])]) for i in train + held}
+    df = spark.createDataFrame(list(text.items()), DOCS)
+    labels = spark.createDataFrame([(i, int(i in toxic)) for i in train], "doc_id long, toxic int")
+    model = toxicity.fit(df, labels)
+    assert sorted(model.ids.tolist()) == sorted(train) and len(model.terms) == len({w for i in train for w in text[i].split()})
+    got = {r.doc_id: r.predicted for r in toxicity.score(df, model).where("held_out").collect()}
+    assert sum(got[i] for i in held[:10]) >= 9 and sum(got[i] for i in held[10:]) <= 2
+    assert {r.doc_id for r in toxicity.keep_clean(df, labels).collect()}.isdisjoint({i for i in held[:10] if got[i]})
