@@ -8,6 +8,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute  # noqa: F401
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -21,6 +22,8 @@ MAX_TRAINING = 20_000
 MAX_CALIBRATED = 4096
 #: Added to the weight of every term: what one that does not speak for toxicity has.
 LEAST_WEIGHT = 0.1
+#: The terms that most examples hold are compared only for examples that can still enter the nearest ones.
+COMMON_TERMS = 256
 NEIGHBOURS, SHARPNESS = 15, 4
 THRESHOLD = 0.3
 
@@ -66,6 +69,9 @@ class Model:
     ids: np.ndarray
     labels: np.ndarray
     weights: Postings  # terms x examples, columns of length 1
+    common: np.ndarray  # sorted numbers of the commonest terms
+    of_common: np.ndarray  # examples x common terms, as in weights
+    common_length: np.ndarray  # of each example's part in the common terms
     knots: np.ndarray
     values: np.ndarray
 
@@ -81,12 +87,18 @@ class Model:
 
     def nearest(self, terms: np.ndarray, x: np.ndarray, skip: int = -1) -> tuple[np.ndarray, np.ndarray]:
         """The NEIGHBOURS examples of largest positive cosine, exactly (ties: smaller id)."""
-        s = np.round(self.weights.dot(terms, x), 12)
+        place = np.minimum(np.searchsorted(self.common, terms), max(len(self.common) - 1, 0))
+        often = self.common[place] == terms if len(self.common) else np.zeros(len(terms), bool)
+        part, rest = self.weights.dot(terms[~often], x[~often]), x[often]
+        # the common terms add at most the product of both lengths
+        most = part + np.sqrt((rest * rest).sum()) * self.common_length
         if skip >= 0:
-            s[skip] = 0
-        at = np.flatnonzero(s > 0)
-        if len(at) > NEIGHBOURS:
-            at = at[s[at] >= np.partition(s[at], -NEIGHBOURS)[-NEIGHBOURS]]
+            part[skip] = most[skip] = 0
+        enough = np.partition(part, -NEIGHBOURS)[-NEIGHBOURS] if len(part) > NEIGHBOURS else 0.0
+        at = np.flatnonzero((most >= enough - 1e-9) & (most > 0))
+        s = np.zeros(len(part))
+        s[at] = np.round(part[at] + self.of_common[np.ix_(at, place[often])] @ rest, 12)
+        at = at[s[at] > 0]
         at = at[np.lexsort((self.ids[at], -s[at]))[:NEIGHBOURS]]
         return at, s[at]
 
@@ -124,16 +136,16 @@ def _isotonic(x: np.ndarray, y: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return np.array([p[2] / p[1] for p in pools]), np.array([(p[0] + 0.5) / (p[1] + 1) for p in pools])
 
 
-def build(ids: np.ndarray, labels: np.ndarray, texts: list[tuple[np.ndarray, np.ndarray]], order: np.ndarray, max_calibrated: int = MAX_CALIBRATED) -> Model:
-    """The model of labelled examples (ids rising, counted terms); `order` ranks them for calibration.
+def build(ids: np.ndarray, labels: np.ndarray, size: np.ndarray, hashes: np.ndarray, n_times: np.ndarray, order: np.ndarray, max_calibrated: int = MAX_CALIBRATED) -> Model:
+    """The model of labelled examples (ids rising; size[i] distinct terms each, with their counts, one example after the other); `order` ranks them for calibration.
 
     A term's weight is its idf times the sum of LEAST_WEIGHT and the square of what it surely says: its log odds ratio of toxic to clean examples less two standard
     errors, where that is positive. So no term is left out, however few the examples. A term of one example only links it to none, and weighs the least."""
     n, toxic = len(ids), int(labels.sum())
     base = (toxic + 0.5) / (n + 1)
-    size = np.array([len(h) for h, _ in texts], np.int64)
-    owner = np.repeat(np.arange(n), size)
-    terms, term = np.unique(np.concatenate([np.zeros(0, U), *[h for h, _ in texts]]), return_inverse=True)
+    owner = np.repeat(np.arange(n, dtype=np.int32), size)
+    terms, term = np.unique(hashes, return_inverse=True)
+    term = term.astype(np.int32)
     docs, hits = np.bincount(term, minlength=len(terms)), np.bincount(term, labels[owner], len(terms))
     says = np.zeros(len(terms))
     if 0 < toxic < n and len(terms):
@@ -141,17 +153,24 @@ def build(ids: np.ndarray, labels: np.ndarray, texts: list[tuple[np.ndarray, np.
         least = np.log(yes / no * (n - toxic + 1) / (toxic + 1)) - 2 * np.sqrt(1 / yes + 1 / no)
         says = np.where(docs > 1, np.maximum(least, 0), 0) ** 2
     idf = np.log(1 + n / np.maximum(docs, 1)) * (says + LEAST_WEIGHT)
-    model = Model(base, base, terms, idf, ids, labels.astype(float), Postings(np.zeros(1, np.int64), np.zeros(0, np.int64), np.zeros(0), n), np.zeros(0), np.zeros(0))
-    vectors = [model.vector(h, c) for h, c in texts]
+    weight = (1 + np.log(n_times)) * idf[term]
+    weight = (weight / np.sqrt(np.bincount(owner, weight * weight, n))[owner]).astype(np.float32)
     by = np.argsort(term, kind="stable")
-    weight = np.concatenate([np.zeros(0), *[x for _, x in vectors]])
-    model.weights = Postings(np.concatenate([[0], np.cumsum(docs)]), owner[by], weight[by], n)
+    weights = Postings(np.concatenate([[0], np.cumsum(docs)]), owner[by], weight[by], n)
+    del by
+    common = np.sort(np.argsort(-docs, kind="stable")[:COMMON_TERMS])
+    of_common = np.zeros((n, len(common)), np.float32)
+    for i, t in enumerate(common):
+        of_common[weights.example[weights.start[t] : weights.start[t + 1]], i] = weights.weight[weights.start[t] : weights.start[t + 1]]
+    length = np.sqrt((of_common.astype(float) ** 2).sum(1)) if len(common) else np.zeros(n)
+    model = Model(base, base, terms, idf, ids, labels.astype(float), weights, common, of_common, length, np.zeros(0), np.zeros(0))
     plain = size == 0
     if plain.any():
         model.nothing = (labels[plain].sum() + 0.5) / (plain.sum() + 1)
-    use = np.array([j for j in order if not plain[j]][:max_calibrated], np.int64)
+    use, first = order[~plain[order]][:max_calibrated], np.concatenate([[0], np.cumsum(size)])
     if len(use) > NEIGHBOURS:
-        model.knots, model.values = _isotonic(np.array([model.vote(*model.nearest(*vectors[j], skip=j)) for j in use]), model.labels[use])
+        raw = [model.vote(*model.nearest(term[first[j] : first[j + 1]], weight[first[j] : first[j + 1]].astype(float), skip=j)) for j in use]
+        model.knots, model.values = _isotonic(np.array(raw), model.labels[use])
     return model
 
 
@@ -177,8 +196,10 @@ def fit(docs: DataFrame, labels: DataFrame, max_training: int = MAX_TRAINING) ->
     rows = training.select("doc_id", "text", "toxic", "place").mapInArrow(step, "doc_id long, toxic int, place long, terms binary, counts binary").toArrow()
     rows = rows.sort_by([("doc_id", "ascending"), ("terms", "ascending")])
     ids, toxic, place = (rows.column(c).to_numpy() for c in ("doc_id", "toxic", "place"))
-    texts = [(np.frombuffer(h, U), np.frombuffer(n, np.int32)) for h, n in zip(rows.column("terms").to_pylist(), rows.column("counts").to_pylist())]
-    return build(ids.astype(np.int64), (toxic > 0).astype(np.int64), texts, np.lexsort((ids, place)))
+    hashes, times = (np.frombuffer(b"".join(rows.column(c).to_pylist()), kind) for c, kind in (("terms", U), ("counts", np.int32)))
+    size = np.asarray(pa.compute.binary_length(rows.column("terms"))).astype(np.int64) // 8
+    del rows
+    return build(ids.astype(np.int64), (toxic > 0).astype(np.int64), size, hashes, times, np.lexsort((ids, place)))
 
 
 def score(docs: DataFrame, model: Model, columns: tuple[str, ...] = ()) -> DataFrame:
