@@ -272,9 +272,7 @@ add("levels_stats_li5", _levels_stats)
 
 
 def _replay(spark: SparkSession, sf_dir: str) -> DataFrame:
-    rows = costs.scan_pages(scanned(spark, sf_dir, "cust2", 20), SMALL_PAGE, 2).where("s < 200")
-    trace = rows.select(F.lit(0).cast("bigint").alias("query_id"), "s", F.posexplode(F.sequence(F.lit(0), F.col("pages") - 1)).alias("p", "page")).select("query_id", (F.col("s") * 1_000_000 + F.col("p")).alias("step"), "page")
-    return costs.lru_replay(trace, 2)
+    return costs.lru_replay_scans(costs.scan_pages(scanned(spark, sf_dir, "cust2", 20), SMALL_PAGE, 2), 2)
 
 
 add("lru_replay_cust2", _replay)

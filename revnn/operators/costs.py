@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import math
 from collections import OrderedDict
+from collections.abc import Iterator
 
 import pandas as pd
 from pyspark.sql import DataFrame
@@ -91,6 +92,30 @@ def lru_replay(trace: DataFrame, cache_pages: int) -> DataFrame:
     return trace.groupBy("query_id").applyInPandas(replay, "query_id long, sequential long, random long, hits long")
 
 
+def lru_replay_scans(scans: DataFrame, cache_pages: int) -> DataFrame:
+    """As lru_replay, for one query whose scans (s, pages) each read pages 0 to pages - 1 in the order of s. Scans are streamed, so no page becomes a row; the cache makes the order one task's."""
+
+    def replay(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        cache: OrderedDict = OrderedDict()
+        last, sequential, random, hits = None, 0, 0, 0
+        for batch in batches:
+            for pages in batch["pages"].tolist():
+                for page in range(pages):
+                    if page in cache:
+                        cache.move_to_end(page)
+                        hits += 1
+                        continue
+                    cache[page] = True
+                    if len(cache) > cache_pages:
+                        cache.popitem(last=False)
+                    sequential, random = (sequential + 1, random) if last is not None and page == last + 1 else (sequential, random + 1)
+                    last = page
+        if last is not None:
+            yield pd.DataFrame([(0, sequential, random, hits)], columns=["query_id", "sequential", "random", "hits"])
+
+    return scans.select("s", "pages").repartition(1).sortWithinPartitions("s").mapInPandas(replay, "query_id long, sequential long, random long, hits long")
+
+
 def accuracy(found: DataFrame, truth: DataFrame) -> DataFrame:
     """missing and wrong rows; both 0 for an exact method."""
     missing, wrong = truth.exceptAll(found).agg(F.count("*").alias("missing")), found.exceptAll(truth).agg(F.count("*").alias("wrong"))
