@@ -11,19 +11,25 @@ ROUNDS = 8
 #: Only for the registered query and tests; a user passes a key of their own.
 DEMO_KEY = "key for tests"
 
-# Patterns of the kinds, tried in this order at each place.
+# Patterns of the kinds, tried in this order at each place. Groups repeat a bounded number of times: the engine recurses once for each repeat of a group.
 KINDS = {
-    "email": r"[A-Za-z0-9][A-Za-z0-9._%+-]{0,63}@[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)*\.[A-Za-z]{2,}",
+    "email": r"[A-Za-z0-9][A-Za-z0-9._%+-]{0,63}@(?:[A-Za-z0-9-]{1,63}\.){1,8}[A-Za-z]{2,63}",
     "phone": r"(?<![\w+])\+\d{1,3}[ .-]?(?:\(\d{2,4}\)|\d{2,4})(?:[ .-]?\d{2,4}){2,3}(?!\d)",
     "iban": r"(?<![A-Za-z0-9])[A-Z]{2}\d{2}[A-Z0-9]{11,30}(?![A-Za-z0-9])",
     "ip": r"(?<![\d.])\d{1,3}(?:\.\d{1,3}){3}(?!\.?\d)",
-    "date": r"(?<![\d-])\d{4}-\d{2}-\d{2}(?![\d-])|(?<![\d./])\d{2}[./]\d{2}[./]\d{4}(?![\d./])",
+    "date": r"(?<![\d-])\d{4}-\d{2}-\d{2}(?![\d-])|(?<![\d./])(?:\d{2}\.\d{2}\.\d{4}|\d{2}/\d{2}/\d{4})(?![\d./])",
     "ssn": r"(?<![\d-])\d{3}-\d{2}-\d{4}(?![\d-])",
     "card": r"(?<!\d)(?:\d{4} \d{4} \d{4} \d{1,7}|\d{4}-\d{4}-\d{4}-\d{1,7}|\d{4}[ -]\d{6}[ -]\d{5}|\d{13,19})(?!\d)",
 }
 ANY = "|".join(f"(?:{p})" for p in KINDS.values())
-#: Days of the 400 years after which the calendar repeats: 27 x 5411.
-CYCLE, CYCLE_A, CYCLE_B = 146_097, 27, 5_411
+#: The calendar repeats after 400 years. Years 1 to 9999 are 24 such cycles and one of 399 years.
+CYCLE, LAST_CYCLE = 146_097, 24
+#: (a, b) with a x b values: all days of a cycle and of the last one; then their days after the 12th, a cycle having 4,800 months.
+DAYS, LAST_DAYS = (27, 5_411), (93, 1_567)
+LATE_DAYS, LAST_LATE_DAYS = (9, 9_833), (275, 321)
+MONTHS = 4_800
+#: Calling codes of one and of two digits; all others have three.
+CALLING_CODE = r"^(?:[17]|2[07]|3[0-469]|4[013-9]|5[1-8]|6[0-6]|8[1246]|9[0-58]|\d{3})"
 
 
 def _draw(key: str, *parts: Column) -> Column:
@@ -94,8 +100,8 @@ def _card(m: Column, key: str) -> Column:
 
 
 def _phone(m: Column, key: str) -> Column:
-    """The country code stays; equal numbers in other formats get equal digits."""
-    lead = F.regexp_extract(m, r"^\+(\d{1,3})(?=[ .(-])", 1)
+    """The calling code stays, by a rule on the digits alone; so equal numbers in other formats get equal digits."""
+    lead = F.regexp_extract(_digits(m), CALLING_CODE, 0)
     national = F.substr(_digits(m), F.length(lead) + 1, F.lit(20))
     fresh = F.concat(lead, permute_text(national, key, "phone"))
     return F.when(F.length(_digits(m)).between(8, 15), F.element_at(F.transform(F.array(fresh), lambda x: _refill(m, x)), 1))
@@ -103,25 +109,51 @@ def _phone(m: Column, key: str) -> Column:
 
 def _ip(m: Column, key: str) -> Column:
     o = F.transform(F.split(m, r"\."), lambda x: x.cast("int"))
-    good = F.forall(o, lambda x: x <= 255)
+    good = F.forall(o, lambda x: x <= 255) & ~m.rlike(r"(?:^|\.)0\d")  # one spelling a number
     both = permute_pair(F.get(o, F.lit(0)) * 256 + F.get(o, F.lit(1)), F.get(o, F.lit(2)) * 256 + F.get(o, F.lit(3)), (65_536, 65_536), key, "ip")
     fresh = F.transform(F.array(both), lambda s: F.concat_ws(".", *[x.cast("string") for x in (F.shiftright(s["l"], 8), s["l"] % 256, F.shiftright(s["r"], 8), s["r"] % 256)]))
     return F.when(good, F.element_at(fresh, 1))
 
 
 def _date(m: Column, key: str) -> Column:
-    """A valid date moves inside its 400-year cycle, in its own format; day/month order is read as day first, else month first."""
-    def by(form: str) -> Column:
-        day = F.datediff(F.try_to_timestamp(m, F.lit(form)).cast("date"), F.lit("1800-01-01").cast("date"))
+    """A valid date moves inside its 400 years, in its own format.
 
-        def moved(n: Column) -> Column:
-            within = F.pmod(n, F.lit(CYCLE))
-            new = permute_pair(F.floor(within / CYCLE_B), within % CYCLE_B, (CYCLE_A, CYCLE_B), key, "date")
-            return F.get(F.transform(F.array(new), lambda s: F.date_format(F.date_add(F.lit("1800-01-01").cast("date"), (n - within + s["l"] * CYCLE_B + s["r"]).cast("int")), form)), F.lit(0))
+    With slashes, what can be read day first is, and stays so; the rest (month first, a day after the 12th) moves among dates of that kind. So each form is permuted in itself."""
+    first = F.make_date(F.lit(1), F.lit(1), F.lit(1))
 
-        return F.get(F.transform(F.filter(F.array(day), lambda n: n.isNotNull()), moved), F.lit(0))
+    def moved(day: Column, late: bool, form: str) -> Column:
+        """`day`: days since 0001-01-01; the place in the cycle is permuted, by its rank among late days if `late`."""
 
-    return F.when(m.contains("-"), by("yyyy-MM-dd")).when(m.contains("."), by("dd.MM.yyyy")).otherwise(F.coalesce(by("dd/MM/yyyy"), by("MM/dd/yyyy")))
+        def one(n: Column) -> Column:
+            cycle = F.floor(n / CYCLE).cast("int")
+            start, last = F.date_add(first, cycle * CYCLE), cycle == LAST_CYCLE
+            months = lambda d: (F.year(d) - F.year(start)) * 12 + F.month(d) - 1
+            rank = n - cycle * CYCLE - (12 * (months(F.date_add(first, n.cast("int"))) + 1) if late else 0)
+            at = F.array(F.struct(rank.cast("long").alias("rank"), start.alias("start"), last.alias("last")))
+
+            def turn(x: Column) -> Column:
+                full, short = (LATE_DAYS, LAST_LATE_DAYS) if late else (DAYS, LAST_DAYS)
+                by = lambda size: permute_pair(F.floor(x["rank"] / size[1]), x["rank"] % size[1], size, key, "late date" if late else "date")
+                whole = lambda size: F.get(F.transform(F.array(by(size)), lambda s: s["l"] * size[1] + s["r"]), F.lit(0))
+                return F.struct(F.when(x["last"], whole(short)).otherwise(whole(full)).cast("int").alias("rank"), x["start"].alias("start"))
+
+            def back(x: Column) -> Column:
+                if not late:
+                    return F.date_add(x["start"], x["rank"])
+                # the month that holds a rank is within two of the mean
+                about = F.floor(x["rank"] * MONTHS / (CYCLE - 12 * MONTHS)).cast("int")
+                early = lambda k: F.datediff(F.add_months(x["start"], k), x["start"]) - 12 * k
+                month = F.array_max(F.filter(F.sequence(F.greatest(about - 2, F.lit(0)), about + 2), lambda k: early(k) <= x["rank"]))
+                return F.get(F.transform(F.array(month), lambda k: F.date_add(F.add_months(x["start"], k), x["rank"] - early(k) + 12)), F.lit(0))
+
+            return F.get(F.transform(F.transform(at, turn), lambda x: F.date_format(back(x), form)), F.lit(0))
+
+        return F.get(F.transform(F.filter(F.array(day), lambda n: n >= 0), one), F.lit(0))
+
+    def by(form: str, late: bool = False) -> Column:
+        return moved(F.datediff(F.try_to_timestamp(m, F.lit(form)).cast("date"), first).cast("long"), late, form)
+
+    return F.when(m.contains("-"), by("yyyy-MM-dd")).when(m.contains("."), by("dd.MM.yyyy")).otherwise(F.coalesce(by("dd/MM/yyyy"), by("MM/dd/yyyy", True)))
 
 
 def _ssn(m: Column, key: str) -> Column:
@@ -145,7 +177,8 @@ def _iban(m: Column, key: str) -> Column:
     """The country stays, the account is permuted, the check digits are made anew."""
     land, body = F.substring(m, 1, 2), F.substr(m, F.lit(5), F.length(m))
     fresh = F.transform(F.array(permute_text(body, key, "iban")), lambda b: F.concat(land, F.lpad((98 - _mod97(F.concat(b, land, F.lit("00")))).cast("string"), 2, "0"), b))
-    return F.when(_mod97(F.concat(body, F.substring(m, 1, 4))) == 1, F.get(fresh, F.lit(0)))
+    # check digits 00, 01 and 99 pass the sum too, but no bank writes them, and their bodies belong to 97, 98 and 02
+    return F.when((_mod97(F.concat(body, F.substring(m, 1, 4))) == 1) & F.substring(m, 3, 2).between("02", "98"), F.get(fresh, F.lit(0)))
 
 
 def _email(m: Column, key: str) -> Column:
@@ -160,8 +193,9 @@ _MAKE = {"email": _email, "phone": _phone, "iban": _iban, "ip": _ip, "date": _da
 def pseudonymise(docs: DataFrame, key: str) -> DataFrame:
     """docs' doc_id, the rewritten text, and the number of values rewritten of each kind, row for row.
 
-    Equal values of a kind get equal pseudonyms in every document and run with the same key; different values different ones. Values that fail
-    their check (Luhn, mod 97, calendar, ranges) stay as they are. Null or empty text stays; no documents, no rows; other columns are left out."""
+    Equal values of a kind get equal pseudonyms in every document and run with the same key; different values different ones (cards and phones: different
+    digits; dates: by form). Values that fail their check (Luhn, mod 97, calendar, ranges) stay as they are. Null or empty text stays; texts may be very
+    long: no pattern recurses with their length; rows with equal or null ids stay apart; no documents, no rows; other columns are left out."""
     text = F.coalesce(F.col("text"), F.lit(""))
     named = lambda m: [F.when(m.rlike(f"^(?:{p})$"), F.struct(F.lit(k).alias("kind"), _MAKE[k](m, key).alias("new"))) for k, p in KINDS.items()]
     changed = lambda m: F.coalesce(*named(m))

@@ -5,6 +5,7 @@ import hashlib
 import re
 import zlib
 from collections import Counter, defaultdict
+from datetime import datetime
 
 import numpy as np
 import pandas as pd
@@ -260,7 +261,8 @@ def test_pseudonyms(spark, docs, empty):
     phones = re.findall(r"\+1 \(\d{3}\) \d{3}-\d{4}|\+1 \d{3} \d{3} \d{4}", got[1].text)
     assert len(phones) == 2 and re.sub(r"\D", "", phones[0]) == re.sub(r"\D", "", phones[1]) != "19885552485"
     iso, dotted, slashed, wrong = re.search(r"on (\S+), (\S+), (\S+), (\S+)", got[2].text).groups()
-    assert wrong == "2023-02-29" and pd.to_datetime(iso) == pd.to_datetime(dotted, format="%d.%m.%Y") == pd.to_datetime(slashed, format="%m/%d/%Y") != pd.Timestamp("2024-02-29")
+    # the slashed one can be read month first only, so it moves among dates of that kind
+    assert wrong == "2023-02-29" and datetime.strptime(iso, "%Y-%m-%d") == datetime.strptime(dotted, "%d.%m.%Y") != datetime(2024, 2, 29) and datetime.strptime(slashed, "%m/%d/%Y").day > 12
     ip = re.search(r"ip (\S+) 300.1.1.1 mail (\S+)", got[3].text)
     assert ip and ip[1] != "10.0.0.1" and all(int(x) < 256 for x in ip[1].split(".")) and re.fullmatch(r"[A-Z][a-z]{3}\.[a-z]\d@mail\.example\.com", ip[2])
     ssn = re.search(r"ssn (\d{3})-(\d{2})-(\d{4}) 000-12-3456", got[4].text)
