@@ -1,4 +1,4 @@
-"""Toxicity by the nearest labelled examples: exact TF-IDF cosine over an inverted index of all terms, distance-weighted votes, calibrated scores, evidence."""
+"""Toxicity by the nearest labelled examples: exact TF-IDF cosine over a block-max inverted index of all terms, distance-weighted votes, calibrated scores, evidence."""
 
 from __future__ import annotations
 
@@ -9,6 +9,7 @@ from dataclasses import dataclass
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute  # noqa: F401
+import xxhash
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -22,8 +23,10 @@ MAX_TRAINING = 20_000
 MAX_CALIBRATED = 4096
 #: Added to the weight of every term: what one that does not speak for toxicity has.
 LEAST_WEIGHT = 0.1
-#: The terms that most examples hold are compared only for examples that can still enter the nearest ones.
-COMMON_TERMS = 256
+#: The terms that most examples hold: their longest posting lists are kept by blocks of examples, with the largest weight of each term in each block.
+COMMON_TERMS, BLOCK = 256, 8
+#: Examples of the highest bounds that are compared first, for a threshold that skips most blocks.
+SEEDS = 48
 NEIGHBOURS, SHARPNESS = 15, 4
 THRESHOLD = 0.3
 
@@ -39,28 +42,24 @@ def counts(w: Words) -> list[tuple[np.ndarray, np.ndarray]]:
 
 @dataclass
 class Postings:
-    """A sparse matrix of terms and examples: the examples of term t, rising, are example[start[t] : start[t + 1]]."""
+    """A sparse matrix of terms and examples: the examples of term t are example[start[t] : start[t + 1]]."""
 
     start: np.ndarray
     example: np.ndarray
     weight: np.ndarray
     examples: int
 
-    def __getitem__(self, terms: np.ndarray) -> np.ndarray:
-        out = np.zeros((len(terms), self.examples))
-        for i, t in enumerate(terms):
-            out[i, self.example[self.start[t] : self.start[t + 1]]] = self.weight[self.start[t] : self.start[t + 1]]
-        return out
-
     def dot(self, terms: np.ndarray, x: np.ndarray) -> np.ndarray:
-        size = self.start[terms + 1] - self.start[terms]
-        at = np.arange(size.sum()) + np.repeat(self.start[terms] - (np.cumsum(size) - size), size)
-        return np.bincount(self.example[at], self.weight[at] * np.repeat(x, size), self.examples)
+        ends = list(zip(self.start[terms].tolist(), self.start[terms + 1].tolist()))
+        if not ends:
+            return np.zeros(self.examples)
+        weights = np.concatenate([self.weight[a:b] for a, b in ends]) * np.repeat(x, [b - a for a, b in ends])
+        return np.bincount(np.concatenate([self.example[a:b] for a, b in ends]), weights, self.examples)
 
 
 @dataclass
 class Model:
-    """Vocabulary, labelled examples by rising id, and their TF-IDF vectors by term."""
+    """Vocabulary, labelled examples by rising number of terms (so that blocks hold examples alike in length), and their TF-IDF vectors by term."""
 
     base: float
     nothing: float
@@ -68,10 +67,12 @@ class Model:
     idf: np.ndarray  # times what the term says about the label
     ids: np.ndarray
     labels: np.ndarray
+    texts: np.ndarray  # a hash of each example's text
     weights: Postings  # terms x examples, columns of length 1
     common: np.ndarray  # sorted numbers of the commonest terms
     of_common: np.ndarray  # examples x common terms, as in weights
     common_length: np.ndarray  # of each example's part in the common terms
+    block_most: np.ndarray  # blocks x common terms: the largest weight in the block
     knots: np.ndarray
     values: np.ndarray
 
@@ -85,22 +86,33 @@ class Model:
         """Terms of the vocabulary and their TF-IDF weights (length 1) for each text."""
         return [self.vector(h, n) for h, n in counts(Words(texts, MARKS))]
 
-    def nearest(self, terms: np.ndarray, x: np.ndarray, skip: int = -1) -> tuple[np.ndarray, np.ndarray]:
-        """The NEIGHBOURS examples of largest positive cosine, exactly (ties: smaller id)."""
+    def nearest(self, terms: np.ndarray, x: np.ndarray, same: int | None = None) -> tuple[np.ndarray, np.ndarray]:
+        """The NEIGHBOURS examples of largest positive cosine, exactly (ties: smaller id). Examples of the text hash `same` do not count.
+
+        Rarer terms are summed from their postings. What the common ones can add is bounded by the block's largest weights and by both lengths;
+        the examples of highest bounds are compared first, and blocks and examples below the NEIGHBOURS-th of these are skipped."""
         place = np.minimum(np.searchsorted(self.common, terms), max(len(self.common) - 1, 0))
         often = self.common[place] == terms if len(self.common) else np.zeros(len(terms), bool)
-        part, rest = self.weights.dot(terms[~often], x[~often]), x[often]
-        # the common terms add at most the product of both lengths
-        most = part + np.sqrt((rest * rest).sum()) * self.common_length
-        if skip >= 0:
-            part[skip] = most[skip] = 0
-        enough = np.partition(part, -NEIGHBOURS)[-NEIGHBOURS] if len(part) > NEIGHBOURS else 0.0
-        at = np.flatnonzero((most >= enough - 1e-9) & (most > 0))
-        s = np.zeros(len(part))
-        s[at] = np.round(part[at] + self.of_common[np.ix_(at, place[often])] @ rest, 12)
-        at = at[s[at] > 0]
-        at = at[np.lexsort((self.ids[at], -s[at]))[:NEIGHBOURS]]
-        return at, s[at]
+        part, rest = self.weights.dot(terms[~often], x[~often]), np.zeros(len(self.common))
+        rest[place[often]] = x[often]
+        adds = np.repeat(self.block_most @ rest.astype(np.float32), BLOCK)[: len(part)] * (1 + 1e-4)
+        most = part + np.minimum(adds, np.sqrt((rest * rest).sum()) * self.common_length)
+        if same is not None:
+            most[self.texts == same] = 0
+
+        def exact(at: np.ndarray) -> np.ndarray:
+            return np.round(part[at] + self.of_common[at] @ rest, 12)
+
+        least = 0.0
+        if len(most) > SEEDS:
+            seeds = np.argpartition(most, -SEEDS)[-SEEDS:]
+            known = np.where(most[seeds] > 0, exact(seeds), 0)
+            least = np.partition(known, -NEIGHBOURS)[-NEIGHBOURS]
+        at = np.flatnonzero((most >= least - 1e-6) & (most > 0))
+        s = exact(at)
+        at, s = at[s > 0], s[s > 0]
+        first = np.lexsort((self.ids[at], -s))[:NEIGHBOURS]
+        return at[first], s[first]
 
     def vote(self, at: np.ndarray, cosine: np.ndarray) -> float:
         """Weights fall with distance (1 - cosine); the base rate counts as one weak neighbour."""
@@ -110,20 +122,24 @@ class Model:
     def calibrate(self, raw: float) -> float:
         return float(0.98 * np.interp(raw, self.knots, self.values) + 0.02 * raw) if len(self.knots) else raw
 
-    def score(self, text_vectors: list[tuple[np.ndarray, np.ndarray]]) -> list[tuple[float, list]]:
+    def score(self, texts: list[str]) -> list[tuple[float, list]]:
+        """Score and evidence by nothing but the text. Examples of the very same text do not vote: no row's own label enters its score."""
         out, known = [], {}
-        for t, x in text_vectors:
+        for text, (t, x) in zip(texts, self.vectors(texts)):
             if not len(t) or not len(self.ids):
                 out.append((self.nothing, []))
                 continue
-            key = t.tobytes() + x.tobytes()
-            if key not in known:
-                at, cosine = self.nearest(t, x)
-                known[key] = (self.calibrate(self.vote(at, cosine)) if len(at) else self.nothing, [{"doc_id": int(self.ids[i]), "similarity": float(c), "toxic": int(self.labels[i])} for i, c in zip(at[:3], cosine[:3])])
-            out.append(known[key])
+            if text not in known:
+                at, cosine = self.nearest(t, x, text_hash(text))
+                known[text] = (self.calibrate(self.vote(at, cosine)) if len(at) else self.nothing, [{"doc_id": int(self.ids[i]), "similarity": float(c), "toxic": int(self.labels[i])} for i, c in zip(at[:3], cosine[:3])])
+            out.append(known[text])
         return out
 
 
+def text_hash(text: str) -> int:
+    return xxhash.xxh3_64_intdigest(text.encode("utf-8", "replace")) >> 1
+
+
 def _isotonic(x: np.ndarray, y: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Pool adjacent violators; knots at the pools' mean places."""
     order = np.argsort(x, kind="stable")
@@ -136,14 +152,18 @@ def _isotonic(x: np.ndarray, y: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return np.array([p[2] / p[1] for p in pools]), np.array([(p[0] + 0.5) / (p[1] + 1) for p in pools])
 
 
-def build(ids: np.ndarray, labels: np.ndarray, size: np.ndarray, hashes: np.ndarray, n_times: np.ndarray, order: np.ndarray, max_calibrated: int = MAX_CALIBRATED) -> Model:
-    """The model of labelled examples (ids rising; size[i] distinct terms each, with their counts, one example after the other); `order` ranks them for calibration.
+def build(ids: np.ndarray, labels: np.ndarray, texts: np.ndarray, size: np.ndarray, hashes: np.ndarray, n_times: np.ndarray, order: np.ndarray, max_calibrated: int = MAX_CALIBRATED) -> Model:
+    """The model of labelled examples (size[i] distinct terms each, with their counts, one example after the other; texts: their hashes); `order` ranks them for calibration.
 
     A term's weight is its idf times the sum of LEAST_WEIGHT and the square of what it surely says: its log odds ratio of toxic to clean examples less two standard
     errors, where that is positive. So no term is left out, however few the examples. A term of one example only links it to none, and weighs the least."""
     n, toxic = len(ids), int(labels.sum())
     base = (toxic + 0.5) / (n + 1)
-    owner = np.repeat(np.arange(n, dtype=np.int32), size)
+    by_size = np.argsort(size, kind="stable")
+    number = np.empty(n, np.int32)
+    number[by_size] = np.arange(n, dtype=np.int32)
+    owner = np.repeat(number, size)
+    ids, labels, texts = ids[by_size], labels[by_size], texts[by_size]
     terms, term = np.unique(hashes, return_inverse=True)
     term = term.astype(np.int32)
     docs, hits = np.bincount(term, minlength=len(terms)), np.bincount(term, labels[owner], len(terms))
@@ -159,18 +179,20 @@ def build(ids: np.ndarray, labels: np.ndarray, size: np.ndarray, hashes: np.ndar
     weights = Postings(np.concatenate([[0], np.cumsum(docs)]), owner[by], weight[by], n)
     del by
     common = np.sort(np.argsort(-docs, kind="stable")[:COMMON_TERMS])
-    of_common = np.zeros((n, len(common)), np.float32)
+    blocks = -(-n // BLOCK)
+    of_common = np.zeros((blocks * BLOCK, len(common)), np.float32)
     for i, t in enumerate(common):
         of_common[weights.example[weights.start[t] : weights.start[t + 1]], i] = weights.weight[weights.start[t] : weights.start[t + 1]]
+    block_most, of_common = of_common.reshape(blocks, BLOCK, len(common)).max(1), of_common[:n]
     length = np.sqrt((of_common.astype(float) ** 2).sum(1)) if len(common) else np.zeros(n)
-    model = Model(base, base, terms, idf, ids, labels.astype(float), weights, common, of_common, length, np.zeros(0), np.zeros(0))
+    model = Model(base, base, terms, idf, ids, labels.astype(float), texts, weights, common, of_common, length, block_most, np.zeros(0), np.zeros(0))
     plain = size == 0
     if plain.any():
-        model.nothing = (labels[plain].sum() + 0.5) / (plain.sum() + 1)
+        model.nothing = (labels[number[plain]].sum() + 0.5) / (plain.sum() + 1)
     use, first = order[~plain[order]][:max_calibrated], np.concatenate([[0], np.cumsum(size)])
     if len(use) > NEIGHBOURS:
-        raw = [model.vote(*model.nearest(term[first[j] : first[j + 1]], weight[first[j] : first[j + 1]].astype(float), skip=j)) for j in use]
-        model.knots, model.values = _isotonic(np.array(raw), model.labels[use])
+        raw = [model.vote(*model.nearest(term[first[j] : first[j + 1]], weight[first[j] : first[j + 1]].astype(float), texts[number[j]])) for j in use]
+        model.knots, model.values = _isotonic(np.array(raw), model.labels[number[use]])
     return model
 
 
@@ -191,15 +213,26 @@ def fit(docs: DataFrame, labels: DataFrame, max_training: int = MAX_TRAINING) ->
         for batch in batches:
             for part, texts in text_slices(batch):
                 found = counts(Words(texts, MARKS))
-                yield pa.record_batch({**{c: part.column(c) for c in ("doc_id", "toxic", "place")}, "terms": pa.array([h.tobytes() for h, _ in found], pa.binary()), "counts": pa.array([n.astype(np.int32).tobytes() for _, n in found], pa.binary())})
+                yield pa.record_batch({**{c: part.column(c) for c in ("doc_id", "toxic", "place")}, "same": pa.array([text_hash(t) for t in texts], pa.int64()), "terms": pa.array([h.tobytes() for h, _ in found], pa.binary()), "counts": pa.array([n.astype(np.int32).tobytes() for _, n in found], pa.binary())})
 
-    rows = training.select("doc_id", "text", "toxic", "place").mapInArrow(step, "doc_id long, toxic int, place long, terms binary, counts binary").toArrow()
-    rows = rows.sort_by([("doc_id", "ascending"), ("terms", "ascending")])
-    ids, toxic, place = (rows.column(c).to_numpy() for c in ("doc_id", "toxic", "place"))
-    hashes, times = (np.frombuffer(b"".join(rows.column(c).to_pylist()), kind) for c, kind in (("terms", U), ("counts", np.int32)))
+    rows = training.select("doc_id", "text", "toxic", "place").mapInArrow(step, "doc_id long, toxic int, place long, same long, terms binary, counts binary").toArrow()
+    # an order of their own, however the tasks ended; the flat arrays are views of the sorted buffers
+    rows = rows.take(pa.compute.sort_indices(rows, [("doc_id", "ascending"), ("same", "ascending")])).combine_chunks()
+    ids, toxic, place, same = (rows.column(c).to_numpy() for c in ("doc_id", "toxic", "place", "same"))
     size = np.asarray(pa.compute.binary_length(rows.column("terms"))).astype(np.int64) // 8
-    del rows
-    return build(ids.astype(np.int64), (toxic > 0).astype(np.int64), size, hashes, times, np.lexsort((ids, place)))
+    hashes, times = (_flat(rows.column(c), kind) for c, kind in (("terms", U), ("counts", np.int32)))
+    return build(ids.astype(np.int64), (toxic > 0).astype(np.int64), same, size, hashes, times, np.lexsort((ids, place)))
+
+
+def _flat(column: pa.ChunkedArray, kind: type) -> np.ndarray:
+    """All values of a binary column one after the other, without copies of each."""
+    parts = [np.zeros(0, np.uint8)]
+    for c in column.chunks:
+        _, ends, data = c.buffers()
+        if data is not None and len(c):
+            ends = np.frombuffer(ends, np.int64 if pa.types.is_large_binary(c.type) else np.int32)[c.offset : c.offset + len(c) + 1]
+            parts.append(np.frombuffer(data, np.uint8)[ends[0] : ends[-1]])
+    return (parts[1] if len(parts) == 2 else np.concatenate(parts)).view(kind)
 
 
 def score(docs: DataFrame, model: Model, columns: tuple[str, ...] = ()) -> DataFrame:
@@ -218,7 +251,7 @@ def score(docs: DataFrame, model: Model, columns: tuple[str, ...] = ()) -> DataF
         m = held.value
         for batch in batches:
             for part, texts in text_slices(batch, where):
-                found = m.score(m.vectors(texts))
+                found = m.score(texts)
                 s = [x for x, _ in found]
                 own = [part.column("_id"), part.column("_held"), pa.array(s, pa.float64()), pa.array([int(x >= THRESHOLD) for x in s], pa.int32()), pa.array([e for _, e in found], evidence)]
                 yield pa.record_batch([*own, *[part.column(c) for c in columns]], ["doc_id", "held_out", "score", "predicted", "evidence", *columns])

@@ -390,7 +390,11 @@ def test_nearest_is_exact(spark):
     for t, x in model.vectors([r.text for r in docs.limit(300).collect()]):
         if len(t):
             at, cosine = model.nearest(t, x)
-            every = np.round(x @ model.weights[t], 12)
+            every = np.zeros(len(model.ids))
+            for i, y in zip(t, x):
+                own = slice(model.weights.start[i], model.weights.start[i + 1])
+                every[model.weights.example[own]] += model.weights.weight[own].astype(float) * y
+            every = np.round(every, 12)
             order = np.lexsort((model.ids, -every))[: toxicity.NEIGHBOURS]
             order = order[every[order] > 0]
             assert at.tolist() == order.tolist() and np.allclose(cosine, every[order])
@@ -402,6 +406,27 @@ def test_nearest_is_exact(spark):
     assert sum(b for a, b in held if not a) <= 0.05 * len(held)
 
 
+def test_no_label_of_the_same_text_enters_a_score(spark):
+    """Turning a row's own label, and those of its copies, leaves its score but for the calibration that all rows share."""
+    rng = np.random.default_rng(6)
+    n = 400
+    texts = [" ".join(rng.choice([f"w{i}" for i in range(40)], 12)) for _ in range(n)]
+    texts[1] = texts[2] = texts[0]
+    model = toxicity.build(np.arange(n), rng.integers(0, 2, n), np.array([toxicity.text_hash(t) for t in texts]), *_flat_counts(texts), np.arange(n))
+    before = [x[1] for x in model.score(texts)]
+    assert all(texts[e["doc_id"]] != t for t, found in zip(texts, before) for e in found)
+    at, cosine = model.nearest(*model.vectors(texts[:1])[0], toxicity.text_hash(texts[0]))
+    vote = model.vote(at, cosine)
+    for i in np.flatnonzero(model.ids < 3):
+        model.labels[i] = 1 - model.labels[i]
+    assert model.vote(*model.nearest(*model.vectors(texts[:1])[0], toxicity.text_hash(texts[0]))) == vote
+
+
+def _flat_counts(texts):
+    found = toxicity.counts(toxicity.Words(texts, toxicity.MARKS))
+    return np.array([len(h) for h, _ in found]), np.concatenate([h for h, _ in found]), np.concatenate([n for _, n in found])
+
+
 def test_toxicity_edges(spark, empty):
     docs = spark.createDataFrame([(1, "fine"), (2, None), (3, ""), (None, "x"), (4, "idiot " * 5000), (4, "idiot " * 5000)], DOCS).withColumn("score", chat.F.lit(1)).withColumn("_row", chat.F.lit(1))
     none = spark.createDataFrame([], "doc_id long, toxic int")
