@@ -360,8 +360,10 @@ def test_decontamination(spark, empty):
     docs = [(1, text(200) + items[0] + text(100)), (2, [w.upper() + "," for w in items[1]]), (3, text(300)), (4, text(5) + changed + text(5)), (5, text(5) + far + text(5)), (6, text(10) + items[2] + text(40) + items[2]), (7, items[3]), (8, items[4][:4] + text(3)), (9, text(100) + items[3] + text(9))]
     df = spark.createDataFrame([(i, " ".join(w)) for i, w in docs] + [(10, None), (11, "")], DOCS).withColumn("similarity", chat.F.lit(1))
     bench = spark.createDataFrame([(i, " ".join(w)) for i, w in enumerate(items)] + [(77, None), (78, "  ")], "item_id long, text string")
-    for at_once in (2048, 2):
-        got = {(r.doc_id, r.item_id, r.word_start, r.word_end): r for r in decontaminate.leaks(df, bench, at_once).collect()}
+    for at_once, group in ((2048, 4096), (2, 4096), (2, 1), (2048, 2)):
+        rows = decontaminate.leaks(df, bench, at_once, group).collect()
+        got = {(r.doc_id, r.item_id, r.word_start, r.word_end): r for r in rows}
+        assert len(got) == len(rows)
         assert set(got) == {(1, 0, 200, 240), (2, 1, 0, 18), (4, 0, 5, 45), (6, 2, 10, 35), (6, 2, 75, 100), (7, 3, 0, 3), (9, 3, 100, 103)}
         assert all(0.8 <= r.similarity <= 1 for r in got.values())
     assert sorted(r.doc_id for r in decontaminate.drop_leaking(df, bench).collect()) == [3, 5, 8, 10, 11]
@@ -376,8 +378,49 @@ def test_decontamination_against_brute_force(spark):
     for r in docs.collect():
         joined = " " + " ".join(words(r.text)) + " "
         want |= {(r.doc_id, i) for i, w in items.items() if " " + " ".join(w) + " " in joined}
-    got = {(r.doc_id, r.item_id) for r in decontaminate.leaks(docs, bench).collect()}
-    assert want and want <= got
+    found = {(r.doc_id, r.item_id) for r in decontaminate.leaks(docs, bench).collect()}
+    assert want and want <= found
+    # the radius of fingerprints against none: what similarity 0.8 alone would find
+    every = {(r.doc_id, r.item_id) for r in decontaminate.leaks(docs, bench, radius=64).collect()}
+    assert found <= every and len(found) >= 0.9 * len(every)
+
+
+def test_leaks_in_a_long_text_do_not_overlap(spark):
+    """400 places of one item in one text, with null and repeated ids: each place once in every row, and all such rows go."""
+    item = "alpha beta gamma delta epsilon zeta eta theta iota kappa"
+    text = " ".join(f"{item} between{i} them" for i in range(400))
+    docs = spark.createDataFrame([(None, text), (None, "clean"), (3, text), (3, "clean too"), (4, item)], DOCS)
+    bench = spark.createDataFrame([(1, item), (2, "other words here that match nothing at all")], "item_id long, text string")
+    got = decontaminate.leaks(docs, bench).collect()
+    assert Counter(r.doc_id for r in got) == {None: 400, 3: 400, 4: 1}
+    assert {(r.word_start, r.word_end) for r in got if r.doc_id == 3} == {(12 * i, 12 * i + 10) for i in range(400)}
+    assert sorted(r.text for r in decontaminate.drop_leaking(docs, bench).collect()) == ["clean", "clean too"]
+
+
+def plain_similarity(a, b):
+    """Weighted Jaccard of runs of five words, a run weighing its bytes."""
+    bag = lambda w: Counter({k: n * sum(len(x.encode()) for x in k) for k, n in Counter(tuple(w[i : i + 5]) for i in range(len(w) - 4)).items()})
+    x, y = bag(a), bag(b)
+    return sum((x & y).values()) / sum((x | y).values())
+
+
+def test_recall_of_changed_items(spark):
+    """Items with 0 to 4 words changed inside unlike text: of those still similar by 0.8 (plainly computed), nine in ten and more are found, and nothing below."""
+    rng = np.random.default_rng(8)
+    words = [f"w{i}" + "x" * int(rng.integers(0, 8)) for i in range(4000)]
+    items = [list(rng.choice(words, int(n))) for n in rng.integers(12, 90, 150)]
+    docs, near = [], set()
+    for i in range(600):
+        j = int(rng.integers(0, len(items)))
+        w = list(items[j])
+        for at in rng.choice(len(w), int(rng.integers(0, 5)), replace=False):
+            w[at] = f"new{i}"
+        if plain_similarity(w, items[j]) >= 0.8:
+            near.add((i, j))
+        docs.append((i, " ".join([*rng.choice(words, 60), *w, *rng.choice(words, 60)])))
+    df, bench = spark.createDataFrame(docs, DOCS), spark.createDataFrame([(i, " ".join(w)) for i, w in enumerate(items)], "item_id long, text string")
+    got = {(r.doc_id, r.item_id) for r in decontaminate.leaks(df, bench, 64, 100).collect()}
+    assert len(near) > 200 and len(near - got) <= 0.02 * len(near) and len(got - near) <= 0.05 * len(near)
 
 
 # ---- toxicity -----------------------------------------------------------------------------------------------------------------
