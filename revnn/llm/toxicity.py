@@ -25,6 +25,8 @@ MAX_CALIBRATED = 4096
 LEAST_WEIGHT = 0.1
 #: The terms that most examples hold: their longest posting lists are kept by blocks of examples, with the largest weight of each term in each block.
 COMMON_TERMS, BLOCK = 256, 8
+#: Postings that are worked on at once while fitting.
+PART = 1 << 19
 #: Examples of the highest bounds that are compared first, for a threshold that skips most blocks.
 SEEDS = 48
 NEIGHBOURS, SHARPNESS = 15, 4
@@ -152,8 +154,16 @@ def _isotonic(x: np.ndarray, y: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return np.array([p[2] / p[1] for p in pools]), np.array([(p[0] + 0.5) / (p[1] + 1) for p in pools])
 
 
-def build(ids: np.ndarray, labels: np.ndarray, texts: np.ndarray, size: np.ndarray, hashes: np.ndarray, n_times: np.ndarray, order: np.ndarray, max_calibrated: int = MAX_CALIBRATED) -> Model:
-    """The model of labelled examples (size[i] distinct terms each, with their counts, one example after the other; texts: their hashes); `order` ranks them for calibration.
+def vocabulary(hashes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Sorted distinct hashes, and the number of each hash among them; part by part, so that working copies stay small."""
+    terms, term = np.unique(hashes), np.empty(len(hashes), np.int32)
+    for a in range(0, len(term), PART):
+        term[a : a + PART] = np.searchsorted(terms, hashes[a : a + PART])
+    return terms, term
+
+
+def build(ids: np.ndarray, labels: np.ndarray, texts: np.ndarray, size: np.ndarray, terms: np.ndarray, term: np.ndarray, n_times: np.ndarray, order: np.ndarray, max_calibrated: int = MAX_CALIBRATED) -> Model:
+    """The model of labelled examples (size[i] distinct terms each, as numbers in `terms`, with their counts, one example after the other; texts: their hashes); `order` ranks them for calibration.
 
     A term's weight is its idf times the sum of LEAST_WEIGHT and the square of what it surely says: its log odds ratio of toxic to clean examples less two standard
     errors, where that is positive. So no term is left out, however few the examples. A term of one example only links it to none, and weighs the least."""
@@ -164,18 +174,22 @@ def build(ids: np.ndarray, labels: np.ndarray, texts: np.ndarray, size: np.ndarr
     number[by_size] = np.arange(n, dtype=np.int32)
     owner = np.repeat(number, size)
     ids, labels, texts = ids[by_size], labels[by_size], texts[by_size]
-    terms, term = np.unique(hashes, return_inverse=True)
-    term = term.astype(np.int32)
-    docs, hits = np.bincount(term, minlength=len(terms)), np.bincount(term, labels[owner], len(terms))
+    docs, hits = np.bincount(term, minlength=len(terms)), sum(np.bincount(term[a : a + PART], labels[owner[a : a + PART]], len(terms)) for a in range(0, max(len(term), 1), PART))
     says = np.zeros(len(terms))
     if 0 < toxic < n and len(terms):
         yes, no = hits + 0.5, docs - hits + 0.5
         least = np.log(yes / no * (n - toxic + 1) / (toxic + 1)) - 2 * np.sqrt(1 / yes + 1 / no)
         says = np.where(docs > 1, np.maximum(least, 0), 0) ** 2
     idf = np.log(1 + n / np.maximum(docs, 1)) * (says + LEAST_WEIGHT)
-    weight = (1 + np.log(n_times)) * idf[term]
-    weight = (weight / np.sqrt(np.bincount(owner, weight * weight, n))[owner]).astype(np.float32)
-    by = np.argsort(term, kind="stable")
+    weight, length = np.empty(len(term), np.float32), np.zeros(n)
+    for a in range(0, len(term), PART):
+        part = slice(a, a + PART)
+        x = (1 + np.log(n_times[part])) * idf[term[part]]
+        weight[part], length = x, length + np.bincount(owner[part], x * x, n)
+    length = np.sqrt(length)
+    for a in range(0, len(term), PART):
+        weight[a : a + PART] /= length[owner[a : a + PART]]
+    by = np.argsort(term, kind="stable").astype(np.int32)
     weights = Postings(np.concatenate([[0], np.cumsum(docs)]), owner[by], weight[by], n)
     del by
     common = np.sort(np.argsort(-docs, kind="stable")[:COMMON_TERMS])
@@ -216,12 +230,22 @@ def fit(docs: DataFrame, labels: DataFrame, max_training: int = MAX_TRAINING) ->
                 yield pa.record_batch({**{c: part.column(c) for c in ("doc_id", "toxic", "place")}, "same": pa.array([text_hash(t) for t in texts], pa.int64()), "terms": pa.array([h.tobytes() for h, _ in found], pa.binary()), "counts": pa.array([n.astype(np.int32).tobytes() for _, n in found], pa.binary())})
 
     rows = training.select("doc_id", "text", "toxic", "place").mapInArrow(step, "doc_id long, toxic int, place long, same long, terms binary, counts binary").toArrow()
-    # an order of their own, however the tasks ended; the flat arrays are views of the sorted buffers
-    rows = rows.take(pa.compute.sort_indices(rows, [("doc_id", "ascending"), ("same", "ascending")])).combine_chunks()
     ids, toxic, place, same = (rows.column(c).to_numpy() for c in ("doc_id", "toxic", "place", "same"))
-    size = np.asarray(pa.compute.binary_length(rows.column("terms"))).astype(np.int64) // 8
-    hashes, times = (_flat(rows.column(c), kind) for c, kind in (("terms", U), ("counts", np.int32)))
-    return build(ids.astype(np.int64), (toxic > 0).astype(np.int64), same, size, hashes, times, np.lexsort((ids, place)))
+    by = np.lexsort((same, ids))  # an order of their own, however the tasks ended
+    size = (np.asarray(pa.compute.binary_length(rows.column("terms"))).astype(np.int64) // 8)[by]
+    ids, toxic, place, same = ids[by].astype(np.int64), (toxic[by] > 0).astype(np.int64), place[by], same[by]
+    terms, term = vocabulary(_in_order(_flat(rows.column("terms"), U), by, size))
+    times = _in_order(_flat(rows.column("counts"), np.int32), by, size)
+    del rows
+    return build(ids, toxic, same, size, terms, term, times, np.lexsort((ids, place)))
+
+
+def _in_order(flat: np.ndarray, by: np.ndarray, size: np.ndarray) -> np.ndarray:
+    """Runs of `size` (given in the new order) values, run by[i] at place i."""
+    own = np.empty(len(by), np.int64)
+    own[by] = size
+    end = np.cumsum(own)
+    return np.concatenate([np.zeros(0, flat.dtype), *[flat[end[i] - own[i] : end[i]] for i in by.tolist()]])
 
 
 def _flat(column: pa.ChunkedArray, kind: type) -> np.ndarray:
@@ -249,12 +273,16 @@ def score(docs: DataFrame, model: Model, columns: tuple[str, ...] = ()) -> DataF
 
     def step(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m = held.value
-        for batch in batches:
-            for part, texts in text_slices(batch, where):
-                found = m.score(texts)
-                s = [x for x, _ in found]
-                own = [part.column("_id"), part.column("_held"), pa.array(s, pa.float64()), pa.array([int(x >= THRESHOLD) for x in s], pa.int32()), pa.array([e for _, e in found], evidence)]
-                yield pa.record_batch([*own, *[part.column(c) for c in columns]], ["doc_id", "held_out", "score", "predicted", "evidence", *columns])
+        try:
+            for batch in batches:
+                for part, texts in text_slices(batch, where):
+                    found = m.score(texts)
+                    s = [x for x, _ in found]
+                    own = [part.column("_id"), part.column("_held"), pa.array(s, pa.float64()), pa.array([int(x >= THRESHOLD) for x in s], pa.int32()), pa.array([e for _, e in found], evidence)]
+                    yield pa.record_batch([*own, *[part.column(c) for c in columns]], ["doc_id", "held_out", "score", "predicted", "evidence", *columns])
+        finally:
+            # workers outlive their task: the model must not stay with them while other stages run; the next task reads it again
+            vars(held).pop("_value", None)
 
     return source.mapInArrow(step, f"doc_id long, held_out boolean, score double, predicted int, evidence array<struct<doc_id:bigint,similarity:double,toxic:int>>{kinds}")
 

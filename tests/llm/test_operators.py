@@ -467,7 +467,7 @@ def test_no_label_of_the_same_text_enters_a_score(spark):
 
 def _flat_counts(texts):
     found = toxicity.counts(toxicity.Words(texts, toxicity.MARKS))
-    return np.array([len(h) for h, _ in found]), np.concatenate([h for h, _ in found]), np.concatenate([n for _, n in found])
+    return np.array([len(h) for h, _ in found]), *toxicity.vocabulary(np.concatenate([h for h, _ in found])), np.concatenate([n for _, n in found])
 
 
 def test_toxicity_edges(spark, empty):
