@@ -11,7 +11,8 @@ import pyarrow.compute  # noqa: F401
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from revnn.llm.common import documents, partitions, slices, table
+from revnn.llm.common import cut, documents, partitions, slices, table
+from revnn.llm.hamming import radius_counts
 from revnn.llm.words import Words, hex16, mix, pack_bits, votes
 
 #: A term's vote grows with its length up to this many bytes: short words are mostly function words.
@@ -104,11 +105,30 @@ def compare_with_next(ids: list, texts: list[str], following: list[str]) -> pa.R
     return pa.record_batch({
         "doc_id": pa.array(ids, pa.int64()), "n_chars": pa.array([len(t) for t in texts], pa.int64()),
         "edited_sha256": pa.array([hashlib.sha256(t.encode("utf-8", "replace")).hexdigest() for t in changed]),
-        "fingerprint": pa.array(hex16(own)), "edited_fingerprint": pa.array(hex16(other)),
+        "fp": pa.array(own.view(np.int64)), "fingerprint": pa.array(hex16(own)), "edited_fingerprint": pa.array(hex16(other)),
         "near_edited": pa.array(likeness(own, other)), "near_next": pa.array(likeness(own, near)),
     })
 
 
+#: Fingerprints count as near up to this many differing bits.
+RADIUS = 3
+COMPARED = "doc_id long, n_chars long, edited_sha256 string, fp long, fingerprint string, edited_fingerprint string, near_edited double, near_next double"
+
+
+def with_near(rows: DataFrame, radius: int = RADIUS) -> DataFrame:
+    """rows with n_near: how many other rows have a fingerprint (column fp) within the radius, found by block tables.
+
+    Equal fingerprints become one value with a count first. Values of more than a thousandth of all rows, of which there are less than a
+    thousand, come back by broadcast; the others by a join that no value can dominate. Null fingerprints have none; no rows, no rows."""
+    rows = cut(rows)
+    values = cut(rows.where("fp is not null").groupBy("fp").agg(F.count("*").alias("n")))
+    near = values.join(radius_counts(values, radius), "fp", "left").select("fp", "n", (F.coalesce("near", F.lit(0).cast("long")) + F.col("n") - 1).alias("n_near"))
+    near = cut(near.where("n_near > 0"))
+    often = F.broadcast(near.where(F.col("n") * 1000 > rows.count()).select("fp", "n_near"))
+    rest = rows.join(often.select("fp"), "fp", "left_anti").join(near.where(F.col("n") * 1000 <= rows.count()).select("fp", "n_near"), "fp", "left")
+    return rows.join(often, "fp").unionByName(rest.withColumn("n_near", F.coalesce("n_near", F.lit(0).cast("long"))))
+
+
 def op1(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """A row for each row of documents. A single document follows itself; no documents, no rows."""
-    return with_next(table(spark, sf_dir, "documents"), compare_with_next, "doc_id long, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double")
+    """A row for each row of documents. A single document follows itself; no documents, no rows. n_near counts the other documents within RADIUS bits."""
+    return with_near(with_next(table(spark, sf_dir, "documents"), compare_with_next, COMPARED)).drop("fp")

@@ -10,7 +10,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from revnn.llm.common import partitions
+from revnn.llm.common import cut, partitions
 
 U = np.uint64
 
@@ -138,3 +138,90 @@ def star_links(df: DataFrame, radius: int = 2, blocks: int = 6) -> DataFrame:
         yield pa.record_batch({"a": pa.array(a[keep], pa.int64()), "b": pa.array(b[keep], pa.int64())})
 
     return dealt.select("block_table", "block_key", "fp", "node").mapInArrow(step, "a long, b long")
+
+
+#: A block's key that more values share is split by finer blocks of its free bits.
+SPLIT, FINER = 4096, 8
+#: Split keys up to this many go to every worker; more are joined by hash.
+BROADCAST_KEYS = 100_000
+
+
+def finer_masks(mask: int, radius: int, parts: int = FINER) -> list[int]:
+    """As block_masks, over the bits outside `mask` only."""
+    bits = [i for i in range(64) if not mask >> i & 1]
+    edges = [round(len(bits) * i / parts) for i in range(parts + 1)]
+    one = [sum(1 << b for b in bits[a:z]) for a, z in zip(edges[:-1], edges[1:])]
+    return [sum(one[i] for i in kept) for kept in combinations(range(parts), parts - radius)]
+
+
+def radius_counts(values: DataFrame, radius: int = 3, blocks: int = 5, split: int = SPLIT) -> DataFrame:
+    """fp, near: the sum of n over all other values within the radius, for values that have any. Input: fp, n (longs; fp distinct, no nulls).
+
+    Each value stands in every block table under its kept blocks; a pair is counted in the first table where it agrees, so nothing is made
+    distinct. Keys are dealt to tasks, sorted and streamed. A key of more than `split` values is split again by blocks of its free bits, of
+    which a split key leaves 15 at most: so a group has at most max(split, 2^15) values whatever the input. No values, no rows."""
+    masks, spark = block_masks(blocks, radius), values.sparkSession
+    finer = [finer_masks(m, radius) for m in masks]
+    keys = ["block_table", "block_key"]
+    rows = keyed(values.select("fp", "n"), "fp", masks)
+    full = cut(rows.groupBy(*keys).agg(F.count("*").alias("held")).where(F.col("held") > split).select(*keys))
+    split_keys = full.count()
+    whole = lambda df: df.select(*keys, F.lit(-1).alias("finer_table"), F.lit(0).cast("long").alias("finer_key"), "fp", "n")
+    if split_keys:
+        full = F.broadcast(full) if split_keys <= BROADCAST_KEYS else full
+        table = F.array(*[F.array(*[F.lit(signed(m)) for m in of]) for of in finer])
+        parted = F.transform(F.element_at(table, F.col("block_table") + 1), lambda m, i: F.struct(i.alias("t"), F.col("fp").bitwiseAND(m).alias("k")))
+        dense = rows.join(full, keys, "left_semi").withColumn("x", F.explode(parted))
+        dealt = whole(rows.join(full, keys, "left_anti")).unionByName(dense.select(*keys, F.col("x.t").alias("finer_table"), F.col("x.k").alias("finer_key"), "fp", "n"))
+    else:
+        dealt = whole(rows)
+    by = [*keys, "finer_table", "finer_key"]
+    dealt = dealt.repartition(partitions(spark), *by).sortWithinPartitions(*by, "fp")
+    first_masks, first_finer = np.array(masks, U), np.array(finer, U)
+
+    def first(table: np.ndarray, finer_table: np.ndarray, differ: np.ndarray) -> np.ndarray:
+        """Whether a pair that agrees here agrees in no earlier table."""
+        earlier = ((differ[:, None] & first_masks) == 0) & (np.arange(len(masks)) < table[:, None])
+        out = ~earlier.any(1)
+        at = np.flatnonzero(out & (finer_table > 0))
+        if len(at):
+            out[at] = ~(((differ[at, None] & first_finer[table[at]]) == 0) & (np.arange(first_finer.shape[1]) < finer_table[at, None])).any(1)
+        return out
+
+    def counted(cols: list[np.ndarray]) -> pa.RecordBatch:
+        """Whole groups only, sorted."""
+        fp, n, near = cols[4].view(U), cols[5], np.zeros(len(cols[5]), np.int64)
+        new = np.any([c[1:] != c[:-1] for c in cols[:4]], axis=0)
+        group = np.concatenate([[0], np.cumsum(new)])
+        left, step = np.arange(len(fp)), 1
+        while len(left):
+            left = left[left + step < len(fp)]
+            left = left[group[left + step] == group[left]]
+            differ = fp[left] ^ fp[left + step]
+            close = np.flatnonzero(np.bitwise_count(differ) <= radius)
+            close = close[first(cols[0][left[close]], cols[2][left[close]], differ[close])]
+            a, b = left[close], left[close] + step
+            near[a] += n[b]
+            near[b] += n[a]
+            step += 1
+        at = np.flatnonzero(near)
+        return pa.record_batch({"fp": cols[4][at], "near": near[at]})
+
+    def stream(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[np.ndarray] | None = None
+        for batch in batches:
+            cols = [np.asarray(batch.column(c)) for c in range(6)]
+            if held is not None:
+                cols = [np.concatenate(x) for x in zip(held, cols)]
+            if not len(cols[0]):
+                continue
+            tail = np.flatnonzero(np.any([c != c[-1] for c in cols[:4]], axis=0))
+            whole_to = tail[-1] + 1 if len(tail) else 0
+            held = [c[whole_to:] for c in cols]
+            if whole_to:
+                yield counted([c[:whole_to] for c in cols])
+        if held is not None and len(held[0]):
+            yield counted(held)
+
+    found = dealt.select(*by, "fp", "n").mapInArrow(stream, "fp long, near long")
+    return found.groupBy("fp").agg(F.sum("near").alias("near"))

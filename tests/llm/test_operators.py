@@ -15,7 +15,7 @@ import xxhash
 
 from revnn.llm import chat, decontaminate, fingerprint, line_dedup, near_dup, packing, pii, secret_scan, token_count, toxicity
 from revnn.llm.components import components
-from revnn.llm.hamming import search_radius, star_links
+from revnn.llm.hamming import radius_counts, search_radius, star_links
 
 SF = "/root/testdata/sf0.001"
 DOCS = "doc_id long, text string"
@@ -51,8 +51,11 @@ def sha(t):
 
 
 def test_fingerprint_query(spark, docs, rows, empty):
-    schema = "doc_id long, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double"
-    got = fingerprint.with_next(docs, fingerprint.compare_with_next, schema).collect()
+    schema = fingerprint.COMPARED
+    got = fingerprint.with_near(fingerprint.with_next(docs, fingerprint.compare_with_next, schema)).collect()
+    every = [r.fp for r in got]
+    for r in got:
+        assert r.n_near == sum(((r.fp ^ x) & (2**64 - 1)).bit_count() <= 3 for x in every) - 1
     order = sorted(rows, key=lambda r: (-(2**63) if r[0] is None else r[0], r[1]))
     want = Counter()
     for (i, t), (_, f) in zip(order, order[1:] + order[:1]):
@@ -90,6 +93,26 @@ def test_block_tables_find_all(spark):
     assert {(r.query_fp, r.fp) for r in search_radius(index, queries, 3, 6).collect()} == want
 
 
+@pytest.mark.parametrize("split", [4096, 40, 2])
+def test_radius_counts_are_exact(spark, split):
+    """Random values, a dense ball of thousands around one of them, repeats by n; keys of more than `split` values are split."""
+    rng = np.random.default_rng(3)
+    flip = lambda x, k: x ^ sum(1 << int(b) for b in rng.choice(64, k, replace=False))
+    base = [int(x) for x in rng.integers(0, 2**63, 60)]
+    fps = sorted({*base, *[flip(x, int(rng.integers(1, 6))) for x in base for _ in range(3)], *[flip(base[0], int(rng.integers(1, 4))) for _ in range(1500)], *[base[1] ^ i for i in range(512)]})
+    n = rng.integers(1, 5, len(fps))
+    df = spark.createDataFrame([(x - 2**64 if x >> 63 else x, int(c)) for x, c in zip(fps, n)], "fp long, n long")
+    a = np.array(fps, np.uint64)
+    want = {}
+    for x, c in zip(fps, n):
+        if total := int(n[np.bitwise_count(a ^ np.uint64(x)) <= 3].sum() - c):
+            want[x] = total
+    rows = radius_counts(df, 3, 5, split).collect()
+    got = {r.fp & (2**64 - 1): r.near for r in rows}
+    assert len(got) == len(rows) and got == want
+    assert radius_counts(df.limit(0)).count() == 0
+
+
 # ---- token counts -------------------------------------------------------------------------------------------------------------
 
 
