@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import hashlib
 import zlib
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -101,15 +101,19 @@ def bitmap(keep: np.ndarray) -> bytes:
     return zlib.compress(np.packbits(keep).tobytes(), 1)
 
 
-def kept_lines(text: str, packed: bytes) -> str:
-    lines = text.split("\n")
-    keep = np.unpackbits(np.frombuffer(zlib.decompress(packed), np.uint8), count=len(lines))
-    return "\n".join([x for x, k in zip(lines, keep.tolist()) if k])
+def unpacked(packed: bytes, n_lines: int) -> np.ndarray:
+    return np.unpackbits(np.frombuffer(zlib.decompress(packed), np.uint8), count=n_lines).astype(bool)
 
 
-def keep_bitmaps(docs: DataFrame, min_docs: int = 10, keep_first: bool = False, columns: tuple[str, ...] = (), broadcast_keys: int = BROADCAST_KEYS) -> DataFrame:
+def kept_lines(text: str, keep: np.ndarray) -> str:
+    return text if keep.all() else "\n".join([x for x, k in zip(text.split("\n"), keep.tolist()) if k])
+
+
+def keep_bitmaps(docs: DataFrame, min_docs: int = 10, keep_first: bool = False, columns: tuple[str, ...] = (), broadcast_keys: int = BROADCAST_KEYS, extra: tuple[str, Callable] | None = None) -> DataFrame:
     """doc_id, n_lines, n_dropped, keep_bitmap (zlib of packed bits) and the given columns of docs, for every row.
 
+    `extra`: a column more, (name and type, function of texts and keep flags), made in the same pass: a pass of its own would need workers of its own.
+
     A document is a row. Keys of one code point or more in at least min_docs documents lose all their lines, or all but the first occurrence
     (least doc_id, then position; of rows that repeat an id and a line's place, each keeps it). Null or empty text: one empty line, kept.
     The repeated keys are counted first: up to `broadcast_keys` they go to the workers, else lines are joined by hash and bitmaps by document."""
@@ -119,11 +123,12 @@ def keep_bitmaps(docs: DataFrame, min_docs: int = 10, keep_first: bool = False,
     own = {"_id": F.col("doc_id").cast("long").alias("_id"), "_text": F.coalesce(F.col("text"), F.lit("")).alias("_text")}
     source = docs.select(*own.values(), *[F.col(c) for c in columns])
     kinds = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in source.schema.fields[2:])
-    out_schema = "doc_id long, n_lines long, n_dropped long, keep_bitmap binary" + (f", {kinds}" if kinds else "")
+    out_schema = "doc_id long, n_lines long, n_dropped long, keep_bitmap binary" + (f", {kinds}" if kinds else "") + (f", {extra[0]}" if extra else "")
 
-    def answer(part: pa.RecordBatch, keeps: list[np.ndarray]) -> pa.RecordBatch:
+    def answer(part: pa.RecordBatch, texts: list[str], keeps: list[np.ndarray]) -> pa.RecordBatch:
         own = [part.column("_id"), pa.array([len(k) for k in keeps], pa.int64()), pa.array([int(len(k) - k.sum()) for k in keeps], pa.int64()), pa.array([bitmap(k) for k in keeps], pa.binary())]
-        return pa.record_batch([*own, *[part.column(c) for c in columns]], ["doc_id", "n_lines", "n_dropped", "keep_bitmap", *columns])
+        more = [pa.array(extra[1](texts, keeps))] if extra else []
+        return pa.record_batch([*own, *[part.column(c) for c in columns], *more], ["doc_id", "n_lines", "n_dropped", "keep_bitmap", *columns, *[extra[0].split()[0] for _ in more]])
 
     if found.count() <= broadcast_keys:
         rows = found.select("hash", "first_id", "first_at").toPandas()
@@ -138,7 +143,7 @@ def keep_bitmaps(docs: DataFrame, min_docs: int = 10, keep_first: bool = False,
             keys, first_id, first_at = held.value
             for batch in batches:
                 for part, texts in text_slices(batch, "_row.text" if whole else "_text"):
-                    yield answer(part, _mark(texts, part.column("_id").to_pylist(), keys.view(U), first_id, first_at, keep_first))
+                    yield answer(part, texts, _mark(texts, part.column("_id").to_pylist(), keys.view(U), first_id, first_at, keep_first))
 
         return source.mapInArrow(step, out_schema)
 
@@ -166,7 +171,7 @@ def keep_bitmaps(docs: DataFrame, min_docs: int = 10, keep_first: bool = False,
                     keep = np.ones(t.count("\n") + 1, bool)
                     keep[p or []] = False
                     keeps.append(keep)
-                yield answer(part, keeps)
+                yield answer(part, texts, keeps)
 
     return joined.mapInArrow(mark, out_schema)
 
@@ -175,32 +180,17 @@ def drop_lines(docs: DataFrame, min_docs: int = 10, keep_first: bool = True) ->
     """docs with the texts' repeated lines gone and n_chars, where there is one, counted anew; columns and rows stay as they are."""
     # the whole row travels as one struct: no column of docs can clash with the operator's
     rows = docs.select("doc_id", "text", F.struct(*[F.col(c) for c in docs.columns]).alias("_row"))
-    marked = keep_bitmaps(rows, min_docs, keep_first, columns=("_row",))
-
-    @F.pandas_udf("string")
-    def rest(text, packed):
-        import pandas as pd
-
-        return pd.Series([None if t is None else kept_lines(t, p) for t, p in zip(text, packed)])
-
+    rest = lambda texts, keeps: pa.array([None if k.all() else kept_lines(t, k) for t, k in zip(texts, keeps)], pa.string())
+    out = keep_bitmaps(rows, min_docs, keep_first, columns=("_row",), extra=("_new string", rest))
     changed = F.col("n_dropped") > 0
-    # the UDF sees changed rows only: an empty bitmap column elsewhere would cost a pass over their texts
-    text = F.when(changed, rest(F.when(changed, F.col("_row.text")), F.col("keep_bitmap"))).otherwise(F.col("_row.text"))
-    out = marked.withColumn("_new", text)
-    fresh = {"text": F.col("_new"), "n_chars": F.when(changed, F.length("_new").cast("long")).otherwise(F.col("_row.n_chars").cast("long")) if "n_chars" in docs.columns else None}
+    fresh = {"text": F.when(changed, F.col("_new")).otherwise(F.col("_row.text")), "n_chars": F.when(changed, F.length("_new").cast("long")).otherwise(F.col("_row.n_chars").cast("long")) if "n_chars" in docs.columns else None}
     return out.select(*[(fresh[c] if fresh.get(c) is not None else F.col("_row").getField(c)).alias(c) for c in docs.columns])
 
 
 def op6(spark: SparkSession, sf_dir: str) -> DataFrame:
-    marked = keep_bitmaps(table(spark, sf_dir, "documents"), columns=("text",))
-
-    def step(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for part, texts in text_slices(batch):
-                digests = [hashlib.sha256((kept_lines(t, p) if n else t).encode("utf-8", "replace")).hexdigest() for t, p, n in zip(texts, part.column("keep_bitmap").to_pylist(), part.column("n_dropped").to_pylist())]
-                yield pa.record_batch([part.column("doc_id"), part.column("n_lines"), part.column("n_dropped"), pa.array(digests, pa.string())], ["doc_id", "n_lines", "n_dropped", "kept_sha256"])
-
-    return marked.mapInArrow(step, "doc_id long, n_lines long, n_dropped long, kept_sha256 string")
+    digest = lambda texts, keeps: [hashlib.sha256(kept_lines(t, k).encode("utf-8", "replace")).hexdigest() for t, k in zip(texts, keeps)]
+    marked = keep_bitmaps(table(spark, sf_dir, "documents"), extra=("kept_sha256 string", digest))
+    return marked.select("doc_id", "n_lines", "n_dropped", "kept_sha256")
 
 
 _BLANKS = "chr(32) || chr(9) || chr(10) || chr(11) || chr(12) || chr(13)"

@@ -216,7 +216,7 @@ def test_line_dedup(spark, docs, rows, empty, first, limit):
             keep.append(not k or seen[k] < 10 or first and places[k] == (-(2**63) if i is None else i, at))
         want[i, len(keep), len(keep) - sum(keep), "\n".join(x for x, k in zip(t.split("\n"), keep) if k)] += 1
     got = line_dedup.keep_bitmaps(df, 10, first, columns=("text",), broadcast_keys=limit).collect()
-    assert Counter((r.doc_id, r.n_lines, r.n_dropped, line_dedup.kept_lines(r.text or "", r.keep_bitmap)) for r in got) == want
+    assert Counter((r.doc_id, r.n_lines, r.n_dropped, line_dedup.kept_lines(r.text or "", line_dedup.unpacked(r.keep_bitmap, r.n_lines))) for r in got) == want
     changed = line_dedup.drop_lines(df.withColumn("n_lines", chat.F.lit("x")).withColumn("n_chars", chat.F.length("text").cast("long")), 10, first)
     assert changed.columns == ["doc_id", "text", "n_lines", "n_chars"]
     assert Counter((r.doc_id, r.text or "") for r in changed.collect()) == Counter({k[:1] + k[3:]: 0 for k in want}) + Counter((k[0], k[3]) for k in want.elements())
