@@ -320,7 +320,7 @@ def _bichromatic(levels: bool) -> Made:
         clients, shops, codes = two_classes(spark, sf_dir)
         t, r = ix.build_leaves(clients, 3), ix.build_leaves(shops, 3)
         q = rknn.Query(codes, 10)
-        out = rknn.rknn_bichromatic_levels(ix.from_leaves(t, 3), ix.from_leaves(r, 3), _s3, q) if levels else rknn.rknn_bichromatic(t, r, _s3, q)
+        out = rknn.rknn_bichromatic_levels(ix.two_class(t, r, 3), _s3, q) if levels else rknn.rknn_bichromatic(t, r, _s3, q)
         return out.select(*columns(3), "cnt")
 
     return made

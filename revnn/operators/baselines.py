@@ -11,34 +11,39 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from revnn.functions.space import Space
-from revnn.operators.rknn import Query, _hint
-from revnn.plans.index import columns
+from revnn.operators.rknn import Query, _parts, _union
+from revnn.operators.trial import stops
+from revnn.operators.two_pass import Measure
+from revnn.plans.index import columns, running_total
 
 
 def with_position(encoded: DataFrame, order: list[str]) -> DataFrame:
-    """pos from 0 in storage order: ranks inside range partitions and an offset for each, so no window spans all rows."""
-    dealt = encoded.repartitionByRange(*order).sortWithinPartitions(*order).withColumn("_part", F.spark_partition_id()).withColumn("_at", F.monotonically_increasing_id()).persist()
-    sizes = dealt.groupBy("_part").agg(F.count("*").alias("n"), F.min("_at").alias("low"))
-    skip = sizes.select("_part", "low", F.coalesce(F.sum("n").over(W.orderBy("_part").rowsBetween(W.unboundedPreceding, -1)), F.lit(0)).alias("skip"))
-    return dealt.join(F.broadcast(skip), "_part").withColumn("pos", F.col("skip") + F.col("_at") - F.col("low")).drop("_part", "_at", "low", "skip")
+    """pos from 0 in storage order: counts inside range partitions and an offset for each, so no window spans all rows. `order` must tell rows apart."""
+    return running_total(encoded.withColumn("_one", F.lit(1).cast("bigint")), order, "_one", "pos").drop("_one")
 
 
 def closers(positioned: DataFrame, space: Space, q: Query) -> DataFrame:
-    """s, pos of every object strictly closer to s than the query; objects without one have a single null."""
+    """s, pos of every object strictly closer to s than the query: a theta join of the raw objects, with one side broadcast in parts of a checked size."""
     a = columns(space.m)
     s = positioned.alias("n").selectExpr("n.pos AS s", *[f"n.{x}" for x in a], f"{space.low_to_query('n', q.codes)} AS low")
-    pairs = s.alias("s").join(_hint(positioned.select("pos", *a)).alias("u"), F.expr(f"{space.distance('u', 's')} < s.low AND u.pos <> s.s"), "left")
-    return pairs.select(F.col("s.s").alias("s"), F.col("u.pos").alias("pos"))
+    theta = F.expr(f"{space.distance('u', 's')} < s.low AND u.pos <> s.s")
+    return _union([s.alias("s").join(part.alias("u"), theta).select(F.col("s.s").alias("s"), F.col("u.pos").alias("pos")) for part in _parts(positioned.select("pos", *a), ["pos"])])
+
+
+def theta_join_rknn(positioned: DataFrame, space: Space, q: Query) -> DataFrame:
+    """pos of the answer's objects, as one writes it without an index: all pairs, counted. Counts end up at one row an object before any exchange."""
+    n = closers(positioned, space, q).groupBy("s").agg(F.count("*").alias("n"))
+    return positioned.select("pos").join(n.withColumnRenamed("s", "pos"), "pos", "left").where(F.coalesce("n", F.lit(0)) < q.k).select("pos")
 
 
 def scan_rknn(positioned: DataFrame, space: Space, q: Query) -> DataFrame:
     """s, closer (up to k), visited (objects read until the k-th closer one, else all but itself counted by position), in_result.
 
-    The k smallest positions are kept by a bounded aggregate in place of a window over all closer objects."""
+    Only the k smallest places of an object's closer ones are exchanged: the limit on the rank is applied in each part before."""
     n = positioned.count()
-    rows = closers(positioned, space, q)
-    ranked = rows.withColumn("i", F.when(F.col("pos").isNotNull(), F.row_number().over(W.partitionBy("s").orderBy(F.asc_nulls_last("pos")))))
-    out = ranked.groupBy("s").agg(F.sum(F.when(F.col("i") <= q.k, 1).otherwise(0)).cast("bigint").alias("closer"), F.min(F.when(F.col("i") == q.k, F.col("pos") + 1)).alias("stop"))
+    ranked = closers(positioned, space, q).withColumn("i", F.row_number().over(W.partitionBy("s").orderBy("pos"))).where(F.col("i") <= q.k)
+    ends = ranked.groupBy("s").agg(F.count("*").alias("closer"), F.min(F.when(F.col("i") == q.k, F.col("pos") + 1)).alias("stop"))
+    out = positioned.select(F.col("pos").alias("s")).join(ends, "s", "left").withColumn("closer", F.coalesce("closer", F.lit(0).cast("bigint")))
     return out.select("s", "closer", F.coalesce("stop", F.lit(n).cast("bigint")).alias("visited"), (F.col("closer") < q.k).alias("in_result"))
 
 
@@ -47,32 +52,50 @@ def block_rknn(scanned: DataFrame, block_rows: int) -> DataFrame:
     return scanned.groupBy((F.floor(F.col("s") / block_rows)).cast("bigint").alias("block")).agg(F.count("*").alias("members"), F.max("visited").alias("visited"), F.sum("visited").alias("tests"), F.sum(F.col("in_result").cast("bigint")).alias("results"))
 
 
-def early_stop_scan(positioned: DataFrame, space_matrices: list[np.ndarray], weights: tuple[int, ...], q: Query, max_rows: int = 5_000_000, chunk: int = 4096) -> DataFrame:
-    """The scans with a real early stop, in numpy chunks over a broadcast copy of the objects (at most max_rows of them)."""
+def _scanner(positioned: DataFrame, matrices: list[np.ndarray], weights: tuple[int, ...], q: Query, max_rows: int):
+    """A function of (places, codes) to (closer, visited), with the objects broadcast: at most max_rows, counted."""
     m, a = len(weights), columns(len(weights))
-    own = positioned.select("pos", *a).limit(max_rows + 1).toPandas().sort_values("pos")
-    if len(own) > max_rows:
+    if positioned.count() > max_rows:
         raise ValueError("too many objects to hold in a worker: use scan_rknn")
+    own = positioned.select("pos", *a).toPandas().sort_values("pos")
     held = positioned.sparkSession.sparkContext.broadcast(own[a].to_numpy(np.int64))
 
+    def scan(pos: np.ndarray, codes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        data, measure = held.value, Measure(matrices, weights, q.codes)
+        low = measure.low(codes + 1)
+        stop = stops(data, codes, low, measure, q.k, skip=pos)[:, 0]
+        left = np.flatnonzero(stop == len(data))  # fewer than k: how many there are in all
+        closer = np.full(len(pos), q.k)
+        for x in left.tolist():
+            near = sum(w[data[:, i], codes[x, i]] for i, w in enumerate(measure.w)) < low[x]
+            closer[x] = int(near.sum() - near[pos[x]])
+        return closer, np.minimum(stop + 1, len(data))
+
+    return scan
+
+
+def early_stop_scan(positioned: DataFrame, space_matrices: list[np.ndarray], weights: tuple[int, ...], q: Query, max_rows: int = 5_000_000) -> DataFrame:
+    """The scans with a real early stop, in numpy over a broadcast copy of the objects (at most max_rows of them)."""
+    a, scan = columns(len(weights)), _scanner(positioned, space_matrices, weights, q, max_rows)
+
     def step(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        data = held.value
         for batch in batches:
-            rows = []
-            for r in batch.itertuples(index=False):
-                s = [int(getattr(r, x)) for x in a]
-                low = sum(weights[i] * int(space_matrices[i][q.codes[i], s[i]]) for i in range(m))
-                closer, visited = 0, len(data)
-                for at in range(0, len(data), chunk):
-                    part = data[at : at + chunk]
-                    d = sum(weights[i] * space_matrices[i][part[:, i], s[i]] for i in range(m))
-                    hit = np.flatnonzero((d < low) & (np.arange(at, at + len(part)) != r.pos))
-                    if closer + len(hit) >= q.k:
-                        visited = at + int(hit[q.k - closer - 1]) + 1
-                        closer = q.k
-                        break
-                    closer += len(hit)
-                rows.append((r.pos, closer, visited, closer < q.k))
-            yield pd.DataFrame(rows, columns=["s", "closer", "visited", "in_result"])
+            pos = batch["pos"].to_numpy(np.int64)
+            closer, visited = scan(pos, batch[a].to_numpy(np.int64))
+            yield pd.DataFrame({"s": pos, "closer": closer, "visited": visited, "in_result": closer < q.k})
 
     return positioned.select("pos", *a).mapInPandas(step, "s long, closer long, visited long, in_result boolean")
+
+
+def block_scan(positioned: DataFrame, space_matrices: list[np.ndarray], weights: tuple[int, ...], q: Query, block_rows: int, max_rows: int = 5_000_000) -> DataFrame:
+    """block, members, visited, tests, results of shared scans as they run: the members of a block read the objects together, each leaves at its
+    k-th closer one, and the scan ends with the last. A block of block_rows objects is one task's group."""
+    a, scan = columns(len(weights)), _scanner(positioned, space_matrices, weights, q, max_rows)
+
+    def shared(members: pd.DataFrame) -> pd.DataFrame:
+        closer, visited = scan(members["pos"].to_numpy(np.int64), members[a].to_numpy(np.int64))
+        row = (int(members["block"].iloc[0]), len(members), int(visited.max()), int(visited.sum()), int((closer < q.k).sum()))
+        return pd.DataFrame([row], columns=["block", "members", "visited", "tests", "results"])
+
+    dealt = positioned.select(F.floor(F.col("pos") / block_rows).cast("bigint").alias("block"), "pos", *a)
+    return dealt.groupBy("block").applyInPandas(shared, "block long, members long, visited long, tests long, results long")

@@ -8,9 +8,10 @@ from collections.abc import Iterator
 
 import pandas as pd
 from pyspark.sql import DataFrame
-from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from revnn.plans.index import running_max, running_total
+
 # Fixed values of the experiments.
 PAGE_BYTES = 32_768
 RATIO = 10
@@ -32,10 +33,10 @@ def scan_pages(scanned: DataFrame, per_page: int, cache: int) -> DataFrame:
     A scan reads pages 0..last. One longer than the cache floods it, and the next finds nothing; after the last flood the cache holds the
     prefix that the longest scan since has read. The first miss is random, the others sequential; the object itself is in hand."""
     rows = scanned.select("s", (F.floor((F.col("visited") - 1) / per_page) + 1).cast("bigint").alias("pages"))
-    floods = F.coalesce(F.sum((F.col("pages") > cache).cast("int")).over(W.orderBy("s").rowsBetween(W.unboundedPreceding, -1)), F.lit(0))
-    since = rows.withColumn("era", floods)
-    had = F.coalesce(F.max("pages").over(W.partitionBy("era").orderBy("s").rowsBetween(W.unboundedPreceding, -1)), F.lit(0))
-    missed = since.withColumn("missed", F.greatest(F.col("pages") - had, F.lit(0)))
+    # eras lie apart: a running maximum over era and pages together is one within the era
+    eras = running_total(rows.withColumn("flood", (F.col("pages") > cache).cast("bigint")), "s", "flood", "era")
+    had = running_max(eras.withColumn("reach", F.struct("era", "pages")), "s", "reach", "before")
+    missed = had.withColumn("missed", F.greatest(F.col("pages") - F.when(F.col("before.era") == F.col("era"), F.col("before.pages")).otherwise(0), F.lit(0)))
     return missed.select("s", "pages", F.greatest(F.col("missed") - 1, F.lit(0)).cast("bigint").alias("sequential"), F.when(F.col("missed") > 0, 1).otherwise(0).cast("bigint").alias("random"))
 
 

@@ -1,10 +1,11 @@
 """The running example with all its bounds, and every method against the definition on random instances."""
 
 import numpy as np
+import plain_passes
 import pytest
 
 from revnn.functions.space import Space, default_space, matrix, scrambled_one_way, weighted_max, weighted_sum
-from revnn.operators import costs, rknn, two_pass
+from revnn.operators import baselines, costs, rknn, trial, two_pass
 from revnn.plans import index as ix
 
 # Codes: os MSW 1, RHL 2, SL 3; db DB2 1, Informix 2, Oracle 3.
@@ -36,7 +37,7 @@ def test_running_example_bounds(example):
 
 def test_running_example_answers(example):
     got = lambda df: sorted(tuple(r) for r in df.select("a_1", "a_2", "cnt").collect())
-    assert got(rknn.rknn_levels(example, EXAMPLE, Q, phase="filter")) == [(1, 2, 1), (1, 3, 1)]
+    assert got(rknn.rknn_levels(example, EXAMPLE, Q, phase="filter", start=1)) == [(1, 2, 1), (1, 3, 1)]
     for method in (rknn.rknn_exact(example.leaves, EXAMPLE, Q), rknn.rknn_levels(example, EXAMPLE, Q), rknn.rknn_levels(example, EXAMPLE, Q, keep_pruned=True), rknn.rknn_dual(example, EXAMPLE, Q), rknn.rknn_by_radius(example.leaves, EXAMPLE, Q)):
         assert got(method) == [(1, 2, 1)]
     assert rknn.rknn_levels(example, EXAMPLE, rknn.Query((1, 2), 0)).count() == 0
@@ -69,32 +70,132 @@ def instance(rng):
 
 @pytest.mark.parametrize("budget", [None, 3])
 def test_depth_first_passes(budget):
-    """Also fails if a node's own objects count where it does not bound itself, or if a candidate meets itself in the second pass."""
+    """Answers against the definition, counters against passes written without arrays. Also fails if a node's own objects count where it does
+    not bound itself, or if a candidate meets itself in the second pass."""
     rng = np.random.default_rng(11)
     for _ in range(300):
         m, d, rows, w, q, k = instance(rng)
-        measure = two_pass.Measure(d, w, q)
-        root, _ = two_pass.grow(np.array([r[:-1] for r in rows]), np.array([r[-1] for r in rows]), m)
+        codes, counts = np.array([r[:-1] for r in rows]), np.array([r[-1] for r in rows])
+        measure = plain_passes.Measure(d, w, q)
+        root, made = plain_passes.grow(codes, counts, m)
         root.low = measure.low(root.codes)
-        survivors, one = two_pass.filter_pass(root, measure, k, budget)
+        survivors, one = plain_passes.filter_pass(root, measure, k, budget)
+        left = len(survivors)
+        found, two = plain_passes.refine_pass(survivors, [plain_passes.Node(tuple(r[:-1]), r[-1], True) for r in rows], measure, k, budget)
         want = brute(rows, d, w, q, k)
-        assert set(want) <= {(*x.codes, x.cnt) for x in survivors}
-        found, two = two_pass.refine_pass(survivors, [two_pass.Node(tuple(r[:-1]), r[-1], True) for r in rows], measure, k, budget)
         assert sorted((*x.codes, x.cnt) for x in found) == want
+        tree = two_pass.grow(codes, counts, m)
+        assert len(tree.cnt) == made
+        at, got = two_pass.answer(tree, two_pass.Measure(d, w, q), k, budget)
+        assert got == one | two | {"survivors": left, "tests": measure.tests}
+        assert sorted((*(tree.codes[x] - 1).tolist(), int(tree.cnt[x])) for x in at) == want
         assert budget or two["scans"] <= 1
 
 
-def test_methods_agree(spark):
+def plain_scan(data, d, w, q, k):
+    """closer, visited of each object's scan, one object at a time."""
+    dist = lambda u, s: sum(w[i] * int(d[i][u[i], s[i]]) for i in range(len(w)))
+    out = []
+    for i, s in enumerate(data):
+        low, closer, visited = dist(q, s), 0, len(data)
+        for j, u in enumerate(data):
+            if j != i and dist(u, s) < low:
+                closer += 1
+                if closer == k:
+                    visited = j + 1
+                    break
+        out.append((closer, visited))
+    return out
+
+
+def test_trials_against_plain_scans(spark):
+    """All counts of all three methods on random objects in random order, with non-zero self distances in half of them."""
+    rng = np.random.default_rng(12)
+    for case in range(6):
+        m, d, _, w, q, k = instance(rng)
+        for x in d:
+            if case % 2:
+                np.fill_diagonal(x, rng.integers(0, 300, len(x)))
+        data = np.stack([rng.integers(1, len(x), 90) for x in d], axis=1)
+        df = spark.createDataFrame([(i, *map(int, r)) for i, r in enumerate(data)], "pos long, " + ", ".join(f"a_{i + 1} long" for i in range(m)))
+        asked = spark.createDataFrame([(0, *q, k, list(w))], "query_id long, " + ", ".join(f"a_{i + 1} long" for i in range(m)) + ", k int, w array<long>")
+        page = 7 * (4 * m + 8)
+        r = trial.trials(df, asked, m, d, page_bytes=page, share=0.1, timed=True).first()
+        plain = plain_scan(data.tolist(), d, w, q, k)
+        visited = [v for _, v in plain]
+        scans = spark.createDataFrame([(i, v, c < k) for i, (c, v) in enumerate(plain)], "s long, visited long, in_result boolean")
+        blocks = baselines.block_rknn(scans.withColumn("closer", scans.s), 9)
+        io = costs.scan_pages(scans, 7, costs.cache_pages(13, 0.1)).agg({"sequential": "sum", "random": "sum"}).first()
+        bio = costs.block_pages(blocks, 7).agg({"sequential": "sum", "random": "sum"}).first()
+        assert (r.answer, r.scan_visited, r.scan_sequential, r.scan_random) == (sum(c < k for c, _ in plain), sum(visited), io["sum(sequential)"], io["sum(random)"])
+        assert (r.block_visited, r.block_sequential, r.block_random) == (sum(max(visited[i : i + 9]) for i in range(0, 90, 9)), bio["sum(sequential)"], bio["sum(random)"])
+        # the tree assumes nothing about self distances but what its bounds test, so both agree
+        assert r.agree == 1 and min(r.pass_ms, r.scan_ms, r.block_ms) > 0
+
+
+@pytest.mark.parametrize("limits", [{}, {"START_NODES": 1, "BROADCAST_ROWS": 60}, {"START_NODES": 1, "MAX_PAIRS": 200}])
+def test_methods_agree(spark, monkeypatch, limits):
+    """Also beyond the limits: sides too large for a broadcast, levels with too many pairs, filter passes from the first level on."""
+    for name, value in limits.items():
+        monkeypatch.setattr(rknn, name, value)
     rng = np.random.default_rng(4)
     rows = sorted({tuple(int(x) for x in r) for r in rng.integers(1, 6, (70, 3))})
     leaves = [(*r, int(rng.integers(1, 4))) for r in rows]
-    for space in (default_space((2, 1, 3)), default_space((1, 1, 2), kind=scrambled_one_way), default_space((1, 2, 1), weighted_max())):
+    for space in (default_space((2, 1, 3)), default_space((1, 1, 2), kind=scrambled_one_way), default_space((1, 2, 1), weighted_max()))[: 3 if not limits else 1]:
         index = ix.from_leaves(frame(spark, leaves, 3), 3)
         q = rknn.Query((2, 3, 9), 6)
-        want = sorted(tuple(r) for r in rknn.rknn_exact(index.leaves, space, q).collect())
+        low = lambda s: Plain(space).distance(q.codes, s)
+        want = [s for s in leaves if sum(u[3] for u in leaves if Plain(space).distance(u, s) < low(s)) - (low(s) > 0) < 6]
         assert 0 < len(want) < len(leaves)
-        for method in (rknn.rknn_levels(index, space, q), rknn.rknn_levels(index, space, q, keep_pruned=True), rknn.rknn_dual(index, space, q), rknn.rknn_by_radius(index.leaves, space, q), rknn.rknn_pairwise(index, space, q, level=2), rknn.rknn_levels(index, space, q, budget=2)):
+        methods = [rknn.rknn_exact(index.leaves, space, q), rknn.rknn_levels(index, space, q), rknn.rknn_levels(index, space, q, keep_pruned=True), rknn.rknn_dual(index, space, q), rknn.rknn_by_radius(index.leaves, space, q), rknn.rknn_pairwise(index, space, q, level=2), rknn.rknn_pairwise(index, space, q, level=2, rules="one"), rknn.rknn_levels(index, space, q, budget=2)]
+        for method in methods if not limits else methods[:7]:
             assert sorted(tuple(r) for r in method.collect()) == want
+            assert "CartesianProduct" not in method._jdf.queryExecution().toString()
+
+
+class Plain:
+    """Distances of the default matrices, once more in Python."""
+
+    def __init__(self, space):
+        self.w, self.kind, self.max = space.weights, space.dissimilarities[0].name, space.combiner.name == "max"
+
+    def distance(self, u, s):
+        d = []
+        for a, b in zip(u[:3], s[:3]):
+            lo, hi = (a, b) if self.kind == "scrambled_one_way" else (min(a, b), max(a, b))
+            d.append(0 if a == b else 1 + (271 * lo * lo + 59 * hi * hi + 37 * lo * hi + 53) % 1000)
+        terms = [w * x for w, x in zip(self.w, d)]
+        return max(terms) if self.max else sum(terms)
+
+
+@pytest.mark.parametrize("parts", [200_000, 30])
+def test_two_classes_and_influence(spark, monkeypatch, parts):
+    monkeypatch.setattr(rknn, "BROADCAST_ROWS", parts)
+    monkeypatch.setattr(rknn, "START_NODES", 4)
+    rng = np.random.default_rng(5)
+    some = lambda n: [(*map(int, r), int(rng.integers(1, 4))) for r in np.unique(rng.integers(1, 6, (n, 3)), axis=0)]
+    targets, rivals, space, q = some(60), some(40), default_space((2, 1, 3)), rknn.Query((2, 3, 4), 5)
+    d = Plain(space).distance
+    want = [t for t in targets if sum(u[3] for u in rivals if d(u, t) < d(q.codes, t)) < 5]
+    t, r = frame(spark, targets, 3), frame(spark, rivals, 3)
+    assert 0 < len(want) < len(targets)
+    index = ix.two_class(t, r, 3)
+    assert sorted(tuple(x) for x in rknn.rknn_bichromatic(t, r, space, q).collect()) == want
+    assert sorted(tuple(x) for x in rknn.rknn_bichromatic_levels(index, space, q).collect()) == want
+    got = {x[:3]: x[4] for x in map(tuple, rknn.influence(t, r, space, 5).collect())}
+    assert got == {u[:3]: sum(s[3] for s in targets if sum(v[3] for v in rivals if d(v, s) < d(u, s)) < 5) for u in rivals}
+
+
+def test_running_totals_and_packing(spark):
+    rows = [(int(a), int(b), int(c)) for a, b, c in np.unique(np.random.default_rng(1).integers(1, 9, (300, 3)), axis=0)]
+    df = spark.createDataFrame(rows, "a_1 long, a_2 long, cnt long").groupBy("a_1", "a_2").sum("cnt").withColumnRenamed("sum(cnt)", "cnt").repartition(5)
+    every = sorted(tuple(r) for r in df.collect())
+    got = {r[:2]: r[3] for r in map(tuple, ix.running_total(df, ["a_1", "a_2"], "cnt", "ahead").select("a_1", "a_2", "cnt", "ahead").collect())}
+    assert got == {r[:2]: sum(x[2] for x in every[:i]) for i, r in enumerate(every)}
+    packed = sorted(map(tuple, ix.pack_depth_first(df, 2, seed=7).select("ordinal", "a_1", "a_2").collect()))
+    assert [p[0] for p in packed] == list(range(len(every)))
+    tops = [p[1] for p in packed]
+    assert [x for i, x in enumerate(tops) if not i or tops[i - 1] != x] != sorted(set(tops)) and len({x for i, x in enumerate(tops) if not i or tops[i - 1] != x}) == sum(1 for i, x in enumerate(tops) if not i or tops[i - 1] != x)
 
 
 def test_lru_closed_form(spark):
