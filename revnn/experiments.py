@@ -1,88 +1,125 @@
-"""Parameter sweeps: two passes over the index beside the sequential and the block scan, by counts and simulated page accesses."""
+"""The experiments: two passes over the tree beside the sequential and the block scan, by counts, simulated page accesses and measured time."""
 
 from __future__ import annotations
 
+from concurrent.futures import ThreadPoolExecutor
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from revnn.functions.space import default_space
-from revnn.operators import baselines, costs, rknn, two_pass
+from revnn.operators import baselines, costs, trial, two_pass
 from revnn.plans import index as ix
 from revnn.plans.index import columns
 from revnn.sources.workloads import WORKLOADS, Workload, generated, read
 
-#: Rows of a page: the given tables would fill a few real pages only. The index gets pages of the same bytes.
-PAGE_ROWS = 64
-#: Rows of a scan's block: the memory share of the experiments.
-BLOCK_SHARE = 0.05
-MEASURES = "objects long, leaves long, density_ppm long, answer long, exact boolean, two_pass_tests long, scan_tests long, block_tests long, peak long, two_pass_io_ms long, scan_io_ms long, block_io_ms long"
+# Fixed values of the experiments.
+KS, QUERIES = (1, 5, 10, 15, 20), 100
+SWEEP_KS, SIZES, DOMAINS, ATTRIBUTES = (1, 5), range(1, 13), range(45, 71, 5), range(3, 8)
+SWEEP_ATTRIBUTES, SWEEP_VALUES, SWEEP_SIZE = 5, 50, 10
+#: Queries averaged in a sweep: one takes seconds to minutes there, not milliseconds.
+SWEEP_QUERIES = 2
+#: Small tables fill a few real pages only: they get pages of 64 objects.
+SMALL_PAGE_ROWS = 64
+
 
+def sampled(encoded: DataFrame, w: Workload, n: int) -> DataFrame:
+    """n objects in a pseudo-random order that any engine repeats."""
+    return encoded.orderBy(F.expr("(o_1 * 7919 + 17) % 100003"), *columns(w.orders, "o_")).limit(n)
 
-def measured(spark: SparkSession, sf_dir: str, w: Workload, k: int) -> tuple:
-    """One row of measures for the first object as the query: every figure is a count, so repeated runs agree. IO is simulated and no wall time enters it."""
+
+def measured(spark: SparkSession, sf_dir: str, w: Workload, ks: tuple[int, ...], n_queries: int = QUERIES, page_bytes: int = costs.PAGE_BYTES, timed: bool = False) -> DataFrame:
+    """trial.sums over n_queries random objects as queries, for each k, with the number of objects and of leaves."""
     m, a = w.m, columns(w.m)
-    encoded = ix.encode(read(spark, sf_dir, w.sql), m)
-    codes = tuple(encoded.orderBy(*columns(w.orders, "o_")).select(*a).first())
-    leaves = ix.build_leaves(encoded, m).persist()
-    space, q = default_space(w.weights), rknn.Query(codes, k)
-    top = leaves.agg(F.count("*").alias("leaves"), F.sum("cnt").alias("objects"), *[F.max(x).alias(x) for x in a]).first()
-    cells = 1
-    for x in a:
-        cells *= top[x]
-    queries = spark.createDataFrame([(0, *codes, k, list(w.weights))], "query_id long, " + ", ".join(f"{x} long" for x in a) + ", k int, w array<long>")
-    found = two_pass.two_pass(leaves, queries, m, [two_pass.scrambled_matrix(int(top[x])) for x in a]).persist()
-    two = found.agg(F.max("tests").alias("tests"), F.max("peak").alias("peak"), F.sum("cnt").alias("answer")).first()
-    exact = rknn.rknn_exact(leaves, space, q).select(*a, "cnt")
-    same = not found.where("cnt > 0").select(*a, "cnt").exceptAll(exact).take(1) and exact.agg(F.coalesce(F.sum("cnt"), F.lit(0))).first()[0] == two.answer
-    scans = baselines.scan_rknn(baselines.with_position(encoded, columns(w.orders, "o_")), space, q).persist()
-    blocks = baselines.block_rknn(scans, max(1, int(top.objects * BLOCK_SHARE)))
-    cache = costs.cache_pages(-(-top.objects // PAGE_ROWS))
-
-    def io(pages: DataFrame) -> int:
-        r = pages.agg(F.sum("sequential").alias("s"), F.sum("random").alias("r")).first()
-        return int(costs.response_ms(0, r.s, r.r))
-
-    visited = scans.agg(F.sum("visited")).first()[0]
-    row = (
-        top.objects, top.leaves, round(1e6 * top.objects / cells), two.answer, same, two.tests, visited, blocks.agg(F.sum("tests")).first()[0], two.peak,
-        io(costs.index_pages(leaves, m, PAGE_ROWS * (4 * m + 8))), io(costs.scan_pages(scans, PAGE_ROWS, cache)), io(costs.block_pages(blocks, PAGE_ROWS)),
-    )
-    for held in (leaves, found, scans):
-        held.unpersist()
-    return row
-
-
-def sweep(spark: SparkSession, sf_dir: str, points: list[tuple[int, Workload, int]], name: str) -> DataFrame:
-    """A row for each point: the parameter's value, k and the measures."""
-    return spark.createDataFrame([(value, k, *measured(spark, sf_dir, w, k)) for value, w, k in points], f"{name} long, k int, {MEASURES}")
+    encoded = ix.cut(ix.encode(read(spark, sf_dir, w.sql), m))
+    top = encoded.agg(*[F.max(x).alias(x) for x in a], F.count("*").alias("n"), F.count_distinct(*a).alias("leaves")).first()
+    picked = [tuple(r) for r in sampled(encoded, w, n_queries).select(*a).collect()]
+    rows = [(i, *codes, k, list(w.weights)) for k in ks for i, codes in enumerate(picked)]
+    queries = spark.createDataFrame(rows, "query_id long, " + ", ".join(f"{x} long" for x in a) + ", k int, w array<long>")
+    tasks = min(len(rows), spark.sparkContext.defaultParallelism)
+    positioned = baselines.with_position(encoded, columns(w.orders, "o_"))
+    matrices = [two_pass.scrambled_matrix(int(top[x] or 0)) for x in a]
+    found = trial.sums(trial.trials(positioned, queries.repartition(tasks), m, matrices, page_bytes, timed=timed))
+    return found.select("k", F.lit(top.n).alias("objects"), F.lit(top.leaves).alias("leaves"), *[c for c in found.columns if c != "k"])
 
 
-def by_attributes(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Three to seven attributes of eight values: density falls from 2 to 0.0005."""
-    return sweep(spark, sf_dir, [(m, generated(1000, m, 8, "id"), k) for k in (1, 5) for m in (3, 4, 5, 6, 7)], "attributes")
+def page_of(w: Workload, small: bool) -> int:
+    return SMALL_PAGE_ROWS * (4 * w.m + 8) if small else costs.PAGE_BYTES
 
 
-def by_size(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Sizes one to six over a fixed grid."""
-    return sweep(spark, sf_dir, [(n, generated(n, 3, 50, "id"), k) for k in (1, 5) for n in (300, 600, 1200, 1800)], "rows")
+def by_k(key: str, small: bool = False, timed: bool = False):
+    """All counts as k grows, summed over 100 random queries."""
+    return lambda spark, sf_dir: measured(spark, sf_dir, WORKLOADS[key], KS, page_bytes=page_of(WORKLOADS[key], small), timed=timed)
 
 
-def by_domain(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """45 to 70 values an attribute, at a fixed size."""
-    return sweep(spark, sf_dir, [(v, generated(1000, 3, v, "id"), k) for k in (1, 5) for v in (45, 55, 70)], "cells")
+SCAN_COUNTS = ("answer", "scan_visited", "block_visited", "scan_sequential", "scan_random", "block_sequential", "block_random")
+
+
+def scans_by_k(key: str, small: bool = True):
+    return lambda spark, sf_dir: by_k(key, small)(spark, sf_dir).select("k", "queries", *SCAN_COUNTS)
+
+
+def memory_by_k(key: str):
+    """The largest candidate set of the filter pass over 100 queries, and its share of the objects in millionths."""
+    return lambda spark, sf_dir: by_k(key)(spark, sf_dir).select("k", "objects", "peak", F.expr("1000000 * peak div objects").alias("share_ppm"))
+
+
+def with_response(found: DataFrame) -> DataFrame:
+    """Mean response in ms: what the computation took, and simulated page accesses."""
+    for x in ("pass", "scan", "block"):
+        io = (costs.SEQUENTIAL_MS * F.col(f"{x}_sequential") + costs.RANDOM_MS * F.col(f"{x}_random")) / F.col("queries")
+        found = found.withColumn(f"{x}_io_ms", io).withColumn(f"{x}_response_ms", F.col(f"{x}_ms") + io)
+    return found
+
+
+def response_by_k(key: str):
+    return lambda spark, sf_dir: with_response(by_k(key, timed=True)(spark, sf_dir))
 
 
-def by_k(key: str):
-    """The growth of every measure with k on one attribute set."""
+# ---- sweeps over generated normal data ----------------------------------------------------------------------------------------
 
-    def made(spark: SparkSession, sf_dir: str) -> DataFrame:
-        return sweep(spark, sf_dir, [(k, WORKLOADS[key], k) for k in (1, 5, 10, 20)], "at")
 
-    return made
+def unit(spark: SparkSession, sf_dir: str) -> int:
+    """Rows that stand for 0.1 million: a sixth of lineitem, so that scale factor 0.1 has the published sizes."""
+    return spark.read.parquet(f"{sf_dir}/lineitem.parquet").count() // 6
+
+
+def sweep(spark: SparkSession, sf_dir: str, points: list[tuple[int, Workload]], name: str, ks: tuple[int, ...] = SWEEP_KS, n_queries: int = SWEEP_QUERIES) -> DataFrame:
+    """Counts, times and responses for each point and k. Points run side by side; a point has a few queries only, so its tasks are few."""
+    with ThreadPoolExecutor(4) as pool:
+        frames = pool.map(lambda p: (p[0], with_response(measured(spark, sf_dir, p[1], ks, n_queries, timed=True)).toPandas()), points)
+        rows = [(value, *r) for value, df in frames for r in df.itertuples(index=False)]
+        names = [name, *df_columns(timed=True)]
+    kinds = ", ".join(f"`{c}` {'double' if c.endswith('_ms') else 'int' if c == 'k' else 'long'}" for c in names)
+    return spark.createDataFrame([tuple(float(x) if n.endswith("_ms") else int(x) for x, n in zip(r, names)) for r in rows], kinds)
+
+
+def df_columns(timed: bool) -> list[str]:
+    """Columns of measured, with responses if `timed`."""
+    counts = ["k", "objects", "leaves", "queries", "agree", "peak", *[c for c in trial.COUNTS if c not in ("agree", "peak")]]
+    return counts + ([*trial.TIMES, *[f"{x}_{y}" for x in ("pass", "scan", "block") for y in ("io_ms", "response_ms")]] if timed else [])
+
+
+def by_attributes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Three to seven attributes of 50 values."""
+    rows = SWEEP_SIZE * unit(spark, sf_dir)
+    return sweep(spark, sf_dir, [(m, generated(rows, m, SWEEP_VALUES, "id")) for m in ATTRIBUTES], "attributes")
+
+
+def by_size(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """One to twelve units of rows, five attributes of 50 values."""
+    one = unit(spark, sf_dir)
+    return sweep(spark, sf_dir, [(n * one, generated(n * one, SWEEP_ATTRIBUTES, SWEEP_VALUES, "id")) for n in SIZES], "rows")
+
+
+def by_domain(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """45 to 70 values an attribute in steps of five, ten units of rows, five attributes."""
+    rows = SWEEP_SIZE * unit(spark, sf_dir)
+    return sweep(spark, sf_dir, [(v, generated(rows, SWEEP_ATTRIBUTES, v, "id")) for v in DOMAINS], "cells")
 
 
 def attribute_order(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Counts of the two passes with few values on top, and with many: place 1 is the ascending order."""
+    """Counts of the two passes with few values on top (place 1), and with many (place 2), over 100 queries."""
     w = WORKLOADS["part3"]
     turned = Workload(w.sql.replace("v_1", "v_x").replace("v_3", "v_1").replace("v_x", "v_3"), w.m, w.orders, w.weights[::-1])
-    return sweep(spark, sf_dir, [(1, w, 5), (2, turned, 5)], "order_place")
+    both = [measured(spark, sf_dir, x, (5,), page_bytes=page_of(x, True)).select(F.lit(i).alias("order_place"), "*") for i, x in ((1, w), (2, turned))]
+    return both[0].unionByName(both[1])
