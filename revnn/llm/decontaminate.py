@@ -24,8 +24,9 @@ RADIUS, OCTETS = 23, 8
 ITEMS_AT_ONCE = 2_048
 #: Candidate documents of one group, about; a block with more of them goes to several groups, each with a copy of its items.
 DOCUMENTS_AT_ONCE = 4_096
-#: Bits of the filter of benchmark shingles: 16 a word, between these bounds (32 MB at most). Beyond them more documents are candidates, and no leak is lost.
-LEAST_BITS, MOST_BITS = 1 << 16, 1 << 28
+#: Bits of the filter of benchmark shingles: 64 a word, between these bounds (32 MB at most), and bits that a shingle sets: one shingle in 10^7 passes
+#: by chance. Beyond the upper bound more documents are candidates, and no leak is lost.
+LEAST_BITS, MOST_BITS, PROBES = 1 << 16, 1 << 28, 6
 #: Windows that are compared with a block's items at once.
 WINDOWS = 1_024
 _NEAR = [np.array([v for v in range(256) if bin(u ^ v).count("1") <= RADIUS // OCTETS]) for u in range(256)]
@@ -163,17 +164,24 @@ def _item_keys(texts: list[str]) -> list[np.ndarray]:
     return out
 
 
+def _probe(keys: np.ndarray, i: int, bits: int) -> np.ndarray:
+    """The i-th bit of each key in a filter of `bits` (a power of two)."""
+    with np.errstate(over="ignore"):
+        return ((keys + U(i) * (keys >> U(32) | U(1))) & U(bits - 1)).astype(np.int64)
+
+
 def _filter(items: DataFrame) -> tuple[list[int], np.ndarray]:
-    """Shingle sizes of the benchmark, and a bit for each key by its low bits: at most MOST_BITS, whatever the benchmark."""
+    """Shingle sizes of the benchmark, and PROBES bits for each key: at most MOST_BITS in all, whatever the benchmark."""
     words = items.agg(F.sum(F.length("text"))).first()[0] or 0
-    bits = min(max(1 << int(np.ceil(np.log2(16 * words / 6 + 1))), LEAST_BITS), MOST_BITS)
+    bits = min(max(1 << int(np.ceil(np.log2(64 * words / 6 + 1))), LEAST_BITS), MOST_BITS)
 
     def step(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for _, texts in text_slices(batch):
                 w = Words([t.lower() for t in texts], MARKS)
                 n = np.diff(w.first)
-                keys = np.unique(np.concatenate([np.zeros(0, U), *_item_keys(texts)]) & U(bits - 1)).astype(np.int64)
+                keys = np.concatenate([np.zeros(0, U), *_item_keys(texts)])
+                keys = np.unique(np.concatenate([_probe(keys, i, bits) for i in range(PROBES)]))
                 word, new = np.unique(keys >> 6, return_index=True)
                 on = np.bitwise_or.reduceat(U(1) << (keys & 63).astype(U), new) if len(new) else np.zeros(0, U)
                 sizes = np.unique(_sizes(n[n > 0])).astype(np.int64)
@@ -192,15 +200,17 @@ def _candidates(rows: DataFrame, items: DataFrame) -> DataFrame:
 
     def step(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sizes, flags = held.value
-        low = U(len(flags) * 8 - 1)
+        bits = len(flags) * 8
         for batch in batches:
             for part, texts in text_slices(batch):
                 w, keys, owner = Words([t.lower() for t in texts], MARKS), [np.zeros(0, U)], [np.zeros(0, np.int64)]
                 for s in sizes:
                     h, at = w.shingles(s)
                     k = _key(h, s)
-                    bit = (k & low).astype(np.int64)
-                    hit = np.flatnonzero(flags[bit >> 3] >> (bit & 7).astype(np.uint8) & 1)
+                    hit = np.arange(len(k))
+                    for i in range(PROBES):  # few are left after the first
+                        bit = _probe(k[hit], i, bits)
+                        hit = hit[(flags[bit >> 3] >> (bit & 7).astype(np.uint8) & 1).astype(bool)]
                     keys.append(k[hit])
                     owner.append(w.text[at[hit]])
                 key, own = np.concatenate(keys), np.concatenate(owner)
