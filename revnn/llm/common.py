@@ -2,9 +2,12 @@
 
 from __future__ import annotations
 
+import atexit
+import shutil
 import tempfile
 import uuid
 from collections.abc import Callable, Iterator
+from contextlib import contextmanager
 
 import numpy as np
 import pyarrow as pa
@@ -39,18 +42,43 @@ def documents(docs: DataFrame) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder named by spark.checkpoint.dir; a temporary one is set only where that is unset, as in tests."""
-    where = spark.conf.get("spark.checkpoint.dir", None)
+    """The folder named by spark.checkpoint.dir. Where it is unset, as in tests, a local session gets a folder of its own that goes with the process; a cluster must name one."""
+    where = spark.conf.get("spark.checkpoint.dir", None) or getattr(spark, "_own_shared_dir", None)
     if not where:
-        where = getattr(spark, "_own_shared_dir", None) or tempfile.mkdtemp(prefix="shared_")
-        spark._own_shared_dir = where
+        if not spark.sparkContext.master.startswith("local["):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
+        where = spark._own_shared_dir = tempfile.mkdtemp(prefix="shared_")
+        atexit.register(shutil.rmtree, where, ignore_errors=True)
     return where
 
 
+#: Paths of cuts made inside each open `scratch`, innermost last.
+_open: list[list[str]] = []
+
+
+def delete(spark: SparkSession, path: str) -> None:
+    """Through Hadoop's file systems, wherever the folder is."""
+    at = spark._jvm.org.apache.hadoop.fs.Path(path)
+    at.getFileSystem(spark._jsc.hadoopConfiguration()).delete(at, True)
+
+
+@contextmanager
+def scratch(spark: SparkSession) -> Iterator[None]:
+    """Cuts made inside go at its end: for work whose result is written down elsewhere by then."""
+    _open.append([])
+    try:
+        yield
+    finally:
+        for path in _open.pop():
+            delete(spark, path)
+
+
 def cut(df: DataFrame) -> DataFrame:
     """Cuts the lineage: writes a Parquet table to the shared folder and reads it again, so that lost executors cost a read and no recomputation."""
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/cut-{uuid.uuid4().hex}"
+    if _open:
+        _open[-1].append(path)
     df.write.parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 
