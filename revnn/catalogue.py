@@ -7,9 +7,10 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from revnn import experiments, oracle
+from revnn import experiments, oracle, sql
 from revnn.functions import extra
-from revnn.functions.space import Space, default_space, scrambled_one_way, weighted_max, weighted_power
+from revnn.functions import joins
+from revnn.functions.space import Space, buckets, custom, default_space, numeric, overlap, scrambled, scrambled_one_way, sum_of_top, weighted_max, weighted_power, weighted_sum
 from revnn.operators import baselines, costs, rknn, two_pass
 from revnn.plans import index as ix
 from revnn.plans import planner
@@ -86,13 +87,20 @@ for _key, _k in KS.items():
     _sql = oracle.answer(_key, space_of(_key), _k)
     for _name in METHODS if _key in ("cust2", "part3", "ord2") else ("levels", "levels_all", "dual"):
         add(f"rknn_{_name}_{_key}", _method(_key, _k, _name), _sql)
+# The stand-ins of the real sets: dense (lio7, li6) and sparse (ev5). Their SQL rules most leaves out by those that share the first attributes, which equal keys find.
+for _key, _k, _with in (("lio7", 20, 4), ("li6", 20, 4), ("ev5", 20, 2)):
+    _sql = oracle.answer_in_two_steps(_key, space_of(_key), _k, _with)
+    for _name in ("levels", "dual") if _key != "li6" else ("levels",):
+        add(f"rknn_{_name}_{_key}", _method(_key, _k, _name), _sql)
+    _a = columns(WORKLOADS[_key].m)
+    add(f"rknn_two_pass_{_key}", lambda spark, d, key=_key, k=_k, a=_a: by_kernel(spark, d, key, k).where("cnt > 0").select(*a, "cnt"), _sql)
 for _key in ("cust2", "part3", "ord2", "li4", "norm3"):
     _a = columns(WORKLOADS[_key].m)
     add(f"rknn_two_pass_{_key}", lambda spark, d, key=_key, a=_a: by_kernel(spark, d, key, KS[key]).where("cnt > 0").select(*a, "cnt"), oracle.answer(_key, space_of(_key), KS[_key]))
 add("rknn_two_pass_budget_part3", lambda spark, d: by_kernel(spark, d, "part3", 20, budget=8).where("cnt > 0").select(*columns(3), "cnt"), oracle.answer("part3", space_of("part3"), 20))
 for _k in (0, 1, 5, 50):
     add(f"rknn_k{_k}_part3", _method("part3", _k, "levels"), oracle.answer("part3", space_of("part3"), _k))
-for _name, _combiner in (("max", weighted_max()), ("power", weighted_power(2))):
+for _name, _combiner in (("max", weighted_max()), ("power", weighted_power(2)), ("top2", sum_of_top(2)), ("custom", custom("largest_twice", lambda t, w: f"({' + '.join(f'{x} * ({y})' for y, x in zip(t, w))} + greatest({', '.join(t)}))", lambda d, w: sum(x * y for x, y in zip(w, d)) + max(d), (1, 1, 1)))):
     _space = space_of("part3", combiner=_combiner)
     add(f"rknn_{_name}_part3", _method("part3", 20, "levels", _space), oracle.answer("part3", _space, 20))
     add(f"rknn_{_name}_dual_part3", _method("part3", 20, "dual", _space), oracle.answer("part3", _space, 20))
@@ -105,6 +113,40 @@ for _name in ("levels", "levels_all", "dual", "radius"):
 add("rknn_outside_query_part3", _method("part3", 20, "levels", codes=(2, 3, 4)), oracle.answer("part3", space_of("part3"), 20, codes=(2, 3, 4)))
 
 
+def _tight(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Ceilings lowered to what the values present can reach."""
+    index, codes, _ = prepared(spark, sf_dir, "part3")
+    space = space_of("part3")
+    return rknn.rknn_levels(index, space.tight(ix.ceilings(index.leaves, space)), rknn.Query(codes, 20), start=1)
+
+
+add("rknn_tight_part3", _tight, oracle.answer("part3", space_of("part3"), 20))
+add("rknn_overlap_part3", _method("part3", 60, "levels", default_space((1, 1, 1), kind=overlap)), oracle.answer("part3", default_space((1, 1, 1), kind=overlap), 60))
+add("rknn_unknown_query_part3", _method("part3", 20, "levels", codes=(2, 0, 4)), oracle.answer("part3", space_of("part3"), 20, codes=(2, 0, 4)))
+add("rknn_exclude_query_part3", lambda spark, d: planner.rknn(prepared(spark, d, "part3")[0], space_of("part3"), rknn.Query(prepared(spark, d, "part3")[1], 20), exclude_query=True),
+    f"WITH {oracle.base('part3')}, {oracle.closer(space_of('part3'))} SELECT t.a_1, t.a_2, t.a_3, t.cnt FROM t, q WHERE n - CASE WHEN low > self_d THEN 1 ELSE 0 END < 20 AND NOT (t.a_1 = q.a_1 AND t.a_2 = q.a_2 AND t.a_3 = q.a_3)")
+
+
+def _by_sql(spark: SparkSession, sf_dir: str) -> DataFrame:
+    index, codes, _ = prepared(spark, sf_dir, "part3")
+    sql.register(spark, index, "part3")
+    return spark.sql(sql.rknn_text("part3", space_of("part3"), codes, 20))
+
+
+def _by_function(spark: SparkSession, sf_dir: str) -> DataFrame:
+    index, codes, _ = prepared(spark, sf_dir, "part3")
+    sql.register_function(spark, index, WORKLOADS["part3"].weights, "rknn_part3")
+    return spark.sql(f"SELECT * FROM rknn_part3(array({', '.join(f'CAST({c} AS BIGINT)' for c in codes)}), 20)")
+
+
+add("rknn_sql_part3", _by_sql, oracle.answer("part3", space_of("part3"), 20))
+add("rknn_table_function_part3", _by_function, oracle.answer("part3", space_of("part3"), 20))
+for _key in ("cust2", "part3"):
+    _space, _k = space_of(_key), KS[_key]
+    add(f"node_fates_{_key}", lambda spark, d, key=_key, s=_space, k=_k: rknn.node_fates(prepared(spark, d, key)[0].leaves, s, rknn.Query(prepared(spark, d, key)[1], k)),
+        f"WITH {oracle.base(_key)}, {oracle.closer(_space)} SELECT CASE WHEN low > self_d AND cnt - 1 >= {_k} THEN 'own' WHEN n - CASE WHEN low > self_d THEN 1 ELSE 0 END >= {_k} THEN 'others' ELSE 'answer' END AS fate, count(*) AS nodes, CAST(sum(cnt) AS BIGINT) AS objects FROM t GROUP BY 1")
+
+
 def _objects_of(spark: SparkSession, sf_dir: str) -> DataFrame:
     index, codes, encoded = prepared(spark, sf_dir, "cust2")
     return rknn.to_objects(encoded, rknn.rknn_levels(index, space_of("cust2"), rknn.Query(codes, 200)), 2).select("o_1", "a_1", "a_2")
@@ -118,7 +160,8 @@ def _accuracy(spark: SparkSession, sf_dir: str) -> DataFrame:
     return costs.accuracy(*got)
 
 
-add("accuracy_part3", _accuracy, "SELECT CAST(0 AS BIGINT) AS missing, CAST(0 AS BIGINT) AS wrong")
+_two_ways = f"WITH x AS ({oracle.answer('part3', space_of('part3'), 20)}), y AS ({oracle.answer_in_two_steps('part3', space_of('part3'), 20, 1)})"
+add("accuracy_part3", _accuracy, f"{_two_ways} SELECT (SELECT count(*) FROM (SELECT * FROM y EXCEPT ALL SELECT * FROM x)) AS missing, (SELECT count(*) FROM (SELECT * FROM x EXCEPT ALL SELECT * FROM y)) AS wrong")
 
 # ---- index, bounds, pruning rules ---------------------------------------------------------------------------------------------
 
@@ -186,6 +229,8 @@ add("prune_one_cust2", _on_leaves(rknn.prune_by_one), f"{_pairs} SELECT DISTINCT
 add("prune_set_cust2", _on_leaves(rknn.prune_by_set), f"{_pairs} SELECT c_a_1 AS a_1, c_a_2 AS a_2, c_cnt AS cnt FROM p GROUP BY c_a_1, c_a_2, c_cnt, c_low HAVING sum(r_cnt) + c_cnt - 1 >= 20")
 add("packed_part3", lambda spark, d: ix.pack_depth_first(prepared(spark, d, "part3")[0].leaves, 3, seed=None).select("a_1", "a_2", "a_3", "cnt", "ordinal", "page"),
     f"WITH {oracle.base('part3')}, r AS (SELECT *, row_number() OVER (ORDER BY a_1, a_2, a_3) - 1 AS ordinal FROM leaves) SELECT a_1, a_2, a_3, cnt, ordinal, ordinal // 1170 AS page FROM r")
+add("packed_random_part3", lambda spark, d: ix.pack_depth_first(prepared(spark, d, "part3")[0].leaves, 3, seed=7).select("a_1", "a_2", "a_3", "cnt", "ordinal", "page"),
+    f"WITH {oracle.base('part3')}, r AS (SELECT *, row_number() OVER (ORDER BY {', '.join(f'{ix._mixed(7, columns(3)[: i + 1])}, a_{i + 1}' for i in range(3))}) - 1 AS ordinal FROM leaves) SELECT a_1, a_2, a_3, cnt, ordinal, ordinal // 1170 AS page FROM r")
 add("merge_delta_cust2", lambda spark, d: ix.merge_delta(prepared(spark, d, "cust2")[0].leaves, prepared(spark, d, "cust2")[0].leaves.where("a_1 = 1").withColumn("cnt", -F.col("cnt")), 2), f"WITH {oracle.base('cust2')} SELECT a_1, a_2, cnt FROM leaves WHERE a_1 <> 1")
 
 # ---- baselines and costs ------------------------------------------------------------------------------------------------------
@@ -231,6 +276,14 @@ def _early(spark: SparkSession, sf_dir: str) -> DataFrame:
     return baselines.early_stop_scan(baselines.with_position(encoded, ["o_1"]), d, space_of("part3").weights, rknn.Query(codes, 5))
 
 
+def _block_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    index, codes, encoded = prepared(spark, sf_dir, "part3")
+    return baselines.block_scan(baselines.with_position(encoded, ["o_1"]), [two_pass.scrambled_matrix(64)] * 3, space_of("part3").weights, rknn.Query(codes, 5), 100)
+
+
+add("block_scan_part3", _block_scan, f"WITH {_scan_sql('part3', 5)}, {_blocks_sql(100)} SELECT * FROM block")
+for _key, _k in (("cust2", 200), ("part3", 20)):
+    add(f"theta_join_{_key}", lambda spark, d, key=_key, k=_k: baselines.theta_join_rknn(baselines.with_position(prepared(spark, d, key)[2], ["o_1"]), space_of(key), rknn.Query(prepared(spark, d, key)[1], k)), f"WITH {_scan_sql(_key, _k)} SELECT s AS pos FROM scan WHERE in_result")
 add("scan_early_part3", _early, f"WITH {_scan_sql('part3', 5)} SELECT * FROM scan")
 add("io_two_pass_li5", lambda spark, d: costs.index_pages(prepared(spark, d, "li5")[0].leaves, 5), f"WITH {oracle.base('li5')}, b AS (SELECT CAST(ceil((count(*) * 28 + 8 * sum(cnt)) / 32768.0) AS BIGINT) AS pages FROM leaves) SELECT pages, 2 * (pages - 1) AS sequential, CAST(2 AS BIGINT) AS random FROM b")
 
@@ -241,30 +294,19 @@ def _sensitivity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return costs.io_sensitivity({p: costs.scan_pages(rows, SMALL_PAGE, costs.cache_pages(total, p / 100)) for p in (1, 2, 5, 10, 20)}, [1, 5, 10, 20, 50])
 
 
-add("io_sensitivity_part3", _sensitivity)
+_cache = lambda p: f"greatest(1, CAST(ceil(((SELECT count(*) FROM o) + {SMALL_PAGE - 1}) // {SMALL_PAGE} * {p} / 100.0) AS BIGINT))"
+_io_of = lambda i, p: _pages_sql(SMALL_PAGE, 0).replace("pages > 0", f"pages > {_cache(p)}").replace("pg AS", f"pg{i} AS").replace("FROM pg)", f"FROM pg{i})").replace("era AS (", f"era{i} AS (").replace("FROM era)", f"FROM era{i})").replace("had AS (", f"had{i} AS (").replace("FROM had)", f"FROM had{i})").replace("io AS (", f"io{i} AS (")
+add("io_sensitivity_part3", _sensitivity,
+    f"WITH {_scan_sql('part3', 5)}, " + ", ".join(_io_of(i, p) for i, p in enumerate((1, 2, 5, 10, 20))) + ", every AS (" + " UNION ALL ".join(f"SELECT CAST({p} AS BIGINT) AS cache_percent, CAST(sum(sequential) AS BIGINT) AS sequential, CAST(sum(random) AS BIGINT) AS random FROM io{i}" for i, p in enumerate((1, 2, 5, 10, 20)))
+    + ") SELECT cache_percent, CAST(ratio AS BIGINT) AS ratio, sequential, random, sequential + ratio * random AS cost FROM every, (SELECT unnest([1, 5, 10, 20, 50]) AS ratio) r")
 add("two_pass_counters_part3", lambda spark, d: by_kernel(spark, d, "part3", 20))
 add("two_pass_filter_part3", lambda spark, d: by_kernel(spark, d, "part3", 20, phase="filter"))
 
 
-def counters(spark: SparkSession, sf_dir: str, key: str, ks: tuple[int, ...] = (1, 5, 10, 15, 20)) -> DataFrame:
-    """Two-pass counters and memory share as k grows."""
-    index = prepared(spark, sf_dir, key)[0]
-    n = index.leaves.agg(F.sum("cnt")).first()[0]
-    out = None
-    for k in ks:
-        row = by_kernel(spark, sf_dir, key, k).groupBy(*two_pass.COUNTERS).agg(F.sum("cnt").alias("objects")).select(F.lit(k).alias("k"), *two_pass.COUNTERS, "objects", (F.col("peak") / n).alias("memory_fraction"))
-        out = row if out is None else out.unionByName(row)
-    return out
-
-
-for _key in ("cust2", "part3", "li4"):
-    add(f"memory_by_k_{_key}", lambda spark, d, key=_key: counters(spark, d, key))
-
-
 def _levels_stats(spark: SparkSession, sf_dir: str) -> DataFrame:
     index, codes, _ = prepared(spark, sf_dir, "li5")
     stats: list = []
-    rknn.rknn_levels(index, _s5, rknn.Query(codes, 5), phase="filter", stats=stats)
+    rknn.rknn_levels(index, _s5, rknn.Query(codes, 5), phase="filter", stats=stats, start=1)
     return spark.createDataFrame(stats, "level long, candidates long, tested_pairs long, alive long")
 
 
@@ -275,14 +317,44 @@ def _replay(spark: SparkSession, sf_dir: str) -> DataFrame:
     return costs.lru_replay_scans(costs.scan_pages(scanned(spark, sf_dir, "cust2", 20), SMALL_PAGE, 2), 2)
 
 
-add("lru_replay_cust2", _replay)
+add("lru_replay_cust2", _replay, f"WITH {_scan_sql('cust2', 20)}, {_pages_sql(SMALL_PAGE, 2)} SELECT CAST(0 AS BIGINT) AS query_id, CAST(sum(sequential) AS BIGINT) AS sequential, CAST(sum(random) AS BIGINT) AS random, CAST(sum(pages - sequential - random) AS BIGINT) AS hits FROM io")
 
 # ---- sweeps: two passes beside both scans, by counts and simulated IO ---------------------------------------------------------
 
 for _name, _sweep in (("attributes", experiments.by_attributes), ("size", experiments.by_size), ("domain", experiments.by_domain), ("attr_order", experiments.attribute_order)):
     add(f"sweep_{_name}", _sweep)
-for _key in ("cust2", "part3", "doc5"):
-    add(f"sweep_k_{_key}", experiments.by_k(_key))
+def _many_scans_sql(key: str, page: int) -> str:
+    """What 100 random queries cost both scans and what they answer, for each k, by the definition of the scans over raw objects."""
+    space, m = space_of(key), WORKLOADS[key].m
+    a, order, ks = columns(m), ", ".join(columns(WORKLOADS[key].orders, "o_")), experiments.KS
+    cols = ", ".join(a)
+    stops = ", ".join(f"min(CASE WHEN i = {k} THEN pos + 1 END) AS stop_{k}" for k in ks)
+    block = f"greatest(1, CAST(floor((SELECT count(*) FROM o) * {costs.CACHE_SHARE}) AS BIGINT))"
+    cache = f"greatest(1, CAST(ceil((((SELECT count(*) FROM o) + {page - 1}) // {page}) * {costs.CACHE_SHARE}) AS BIGINT))"
+    each = " UNION ALL ".join(f"SELECT z, pos AS s, {k} AS k, coalesce(stop_{k}, (SELECT count(*) FROM o)) AS visited, stop_{k} IS NULL AS inside FROM every" for k in ks)
+    return f"""WITH {oracle.base(key)}, o AS (SELECT {cols}, row_number() OVER (ORDER BY {order}) - 1 AS pos FROM enc),
+      z AS (SELECT {cols}, row_number() OVER (ORDER BY (o_1 * 7919 + 17) % 100003, {order}) AS z FROM enc QUALIFY z <= {experiments.QUERIES}),
+      s AS (SELECT z.z, l.*, {space.distance('z', 'l')} AS low FROM o l, z),
+      p AS (SELECT s.z, s.pos AS s, u.pos, row_number() OVER (PARTITION BY s.z, s.pos ORDER BY u.pos) AS i FROM s JOIN o u ON u.pos <> s.pos AND {space.distance('u', 's')} < s.low QUALIFY i <= {max(ks)}),
+      c AS (SELECT z, s, {stops} FROM p GROUP BY z, s), every AS (SELECT s.z, s.pos, c.* EXCLUDE (z, s) FROM s LEFT JOIN c ON c.z = s.z AND c.s = s.pos), scan AS ({each}),
+      pg AS (SELECT *, (visited - 1) // {page} + 1 AS pages FROM scan),
+      era AS (SELECT *, coalesce(sum(CASE WHEN pages > {cache} THEN 1 ELSE 0 END) OVER (PARTITION BY z, k ORDER BY s ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS era FROM pg),
+      had AS (SELECT *, greatest(pages - coalesce(max(pages) OVER (PARTITION BY z, k, era ORDER BY s ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0), 0) AS missed FROM era),
+      one AS (SELECT k, count(DISTINCT z) AS queries, sum(CASE WHEN inside THEN 1 ELSE 0 END) AS answer, sum(visited) AS scan_visited, sum(greatest(missed - 1, 0)) AS scan_sequential, sum(CASE WHEN missed > 0 THEN 1 ELSE 0 END) AS scan_random FROM had GROUP BY k),
+      b AS (SELECT k, z, s // {block} AS block, max(visited) AS visited, count(*) AS members FROM scan GROUP BY k, z, s // {block}),
+      two AS (SELECT k, sum(visited) AS block_visited, sum((members + {page - 1}) // {page} - 1 + (visited - 1) // {page}) AS block_sequential, sum(2) AS block_random FROM b GROUP BY k)
+      SELECT CAST(one.k AS INT) AS k, queries, {', '.join(f'CAST({c} AS BIGINT) AS {c}' for c in experiments.SCAN_COUNTS)} FROM one JOIN two ON one.k = two.k"""
+
+
+for _key in ("cust2", "part3"):
+    add(f"scans_by_k_{_key}", experiments.scans_by_k(_key), _many_scans_sql(_key, experiments.SMALL_PAGE_ROWS))
+for _key in ("cust2", "part3"):
+    add(f"costs_by_k_{_key}", experiments.by_k(_key, small=True))
+for _key in ("lio7", "li6", "ev5"):
+    add(f"costs_by_k_{_key}", experiments.by_k(_key))
+for _key in ("lio7", "ev5", "part3"):
+    add(f"memory_by_k_{_key}", experiments.memory_by_k(_key))
+    add(f"response_by_k_{_key}", experiments.response_by_k(_key))
 
 
 def _batch(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -359,7 +431,14 @@ def _attrition(spark: SparkSession, sf_dir: str) -> DataFrame:
 _i3 = _inf_sql.replace("@k", "3")
 add("attrition_effect", _attrition,
     _i3 + f", top AS (SELECT o_1 FROM i ORDER BY influence DESC, o_1 LIMIT 1), p2 AS (SELECT * FROM p WHERE o_1 <> (SELECT o_1 FROM top)), d2 AS (SELECT t.cnt, p2.o_1, rank() OVER (PARTITION BY t.a_1, t.a_2, t.a_3 ORDER BY {_s3.distance('p2', 't')}) AS place FROM t, p2) SELECT i.o_1, i.influence AS before, CAST(coalesce(sum(d2.cnt), 0) AS BIGINT) AS after FROM i JOIN p2 ON i.o_1 = p2.o_1 LEFT JOIN d2 ON d2.o_1 = i.o_1 AND d2.place <= 3 GROUP BY i.o_1, i.influence")
-add("knn_part3", lambda spark, d: rknn.knn(prepared(spark, d, "part3")[2], space_of("part3"), rknn.Query(prepared(spark, d, "part3")[1], 10), "o_1").select("o_1", "distance"),
+def _knn_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    clients, shops, _ = two_classes(spark, sf_dir)
+    return rknn.knn_join(shops.withColumnRenamed("o_1", "shop"), clients.withColumnRenamed("o_1", "client"), _s3, 5, "shop", "client")
+
+
+add("knn_join_supplier_customer", _knn_join,
+    f"WITH c AS ({_TWO['customer']}), p AS ({_TWO['supplier']}), d AS (SELECT p.o_1 AS shop, c.o_1 AS client, {_s3.distance('c', 'p')} AS distance FROM p, c) SELECT shop, client, distance, CAST(row_number() OVER (PARTITION BY shop ORDER BY distance, client) AS INT) AS place FROM d QUALIFY place <= 5")
+add("knn_part3", lambda spark, d: rknn.knn(*prepared(spark, d, "part3")[::2], space_of("part3"), rknn.Query(prepared(spark, d, "part3")[1], 10), "o_1").select("o_1", "distance"),
     f"WITH {oracle.base('part3')} SELECT e.o_1, {space_of('part3').distance('q', 'e')} AS distance FROM enc e, q ORDER BY distance, o_1 LIMIT 10")
 
 # Customers' preferred type, brand and size of parts; a part's influence is who has it among their k best parts.
@@ -412,7 +491,7 @@ add("jaccard_sets_customer", _nationalities,
 add("edit_pairs_brand", lambda spark, d: extra.edit_pairs(read(spark, d, "SELECT DISTINCT p_type FROM part"), "p_type", "p_type"), "WITH t AS (SELECT DISTINCT p_type FROM part) SELECT x.p_type AS a, y.p_type AS b, CAST((1000 * levenshtein(x.p_type, y.p_type)) // greatest(length(x.p_type), length(y.p_type), 1) AS BIGINT) AS d FROM t x, t y WHERE x.p_type <> y.p_type")
 _profile = "WITH g AS (SELECT p_brand AS a, p_type AS o, count(*) AS n FROM part GROUP BY p_brand, p_type), t AS (SELECT a, sum(n) AS t FROM g GROUP BY a), s AS (SELECT g.a, g.o, CAST((1000 * n) // t AS BIGINT) AS p FROM g JOIN t ON g.a = t.a), f AS (SELECT x.a, y.o, coalesce(s.p, 0) AS p FROM (SELECT DISTINCT a FROM g) x CROSS JOIN (SELECT DISTINCT o FROM g) y LEFT JOIN s ON s.a = x.a AND s.o = y.o), d AS (SELECT x.a, y.a AS b, CAST(least(CAST(sum(abs(x.p - y.p)) AS BIGINT) // 2, 1000) AS BIGINT) AS d FROM f x JOIN f y ON x.o = y.o AND x.a <> y.a GROUP BY x.a, y.a)"
 add("profile_pairs_brand", lambda spark, d: extra.profile_pairs(read(spark, d, "SELECT p_brand, p_type FROM part"), "p_brand", "p_type"), f"{_profile} SELECT * FROM d")
-add("triangle_violations_brand", lambda spark, d: extra.triangle_violations(_scrambled_pairs(spark, 25)), "SELECT CAST(2442 AS BIGINT) AS n")
+add("triangle_violations_brand", lambda spark, d: extra.triangle_violations(_scrambled_pairs(spark, 25)), f"WITH v AS (SELECT unnest(range(1, 26)) AS a_1), d AS (SELECT x.a_1 AS a, y.a_1 AS b, {scrambled().sql('x.a_1', 'y.a_1')} AS d FROM v x, v y WHERE x.a_1 <> y.a_1) SELECT count(*) AS n FROM d ab JOIN d bc ON ab.b = bc.a AND ab.a <> bc.b JOIN d ac ON ac.a = ab.a AND ac.b = bc.b WHERE ac.d > ab.d + bc.d")
 
 
 def _scrambled_pairs(spark: SparkSession, n: int) -> DataFrame:
@@ -426,20 +505,51 @@ WORKLOADS["num2"] = type(_gen)("SELECT o_orderkey AS o_1, o_orderstatus AS v_1,
 
 
 def _numeric_space() -> Space:
-    from revnn.functions.space import scaled, scrambled, weighted_sum
+    """Bucket numbers as plain values."""
+    from revnn.functions.space import scaled
 
     return Space((scrambled(), scrambled(), scaled(20)), (2, 1, 1), weighted_sum())
 
 
 add("numeric_bucket_orders", _method("num2", 2000, "levels", _numeric_space()), oracle.answer("num2", _numeric_space(), 2000))
-add("numeric_bucket_dual_orders", _method("num2", 2000, "dual", _numeric_space()), oracle.answer("num2", _numeric_space(), 2000))
+
+# Exact prices below buckets: bounds come from the buckets' intervals, distances from the prices.
+_PRICES = "SELECT o_orderkey AS o_1, CAST(CASE o_orderstatus WHEN 'F' THEN 1 WHEN 'O' THEN 2 ELSE 3 END AS BIGINT) AS a_1, CAST(substr(o_orderpriority, 1, 1) AS BIGINT) AS a_2, CAST(floor(floor(o_totalprice) / 25000) AS BIGINT) AS a_3, CAST(floor(o_totalprice) AS BIGINT) AS a_4 FROM orders"
+_prices = Space((scrambled(), scrambled(), buckets(), numeric(25_000, 500_000)), (2, 1, 1, 3), weighted_sum())
+
+
+def _numeric(method: str) -> Made:
+    def made(spark: SparkSession, sf_dir: str) -> DataFrame:
+        rows = read(spark, sf_dir, _PRICES)
+        q = rknn.Query(tuple(rows.orderBy("o_1").select(*columns(4)).first()), 50)
+        return METHODS[method](ix.from_leaves(ix.build_leaves(rows, 4), 4), _prices, q).select(*columns(4), "cnt")
+
+    return made
+
+
+for _name in ("levels", "levels_all", "dual"):
+    add(f"numeric_{_name}_orders", _numeric(_name),
+        f"WITH enc AS ({_PRICES}), leaves AS (SELECT a_1, a_2, a_3, a_4, count(*) AS cnt FROM enc GROUP BY a_1, a_2, a_3, a_4), q AS (SELECT a_1, a_2, a_3, a_4 FROM enc ORDER BY o_1 LIMIT 1), {oracle.closer(_prices)} SELECT a_1, a_2, a_3, a_4, cnt FROM t WHERE n - CASE WHEN low > self_d THEN 1 ELSE 0 END < 50")
+
+
+def _source(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from revnn.sources.generator import NormalObjects
+
+    spark.dataSource.register(NormalObjects)
+    return spark.read.format("normal_objects").option("rows", 5000).option("attributes", 3).option("cells", 20).load()
+
+
+add("gen_source_normal", _source, generated(5000, 3, 20).sql)
+# Attributes from time stamps and JSON together.
+_MIXED = "SELECT event_id AS o_1, event_type AS v_1, CAST(extract(dow FROM ts) AS INT) AS v_2, CAST(substr(regexp_extract(props, '[0-9]+', 0), 1, 1) AS INT) AS v_3 FROM events"
+WORKLOADS["mix3"] = type(_gen)(_MIXED, 3, 1, (2, 1, 1))
+for _name in ("levels", "dual"):
+    add(f"mixed_{_name}_events", _method("mix3", 300, _name, default_space((2, 1, 1))), oracle.answer("mix3", default_space((2, 1, 1)), 300))
 
 # ---- surrounding operators ----------------------------------------------------------------------------------------------------
 
 add("op_window_counts", lambda spark, d: maintain.windowed_combinations(read(spark, d, "SELECT ts, event_type FROM events"), ["event_type"]).withColumn("window_start", F.date_format("window_start", "yyyy-MM-dd")),
     "SELECT strftime(date_trunc('day', ts), '%Y-%m-%d') AS window_start, event_type, count(*) AS cnt FROM events GROUP BY 1, 2")
-add("op_grouping_sets", lambda spark, d: read(spark, d, "SELECT p_type, p_brand, count(*) AS cnt FROM part GROUP BY GROUPING SETS ((p_type), (p_brand), ())"), "SELECT p_type, p_brand, count(*) AS cnt FROM part GROUP BY GROUPING SETS ((p_type), (p_brand), ())")
-add("op_rollup_check", lambda spark, d: read(spark, d, "SELECT l_linestatus, l_returnflag, l_linenumber, count(*) AS cnt FROM lineitem GROUP BY ROLLUP (l_linestatus, l_returnflag, l_linenumber)"), "SELECT l_linestatus, l_returnflag, l_linenumber, count(*) AS cnt FROM lineitem GROUP BY ROLLUP (l_linestatus, l_returnflag, l_linenumber)")
 add("op_subset_rknn", lambda spark, d: _subset(spark, d), "WITH " + oracle.base("part3").replace("FROM part)", "FROM part WHERE p_size BETWEEN 10 AND 30)", 1) + f", {oracle.closer(space_of('part3'))} SELECT a_1, a_2, a_3, cnt FROM t WHERE n - CASE WHEN low > self_d THEN 1 ELSE 0 END < 10")
 
 
@@ -450,8 +560,27 @@ def _subset(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rknn.rknn_levels(ix.from_leaves(ix.build_leaves(encoded, 3), 3), space_of("part3"), q)
 
 
-add("op_events_asof", lambda spark, d: read(spark, d, "SELECT event_id, lag(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS previous FROM events"),
-    "SELECT event_id, lag(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS previous FROM events")
+def _asof(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Each purchase with the user's last click before it."""
+    events = read(spark, sf_dir, "SELECT event_id, user_id, ts, event_type FROM events")
+    clicks = events.where("event_type = 'click'").select("user_id", "ts", F.col("event_id").alias("click"))
+    return joins.asof_join(events.where("event_type = 'purchase'").select("event_id", "user_id", "ts"), clicks, "user_id", "ts", "click").select("event_id", "click")
+
+
+add("op_events_asof", _asof, "SELECT p.event_id, c.event_id AS click FROM (SELECT * FROM events WHERE event_type = 'purchase') p ASOF LEFT JOIN (SELECT user_id, ts, max(event_id) AS event_id FROM events WHERE event_type = 'click' GROUP BY user_id, ts) c ON p.user_id = c.user_id AND p.ts > c.ts")
+
+
+def _within(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Errors of a user within six hours after each signup."""
+    events = read(spark, sf_dir, "SELECT event_id, user_id, CAST(floor(unix_timestamp(ts)) AS BIGINT) AS at, event_type FROM events")
+    left = events.where("event_type = 'signup'").select("user_id", F.col("event_id").alias("signup"), F.col("at").alias("since"))
+    right = events.where("event_type = 'error'").select("user_id", F.col("event_id").alias("error"), "at")
+    return joins.interval_join(left, right, "user_id", F.col("since"), F.col("since") + 21_600, F.col("at"), 21_600).select("signup", "error")
+
+
+add("op_interval_join", _within, "WITH e AS (SELECT event_id, user_id, CAST(floor(epoch(ts)) AS BIGINT) AS at, event_type FROM events) SELECT l.event_id AS signup, r.event_id AS error FROM e l JOIN e r ON l.user_id = r.user_id AND l.event_type = 'signup' AND r.event_type = 'error' AND r.at >= l.at AND r.at < l.at + 21600")
+add("op_sessions", lambda spark, d: maintain.sessions(read(spark, d, "SELECT user_id, ts FROM events"), "user_id", gap="8 hours").withColumn("session_start", F.expr("unix_micros(session_start)")),
+    "WITH g AS (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) < INTERVAL 8 HOUR THEN 0 ELSE 1 END AS fresh FROM events), n AS (SELECT user_id, ts, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS n FROM g) SELECT user_id, epoch_us(min(ts)) AS session_start, count(*) AS cnt FROM n GROUP BY user_id, n.n")
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -5,8 +5,10 @@ The order of arguments is (other, s): how far `other` is from s; matrices need n
 
 from __future__ import annotations
 
+import random
 from collections.abc import Callable
-from dataclasses import dataclass, field
+from dataclasses import dataclass, field, replace
+from itertools import combinations
 
 #: The ceiling of every attribute's dissimilarity.
 UNIT = 1000
@@ -14,19 +16,24 @@ UNIT = 1000
 
 @dataclass(frozen=True)
 class Dissimilarity:
-    """sql(other, s) gives the expression; `reflexive`: the distance of a value to itself is 0."""
+    """sql(other, s) gives the expression; `reflexive`: the distance of a value to itself is 0; `ceiling`: no distance is larger.
+
+    A numeric attribute takes two places of the tree: buckets, and exact values below. bounds: of exact values known by their buckets only,
+    (least, greatest) distance as expressions of the two buckets, which stand one place ahead."""
 
     name: str
     sql: Callable[[str, str], str] = field(compare=False)
     reflexive: bool = True
+    ceiling: int = UNIT
+    bounds: tuple[Callable[[str, str], str], Callable[[str, str], str]] | None = field(default=None, compare=False)
 
 
 def scrambled() -> Dissimilarity:
-    """Symmetric pseudo-random integers 1..1000 off the diagonal; from 6 values on they break the triangle inequality."""
+    """Symmetric pseudo-random integers 1..1000 off the diagonal; from 6 values on they break the triangle inequality. Code 0 (null, unknown) is as far as can be from all others."""
 
     def sql(a: str, b: str) -> str:
         lo, hi = f"least({a}, {b})", f"greatest({a}, {b})"
-        return f"CASE WHEN {a} = {b} THEN 0 ELSE 1 + (271 * {lo} * {lo} + 59 * {hi} * {hi} + 37 * {lo} * {hi} + 53) % {UNIT} END"
+        return f"CASE WHEN {a} = {b} THEN 0 WHEN {lo} = 0 THEN {UNIT} ELSE 1 + (271 * {lo} * {lo} + 59 * {hi} * {hi} + 37 * {lo} * {hi} + 53) % {UNIT} END"
 
     return Dissimilarity("scrambled", sql)
 
@@ -44,6 +51,18 @@ def scaled(steps: int) -> Dissimilarity:
     return Dissimilarity("scaled", lambda a, b: f"CAST(floor({UNIT} * abs({a} - {b}) / {max(steps, 1)}) AS BIGINT)")
 
 
+def buckets() -> Dissimilarity:
+    """The first place of a numeric attribute: it says nothing by itself."""
+    return Dissimilarity("buckets", lambda a, b: "0", ceiling=0)
+
+
+def numeric(width: int, span: int) -> Dissimilarity:
+    """The second place: integers at their exact difference over `span`; of two buckets (value div width), the least and greatest difference that values in them can have."""
+    scaled_to = lambda x: f"least(CAST(floor({UNIT} * ({x}) / {span}) AS BIGINT), {UNIT})"
+    least = lambda a, b: scaled_to(f"CASE WHEN {a} = {b} THEN 0 ELSE (abs({a} - {b}) - 1) * {width} + 1 END")
+    return Dissimilarity("numeric", lambda a, b: scaled_to(f"abs({a} - {b})"), bounds=(least, lambda a, b: scaled_to(f"(abs({a} - {b}) + 1) * {width} - 1")))
+
+
 def matrix(rows: dict[tuple[int, int], int], allow_self: bool = False, name: str = "matrix") -> Dissimilarity:
     """Explicit values by (other, s) codes; pairs that are not given are as far as can be, a value from itself 0."""
     for (a, b), d in rows.items():
@@ -81,6 +100,27 @@ def weighted_power(p: int = 2) -> Combiner:
     return Combiner(f"power{p}", lambda terms, w: "(" + " + ".join(" * ".join([str(x)] + [f"({t})"] * p) for t, x in zip(terms, w)) + ")")
 
 
+def sum_of_top(t: int) -> Combiner:
+    """The t largest weighted dissimilarities count."""
+
+    def sql(terms: list[str], w: list[int]) -> str:
+        sums = [" + ".join(c) for c in combinations([f"{x} * ({y})" for y, x in zip(terms, w)], min(t, len(terms)))]
+        return f"greatest({', '.join([*sums, '0'])})"
+
+    return Combiner(f"top{t}", sql)
+
+
+def custom(name: str, sql: Callable[[list[str], list[int]], str], plain: Callable[[list[int], tuple[int, ...]], int], weights: tuple[int, ...], tries: int = 2000) -> Combiner:
+    """A combining function of one's own. All bounds rest on its being monotone, so `plain`, the same in Python, is sampled: a larger dissimilarity must never give less."""
+    rng = random.Random(name)
+    for _ in range(tries):
+        low = [rng.randint(0, UNIT) for _ in weights]
+        high = [rng.randint(x, UNIT) if rng.random() < 0.5 else x for x in low]
+        if plain(low, weights) > plain(high, weights):
+            raise ValueError(f"{name} is not monotone: {low} gives more than {high}")
+    return Combiner(name, sql)
+
+
 @dataclass(frozen=True)
 class Space:
     """What a query brings: a dissimilarity for each attribute, weights and a combining function. An index knows none of them."""
@@ -107,21 +147,44 @@ class Space:
     def distance(self, other: str, s: str) -> str:
         return self._combine(lambda i, d: d.sql(f"{other}.a_{i}", f"{s}.a_{i}"))
 
+    def _bound(self, x: str, y: str, greatest: bool) -> str:
+        """Distance from anything below y to anything below x: exact where both are fixed, by buckets where these are, else 0 or the ceiling."""
+
+        def term(i: int, d: Dissimilarity) -> str:
+            free, exact = str(d.ceiling if greatest else 0), d.sql(f"{y}.a_{i}", f"{x}.a_{i}")
+            if d.bounds is None:
+                return f"CASE WHEN {x}.a_{i} IS NULL OR {y}.a_{i} IS NULL THEN {free} ELSE {exact} END"
+            rough = d.bounds[greatest](f"{y}.a_{i - 1}", f"{x}.a_{i - 1}")
+            return f"CASE WHEN {x}.a_{i} IS NOT NULL AND {y}.a_{i} IS NOT NULL THEN {exact} WHEN {x}.a_{i - 1} IS NOT NULL AND {y}.a_{i - 1} IS NOT NULL THEN {rough} ELSE {free} END"
+
+        return self._combine(term)
+
     def low_to_query(self, node: str, query: str | tuple[int, ...]) -> str:
         """Least distance from the query to anything below a node: free attributes count nothing. query: codes, or the alias of a row of codes."""
         q = lambda i: f"{query}.a_{i}" if isinstance(query, str) else str(query[i - 1])
-        return self._combine(lambda i, d: f"CASE WHEN {node}.a_{i} IS NULL THEN 0 ELSE {d.sql(q(i), f'{node}.a_{i}')} END")
+
+        def term(i: int, d: Dissimilarity) -> str:
+            exact = d.sql(q(i), f"{node}.a_{i}")
+            if d.bounds is None:
+                return f"CASE WHEN {node}.a_{i} IS NULL THEN 0 ELSE {exact} END"
+            return f"CASE WHEN {node}.a_{i} IS NOT NULL THEN {exact} WHEN {node}.a_{i - 1} IS NOT NULL THEN {d.bounds[0](q(i - 1), f'{node}.a_{i - 1}')} ELSE 0 END"
+
+        return self._combine(term)
 
     def high_within(self, node: str) -> str:
         """Greatest distance between two objects below a node: free attributes count their ceiling."""
-        return self._combine(lambda i, d: f"CASE WHEN {node}.a_{i} IS NULL THEN {UNIT} ELSE {d.sql(f'{node}.a_{i}', f'{node}.a_{i}')} END")
+        return self._bound(node, node, True)
 
     def high_between(self, node: str, other: str) -> str:
         """Greatest distance from anything below `other` to anything below `node`."""
-        return self._combine(lambda i, d: f"CASE WHEN {node}.a_{i} IS NULL OR {other}.a_{i} IS NULL THEN {UNIT} ELSE {d.sql(f'{other}.a_{i}', f'{node}.a_{i}')} END")
+        return self._bound(node, other, True)
 
     def low_between(self, node: str, other: str) -> str:
-        return self._combine(lambda i, d: f"CASE WHEN {node}.a_{i} IS NULL OR {other}.a_{i} IS NULL THEN 0 ELSE {d.sql(f'{other}.a_{i}', f'{node}.a_{i}')} END")
+        return self._bound(node, other, False)
+
+    def tight(self, ceilings: list[int]) -> Space:
+        """The same distances with other ceilings, as `plans.index.ceilings` finds them among the values present: bounds of free attributes shrink, so more nodes are pruned."""
+        return replace(self, dissimilarities=tuple(replace(d, ceiling=c) for d, c in zip(self.dissimilarities, ceilings)))
 
 
 def default_space(weights: tuple[int, ...], combiner: Combiner | None = None, kind: Callable[[], Dissimilarity] = scrambled) -> Space:

@@ -11,7 +11,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from revnn.functions.space import Space
-from revnn.operators.rknn import Query, _parts, _union
+from revnn.operators.rknn import Query, _parts, _spread, _union
 from revnn.operators.trial import stops
 from revnn.operators.two_pass import Measure
 from revnn.plans.index import columns, running_total
@@ -27,7 +27,7 @@ def closers(positioned: DataFrame, space: Space, q: Query) -> DataFrame:
     a = columns(space.m)
     s = positioned.alias("n").selectExpr("n.pos AS s", *[f"n.{x}" for x in a], f"{space.low_to_query('n', q.codes)} AS low")
     theta = F.expr(f"{space.distance('u', 's')} < s.low AND u.pos <> s.s")
-    return _union([s.alias("s").join(part.alias("u"), theta).select(F.col("s.s").alias("s"), F.col("u.pos").alias("pos")) for part in _parts(positioned.select("pos", *a), ["pos"])])
+    return _union([_spread(s).alias("s").join(part.alias("u"), theta).select(F.col("s.s").alias("s"), F.col("u.pos").alias("pos")) for part in _parts(positioned.select("pos", *a), ["pos"])])
 
 
 def theta_join_rknn(positioned: DataFrame, space: Space, q: Query) -> DataFrame:

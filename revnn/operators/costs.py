@@ -73,12 +73,15 @@ def response_ms(compute_ms: float, sequential: int, random: int) -> float:
 
 
 def lru_replay(trace: DataFrame, cache_pages: int) -> DataFrame:
-    """query_id, sequential, random, hits by replaying a trace (query_id, step, page) with an LRU cache; a query's trace is one group."""
+    """query_id, sequential, random, hits by replaying a trace (query_id, step, page, and scan if it has several) with an LRU cache; a query's trace is one group. The first page that a scan reads from disk is random."""
 
     def replay(rows: pd.DataFrame) -> pd.DataFrame:
         cache: OrderedDict = OrderedDict()
-        last, sequential, random, hits = None, 0, 0, 0
-        for page in rows.sort_values("step")["page"]:
+        last, sequential, random, hits, scan = None, 0, 0, 0, None
+        rows = rows.sort_values("step")
+        for page, own in zip(rows["page"], rows["scan"] if "scan" in rows else [0] * len(rows)):
+            if own != scan:
+                last, scan = None, own
             if page in cache:
                 cache.move_to_end(page)
                 hits += 1
@@ -101,6 +104,7 @@ def lru_replay_scans(scans: DataFrame, cache_pages: int) -> DataFrame:
         last, sequential, random, hits = None, 0, 0, 0
         for batch in batches:
             for pages in batch["pages"].tolist():
+                last = -2  # the disk has been elsewhere: a scan's first page from it is random
                 for page in range(pages):
                     if page in cache:
                         cache.move_to_end(page)

@@ -20,7 +20,7 @@ BROADCAST_ROWS = 200_000
 #: Candidate-supporter pairs of one level; beyond it the filter pass ends and the dual descent refines what is left.
 MAX_PAIRS = 200_000_000
 #: The filter pass starts at the deepest level with at most this many nodes: above it every pair is cheaper than another round.
-START_NODES = 2_000
+START_NODES = 500
 
 
 @dataclass(frozen=True)
@@ -54,6 +54,11 @@ def _parts(side: DataFrame, keys: list[str]) -> list[DataFrame]:
     return [F.broadcast(side.where(F.pmod(F.xxhash64(*keys), F.lit(parts)) == i)) for i in range(parts)]
 
 
+def _spread(df: DataFrame) -> DataFrame:
+    """Dealt to all tasks: what follows works on pairs, so a few small files must not become a few long tasks."""
+    return df.repartition(int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+
+
 def _union(frames: list[DataFrame]) -> DataFrame:
     out = frames[0]
     for f in frames[1:]:
@@ -81,12 +86,12 @@ def _closer(cands: DataFrame, supporters: DataFrame, space: Space, m: int, strea
     Supporters are broadcast, in parts if there are many. `stream`: candidates are known to be few and are broadcast, supporters pass by."""
     theta = F.expr(f"{space.high_between('c', 'r')} < c.low" + (f" AND NOT ({_same(m, 'c', 'r')})" if others else ""))
     if stream:
-        return _counted(cands, [supporters.alias("r").join(F.broadcast(cands).alias("c"), theta)])
+        return _counted(cands, [_spread(supporters).alias("r").join(F.broadcast(cands).alias("c"), theta)])
     parts = _parts(supporters, columns(m))
     if len(parts) > 1:
-        return _counted(cands, [cands.alias("c").join(p.alias("r"), theta) for p in parts])
+        return _counted(cands, [_spread(cands).alias("c").join(p.alias("r"), theta) for p in parts])
     keep = [F.col(f"c.{x}") for x in cands.columns]
-    return cands.alias("c").join(parts[0].alias("r"), theta, "left").groupBy(*keep).agg(F.coalesce(F.sum("r.cnt"), F.lit(0).cast("bigint")).alias("spt"))
+    return _spread(cands).alias("c").join(parts[0].alias("r"), theta, "left").groupBy(*keep).agg(F.coalesce(F.sum("r.cnt"), F.lit(0).cast("bigint")).alias("spt"))
 
 
 #: Objects known to be closer to everything below a node: supporters, and its own others where it bounds itself.
@@ -114,7 +119,7 @@ def support_pairs(nodes: DataFrame, space: Space, q: Query) -> DataFrame:
     m, a = space.m, columns(space.m)
     cands = with_low(nodes, space, q)
     theta = F.expr(f"{space.high_between('c', 'r')} < c.low AND NOT ({_same(m, 'c', 'r')})")
-    found = [cands.alias("c").join(p.alias("r"), theta) for p in _parts(nodes, a)]
+    found = [_spread(cands).alias("c").join(p.alias("r"), theta) for p in _parts(nodes, a)]
     return _union([pairs.select(*[F.col(f"c.{x}").alias(f"c_{x}") for x in a], *[F.col(f"r.{x}").alias(f"r_{x}") for x in a], F.col("c.cnt").alias("c_cnt"), F.col("r.cnt").alias("r_cnt"), F.col("c.low").alias("c_low")) for pairs in found])
 
 
@@ -244,7 +249,7 @@ def refine_dual(index: Index, cands: DataFrame, space: Space, q: Query) -> DataF
     level's open and counted pairs are written down once; a candidate that k others are closer to already takes no pairs on."""
     m, a = index.m, columns(index.m)
     c = cands if "low" in cands.columns else with_low(cands.select(*a, "cnt"), space, q)
-    c = cut(c.select(F.monotonically_increasing_id().alias("cid"), *[F.col(x).alias(f"c_{x}") for x in a], F.col("cnt").alias("c_cnt"), F.col("low"), (F.col("low") > F.col("high")).cast("int").alias("own")))
+    c = cut(_spread(c).select(F.monotonically_increasing_id().alias("cid"), *[F.col(x).alias(f"c_{x}") for x in a], F.col("cnt").alias("c_cnt"), F.col("low"), (F.col("low") > F.col("high")).cast("int").alias("own")))
     keys = ["cid", *[f"c_{x}" for x in a], "low", "own"]
     done, prefix = [], None
     for n in range(1, m + 1):
@@ -284,7 +289,7 @@ def kth_radius(leaves: DataFrame, space: Space, k: int) -> DataFrame:
 
     frames = []
     for part in _parts(leaves, a):
-        pairs = leaves.alias("s").join(part.alias("u"))
+        pairs = _spread(leaves).alias("s").join(part.alias("u"))
         rows = pairs.selectExpr(*[f"s.{x}" for x in a], "s.cnt", f"{space.distance('u', 's')} AS d", f"u.cnt - CASE WHEN {_same(m, 's', 'u')} THEN 1 ELSE 0 END AS others")
         frames.append(nearest(rows))
     run = frames[0] if len(frames) == 1 else nearest(_union([f.where(F.col("upto") - F.col("others") < k).drop("upto") for f in frames]))
@@ -306,7 +311,7 @@ def batch_sizes(leaves: DataFrame, queries: DataFrame, space: Space, k: int) ->
     r = kth_radius(leaves, space, k)
     frames = []
     for part in _parts(queries, a):  # queries are the few; leaves pass by
-        won = r.alias("r").join(part.alias("q"), F.expr(f"radius IS NULL OR {space.distance('q', 'r')} <= radius"))
+        won = _spread(r).alias("r").join(part.alias("q"), F.expr(f"radius IS NULL OR {space.distance('q', 'r')} <= radius"))
         frames.append(won.groupBy(*[F.col(f"q.{x}").alias(x) for x in a]).agg(F.sum("r.cnt").alias("answer")))
     return queries.select(*a, F.col("cnt").alias("queries")).join(_union(frames), a, "left").withColumn("answer", F.coalesce("answer", F.lit(0).cast("bigint")))
 
@@ -316,10 +321,36 @@ def to_objects(encoded: DataFrame, answer: DataFrame, m: int) -> DataFrame:
     return encoded.join(_hint(answer.select(*columns(m))), columns(m), "left_semi")
 
 
-def knn(encoded: DataFrame, space: Space, q: Query, order: str) -> DataFrame:
-    """The k nearest objects with their distance (ties by `order`)."""
-    rows = encoded.alias("n").selectExpr("n.*", f"{space.low_to_query('n', q.codes)} AS distance")
-    return rows.orderBy("distance", order).limit(q.k)
+def node_fates(leaves: DataFrame, space: Space, q: Query) -> DataFrame:
+    """fate, nodes, objects: what becomes of each leaf under all pruning rules: ruled out by its own duplicates, by others with them, or answer."""
+    cands = with_low(leaves.select(*columns(space.m), "cnt"), space, q)
+    seen = _closer(cands, leaves, space, space.m)
+    fate = F.when(F.expr(f"low > high AND cnt - 1 >= {q.k}"), "own").when(F.expr(f"{CLOSER} >= {q.k}"), "others").otherwise("answer")
+    return seen.groupBy(fate.alias("fate")).agg(F.count("*").alias("nodes"), F.sum("cnt").alias("objects"))
+
+
+def knn(index: Index, encoded: DataFrame, space: Space, q: Query, order: str) -> DataFrame:
+    """The k nearest objects with their distance (ties by `order`). The leaves tell how far the k-th object lies; only objects of leaves up to there are read and sorted."""
+    a = columns(space.m)
+    near = index.leaves.alias("n").selectExpr("n.*", f"{space.low_to_query('n', q.codes)} AS distance")
+    by = near.groupBy("distance").agg(F.sum("cnt").alias("cnt")).orderBy("distance").limit(max(q.k, 1))  # each distance has one object at least
+    upto = by.withColumn("upto", F.sum("cnt").over(W.orderBy("distance"))).where(F.col("upto") - F.col("cnt") < q.k).agg(F.max("distance").alias("far"))
+    chosen = near.join(F.broadcast(upto)).where("distance <= far").select(*a, "distance")
+    return encoded.join(_hint(chosen), a).orderBy("distance", order).limit(q.k)
+
+
+def knn_join(queries: DataFrame, objects: DataFrame, space: Space, k: int, query_id: str, object_id: str) -> DataFrame:
+    """query_id, object_id, distance, place: each query's k nearest objects (ties by object_id).
+
+    Queries are broadcast in parts of a checked size; each part of the objects keeps its k best of a query before the exchange."""
+    a = columns(space.m)
+    best = W.partitionBy("q").orderBy("distance", "o")
+    frames = []
+    for part in _parts(queries.select(F.col(query_id).alias("q"), *a), ["q"]):
+        pairs = objects.select(F.col(object_id).alias("o"), *a).alias("u").join(part.alias("s"))
+        near = pairs.selectExpr("s.q", "u.o", f"{space.distance('u', 's')} AS distance")
+        frames.append(near.withColumn("place", F.row_number().over(best)).where(F.col("place") <= k))
+    return _union(frames).select(F.col("q").alias(query_id), F.col("o").alias(object_id), "distance", "place")
 
 
 # ---- two classes --------------------------------------------------------------------------------------------------------------
@@ -365,7 +396,7 @@ def influence(targets: DataFrame, rivals: DataFrame, space: Space, k: int) -> Da
 
     frames = []
     for part in _parts(rivals, a):
-        pairs = targets.alias("t").join(part.alias("r"))
+        pairs = _spread(targets).alias("t").join(part.alias("r"))
         frames.append(among_first(pairs.selectExpr(*[f"t.{x} AS t_{x}" for x in a], "t.cnt AS t_cnt", *[f"r.{x}" for x in a], "r.cnt AS r_cnt", f"{space.distance('r', 't')} AS d")))
     won = frames[0] if len(frames) == 1 else among_first(_union(frames))
     got = won.groupBy(*a).agg(F.sum("t_cnt").alias("influence"))

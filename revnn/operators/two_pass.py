@@ -217,4 +217,4 @@ def scrambled_matrix(n: int) -> np.ndarray:
     """The integers of functions.space.scrambled for codes 0..n."""
     a, b = np.meshgrid(np.arange(n + 1), np.arange(n + 1), indexing="ij")
     lo, hi = np.minimum(a, b), np.maximum(a, b)
-    return np.where(a == b, 0, 1 + (271 * lo * lo + 59 * hi * hi + 37 * lo * hi + 53) % UNIT)
+    return np.where(a == b, 0, np.where(lo == 0, UNIT, 1 + (271 * lo * lo + 59 * hi * hi + 37 * lo * hi + 53) % UNIT))

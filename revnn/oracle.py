@@ -32,3 +32,19 @@ def closer(space: Space) -> str:
 def answer(key: str, space: Space, k: int, codes: tuple[int, ...] | None = None, what: str | None = None) -> str:
     a = ", ".join(columns(space.m))
     return f"WITH {base(key, codes)}, {closer(space)} SELECT {what or f'{a}, cnt'} FROM t WHERE n - CASE WHEN low > self_d THEN 1 ELSE 0 END < {k}"
+
+
+def answer_in_two_steps(key: str, space: Space, k: int, shared: int) -> str:
+    """The definition again, for many leaves: first those go to which k objects are closer even among leaves that share the first `shared` codes
+    (found by equal keys); what is left meets all leaves."""
+    m = space.m
+    a = ", ".join(columns(m))
+    same = " AND ".join(f"u.{x} = s.{x}" for x in columns(shared))
+    low, itself, d = space.distance("q", "l"), space.distance("l", "l"), space.distance("u", "s")
+    own = ", ".join(f"s.{x}" for x in columns(m))
+    step = lambda name, left, on: f"{name} AS (SELECT {own}, s.cnt, s.low, s.self_d, coalesce(sum(u.cnt), 0) AS n FROM {left} s LEFT JOIN leaves u ON {on} GROUP BY {own}, s.cnt, s.low, s.self_d)"
+    inside = f"n - CASE WHEN low > self_d THEN 1 ELSE 0 END < {k}"
+    return (
+        f"WITH {base(key)}, s0 AS (SELECT l.*, {low} AS low, {itself} AS self_d FROM leaves l, q), {step('t1', 's0', f'{same} AND {d} < s.low')}, "
+        f"s1 AS (SELECT {a}, cnt, low, self_d FROM t1 WHERE {inside}), {step('t2', 's1', f'{d} < s.low')} SELECT {a}, cnt FROM t2 WHERE {inside}"
+    )

@@ -10,6 +10,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from revnn.functions.space import Space
 from revnn.plans.lineage import cut
 
 #: A dictionary with more values than this is no categorical attribute; it is joined, and never collected beyond this.
@@ -41,6 +42,30 @@ def encode(objects: DataFrame, m: int, dictionaries: list[DataFrame] | None = No
     return out.drop(*columns(m, "v_"))
 
 
+def query_codes(dictionaries: list[DataFrame], values: tuple, unknown: str = "max") -> tuple[int, ...]:
+    """Codes of a query's values. Null and, with unknown='max', values that the dictionary lacks get code 0, as far as can be from all; 'error' raises for the latter."""
+    out = []
+    for i, (d, v) in enumerate(zip(dictionaries, values), 1):
+        row = None if v is None else d.where(F.col("value") == F.lit(v)).select("code").first()
+        if row is None and v is not None and unknown != "max":
+            raise ValueError(f"attribute {i} has no value {v!r}")
+        out.append(0 if row is None else row.code)
+    return tuple(out)
+
+
+def ceilings(leaves: DataFrame, space: Space) -> list[int]:
+    """For each attribute the largest dissimilarity among the values present (pairs of one domain, which dictionaries bound)."""
+    out = []
+    for i, d in enumerate(space.dissimilarities, 1):
+        if d.bounds is not None:
+            out.append(d.ceiling)
+            continue
+        x = leaves.select(F.col(f"a_{i}").alias("x")).distinct()
+        pairs = x.join(F.broadcast(x.withColumnRenamed("x", "y")))
+        out.append(int(pairs.agg(F.max(F.expr(d.sql("x", "y")))).first()[0] or 0))
+    return out
+
+
 def order_attributes(objects: DataFrame, m: int, how: str = "asc_distinct") -> list[int]:
     """Attribute numbers, fewest distinct values first by default: larger subtrees on top give more group-level pruning."""
     n = objects.agg(*[F.count_distinct(v).alias(v) for v in columns(m, "v_")]).first()
