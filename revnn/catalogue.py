@@ -350,11 +350,12 @@ for _key in ("cust2", "part3"):
     add(f"scans_by_k_{_key}", experiments.scans_by_k(_key), _many_scans_sql(_key, experiments.SMALL_PAGE_ROWS))
 for _key in ("cust2", "part3"):
     add(f"costs_by_k_{_key}", experiments.by_k(_key, small=True))
-for _key in ("lio7", "li6", "ev5"):
-    add(f"costs_by_k_{_key}", experiments.by_k(_key))
-for _key in ("lio7", "ev5", "part3"):
-    add(f"memory_by_k_{_key}", experiments.memory_by_k(_key))
-    add(f"response_by_k_{_key}", experiments.response_by_k(_key))
+# Queries averaged: a hundred where that takes a minute or less at scale factor 0.01.
+for _key, _n in (("lio7", 20), ("li6", 20), ("ev5", experiments.QUERIES)):
+    add(f"costs_by_k_{_key}", experiments.by_k(_key, n_queries=_n))
+for _key, _n in (("lio7", 20), ("ev5", experiments.QUERIES), ("part3", experiments.QUERIES)):
+    add(f"memory_by_k_{_key}", experiments.memory_by_k(_key, _n))
+    add(f"response_by_k_{_key}", experiments.response_by_k(_key, _n))
 
 
 def _batch(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -579,7 +580,7 @@ def _within(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 add("op_interval_join", _within, "WITH e AS (SELECT event_id, user_id, CAST(floor(epoch(ts)) AS BIGINT) AS at, event_type FROM events) SELECT l.event_id AS signup, r.event_id AS error FROM e l JOIN e r ON l.user_id = r.user_id AND l.event_type = 'signup' AND r.event_type = 'error' AND r.at >= l.at AND r.at < l.at + 21600")
-add("op_sessions", lambda spark, d: maintain.sessions(read(spark, d, "SELECT user_id, ts FROM events"), "user_id", gap="8 hours").withColumn("session_start", F.expr("unix_micros(session_start)")),
+add("op_sessions", lambda spark, d: maintain.sessions(read(spark, d, "SELECT user_id, ts FROM events"), "user_id", gap="8 hours").withColumn("session_start", F.expr("unix_micros(CAST(session_start AS TIMESTAMP))")),
     "WITH g AS (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) < INTERVAL 8 HOUR THEN 0 ELSE 1 END AS fresh FROM events), n AS (SELECT user_id, ts, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS n FROM g) SELECT user_id, epoch_us(min(ts)) AS session_start, count(*) AS cnt FROM n GROUP BY user_id, n.n")
 
 

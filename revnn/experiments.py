@@ -46,9 +46,9 @@ def page_of(w: Workload, small: bool) -> int:
     return SMALL_PAGE_ROWS * (4 * w.m + 8) if small else costs.PAGE_BYTES
 
 
-def by_k(key: str, small: bool = False, timed: bool = False):
-    """All counts as k grows, summed over 100 random queries."""
-    return lambda spark, sf_dir: measured(spark, sf_dir, WORKLOADS[key], KS, page_bytes=page_of(WORKLOADS[key], small), timed=timed)
+def by_k(key: str, small: bool = False, timed: bool = False, n_queries: int = QUERIES):
+    """All counts as k grows, summed over random queries."""
+    return lambda spark, sf_dir: measured(spark, sf_dir, WORKLOADS[key], KS, n_queries, page_bytes=page_of(WORKLOADS[key], small), timed=timed)
 
 
 SCAN_COUNTS = ("answer", "scan_visited", "block_visited", "scan_sequential", "scan_random", "block_sequential", "block_random")
@@ -58,9 +58,9 @@ def scans_by_k(key: str, small: bool = True):
     return lambda spark, sf_dir: by_k(key, small)(spark, sf_dir).select("k", "queries", *SCAN_COUNTS)
 
 
-def memory_by_k(key: str):
-    """The largest candidate set of the filter pass over 100 queries, and its share of the objects in millionths."""
-    return lambda spark, sf_dir: by_k(key)(spark, sf_dir).select("k", "objects", "peak", F.expr("1000000 * peak div objects").alias("share_ppm"))
+def memory_by_k(key: str, n_queries: int = QUERIES):
+    """The largest candidate set of the filter pass over all queries, and its share of the objects in millionths."""
+    return lambda spark, sf_dir: by_k(key, n_queries=n_queries)(spark, sf_dir).select("k", "objects", "peak", F.expr("1000000 * peak div objects").alias("share_ppm"))
 
 
 def with_response(found: DataFrame) -> DataFrame:
@@ -71,16 +71,16 @@ def with_response(found: DataFrame) -> DataFrame:
     return found
 
 
-def response_by_k(key: str):
-    return lambda spark, sf_dir: with_response(by_k(key, timed=True)(spark, sf_dir))
+def response_by_k(key: str, n_queries: int = QUERIES):
+    return lambda spark, sf_dir: with_response(by_k(key, timed=True, n_queries=n_queries)(spark, sf_dir))
 
 
 # ---- sweeps over generated normal data ----------------------------------------------------------------------------------------
 
 
 def unit(spark: SparkSession, sf_dir: str) -> int:
-    """Rows that stand for 0.1 million: a sixth of lineitem, so that scale factor 0.1 has the published sizes."""
-    return spark.read.parquet(f"{sf_dir}/lineitem.parquet").count() // 6
+    """Rows that stand for 0.1 million: a sixtieth of lineitem, so that scale factor 1 has the published sizes."""
+    return max(1, spark.read.parquet(f"{sf_dir}/lineitem.parquet").count() // 60)
 
 
 def sweep(spark: SparkSession, sf_dir: str, points: list[tuple[int, Workload]], name: str, ks: tuple[int, ...] = SWEEP_KS, n_queries: int = SWEEP_QUERIES) -> DataFrame:

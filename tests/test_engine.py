@@ -241,6 +241,6 @@ def test_lru_replay_reads_every_scan(spark):
 
     sf = "/root/testdata/sf0.01"
     scans = costs.scan_pages(catalogue.scanned(spark, sf, "cust2", 20), catalogue.SMALL_PAGE, 2).select("s", "pages").cache()
-    trace = scans.select(F.lit(0).cast("bigint").alias("query_id"), "s", F.posexplode(F.sequence(F.lit(0), F.col("pages") - 1)).alias("p", "page")).select("query_id", (F.col("s") * 1_000_000 + F.col("p")).alias("step"), "page")
+    trace = scans.select(F.lit(0).cast("bigint").alias("query_id"), "s", F.posexplode(F.sequence(F.lit(0), F.col("pages") - 1)).alias("p", "page")).select("query_id", F.col("s").alias("scan"), (F.col("s") * 1_000_000 + F.col("p")).alias("step"), "page")
     assert scans.count() > 200
     assert catalogue.queries()["lru_replay_cust2"](spark, sf).collect() == costs.lru_replay(trace, 2).collect()

@@ -1,22 +1,54 @@
 """Sweeps: exact answers at every point, and the ways the measures move."""
 
-from revnn.experiments import measured
-from revnn.functions.space import default_space
+import pytest
+from pyspark.sql import functions as F
+
+from revnn.experiments import measured, with_response
+from revnn.functions import joins
+from revnn.functions.space import custom, default_space
 from revnn.operators import rknn
 from revnn.plans import index as ix
 from revnn.plans.index import columns
 from revnn.sources.workloads import generated, read
 
-NAMES = "objects leaves density_ppm answer exact two_pass_tests scan_tests block_tests peak two_pass_io_ms scan_io_ms block_io_ms".split()
-
-
 def test_measures_of_a_dense_set(spark):
-    one, five = (dict(zip(NAMES, measured(spark, "", generated(400, 2, 8, "id"), k))) for k in (1, 5))
-    assert one["exact"] and five["exact"]
+    found = measured(spark, "", generated(400, 2, 8, "id"), (1, 5), n_queries=10, page_bytes=64 * 16, timed=True)
+    one, five = (r.asDict() for r in with_response(found).orderBy("k").collect())
+    assert one["agree"] == five["agree"] == 1 and one["queries"] == 10 and one["objects"] == 400
     # the index is read twice whatever k is; scans read on until k closer objects are found
-    assert one["two_pass_io_ms"] == five["two_pass_io_ms"] < five["scan_io_ms"]
-    assert one["scan_tests"] < five["scan_tests"]
+    assert one["pass_io_ms"] == five["pass_io_ms"] < one["scan_io_ms"] < five["scan_io_ms"]
+    assert one["scan_visited"] < five["scan_visited"] and one["block_visited"] < one["scan_visited"]
     assert one["peak"] <= five["peak"] < one["objects"]
+    assert all(r[f"{x}_response_ms"] == r[f"{x}_ms"] + r[f"{x}_io_ms"] and r[f"{x}_ms"] > 0 for r in (one, five) for x in ("pass", "scan", "block"))
+
+
+def test_combining_functions_are_checked():
+    sql = lambda t, w: "0"
+    custom("fine", sql, lambda d, w: max(d), (1, 1))
+    with pytest.raises(ValueError, match="not monotone"):
+        custom("odd", sql, lambda d, w: d[0] - d[1], (1, 1))
+
+
+def test_unknown_values_and_nulls(spark):
+    rows = spark.createDataFrame([("x", 1), ("y", None), (None, 2)], "v_1 string, v_2 int")
+    names = ix.fit_dictionaries(rows, 2)
+    assert ix.query_codes(names, ("y", 2)) == (2, 2) and ix.query_codes(names, (None, 9)) == (0, 0)
+    with pytest.raises(ValueError, match="attribute 2"):
+        ix.query_codes(names, ("x", 9), unknown="error")
+    index = ix.build(rows, 2)
+    assert index.leaves.count() == 3 and rknn.rknn_dual(index, default_space((1, 1)), rknn.Query((0, 0), 9)).count() == 3
+
+
+def test_joins_with_ties_nulls_and_empty_sides(spark):
+    left = spark.createDataFrame([(1, 10, "a"), (1, 20, "b"), (2, 5, "c"), (None, 7, "d")], "u int, t int, name string")
+    right = spark.createDataFrame([(1, 10, 7), (1, 9, 3), (1, 10, 8), (2, 6, 1)], "u int, t int, v int")
+    got = lambda strict, r=right: {x.name: x.v for x in joins.asof_join(left, r, "u", "t", "v", strict).collect()}
+    assert got(True) == {"a": 3, "b": 8, "c": None, "d": None} and got(False) == {"a": 8, "b": 8, "c": None, "d": None}
+    assert set(got(True, right.limit(0)).values()) == {None}
+    spans = spark.createDataFrame([(1, 0, 100, "p"), (1, 95, 96, "q"), (1, 9, 9, "none"), (2, -7, 3, "r")], "u int, a int, b int, span string")
+    points = spark.createDataFrame([(1, x) for x in (0, 50, 95, 99, 100)] + [(2, -7), (2, 3), (2, -1)], "u int, x int")
+    pairs = joins.interval_join(spans, points, "u", F.col("a"), F.col("b"), F.col("x"), 10).select("span", "x").collect()
+    assert sorted(map(tuple, pairs)) == [("p", 0), ("p", 50), ("p", 95), ("p", 99), ("q", 95), ("r", -7), ("r", -1)]
 
 
 def test_a_batch_equals_its_queries(spark):
