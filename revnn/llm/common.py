@@ -16,7 +16,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 #: Text bytes that one numpy step handles; larger batches are sliced, so memory follows this, not the batch.
-SLICE_BYTES = 1 << 21
+SLICE_BYTES = 1 << 19
 SLICE_ROWS = 512
 
 

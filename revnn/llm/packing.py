@@ -27,7 +27,7 @@ GRAIN = 16
 #: Shares of the solved repeat counts that are tried before the greedy step.
 SHARES = (1.0, 0.9, 0.75, 0.5, 0.25, 0.1)
 #: Ids of at most this many words are remembered in a worker; when it is full, words up to KEPT_BYTES stay if they leave half of it free (frequent ones are short).
-REMEMBERED, KEPT_BYTES = 500_000, 6
+REMEMBERED, KEPT_BYTES = 200_000, 6
 #: Letters that no normalizer changes but by lower-casing one to one: a-z, and U+00C0 to U+00FF but for the two signs, in UTF-8.
 LETTERS = re.compile(rb"(?:[a-z]|\xc3[\x80-\x96\x98-\xb6\xb8-\xbf])+")
 SIGNS = string.punctuation.encode()

@@ -20,7 +20,7 @@ _powers: dict[int, np.ndarray] = {}
 def _power_table(base: int, n: int) -> np.ndarray:
     have = _powers.get(base)
     if have is None or len(have) < n:
-        grown = np.full(max(n, 1 << 21) + 1, base, U)
+        grown = np.full(max(n, 1 << 19) + 1, base, U)
         grown[0] = 1
         _powers[base] = have = np.multiply.accumulate(grown)
     return have
