@@ -244,3 +244,22 @@ def test_lru_replay_reads_every_scan(spark):
     trace = scans.select(F.lit(0).cast("bigint").alias("query_id"), "s", F.posexplode(F.sequence(F.lit(0), F.col("pages") - 1)).alias("p", "page")).select("query_id", F.col("s").alias("scan"), (F.col("s") * 1_000_000 + F.col("p")).alias("step"), "page")
     assert scans.count() > 200
     assert catalogue.queries()["lru_replay_cust2"](spark, sf).collect() == costs.lru_replay(trace, 2).collect()
+
+
+def duplicated(spark, copies):
+    """Objects of few combinations in random order, as encoded rows with places, and the same as a list."""
+    data = [tuple(map(int, r)) for r in np.random.default_rng(21).integers(1, 5, (copies, 2))]
+    return spark.createDataFrame([(i, *r) for i, r in enumerate(data)], "pos long, a_1 long, a_2 long").repartition(3), data
+
+
+@pytest.mark.parametrize("limits", [{}, {"EARLY": 2}, {"EARLY": 99, "parts": 3}])
+def test_scans_by_combination(spark, monkeypatch, limits):
+    """Each object's scan, one at a time, whether its own copies are closer to it than the query or not; also in rounds and in parts."""
+    monkeypatch.setattr(baselines, "EARLY", limits.get("EARLY", 256))
+    monkeypatch.setattr(rknn, "BROADCAST_ROWS", limits.get("parts", 200_000))
+    rows, data = duplicated(spark, 150)
+    space, d = default_space((2, 1)), [two_pass.scrambled_matrix(9)] * 2
+    for codes, k in (((2, 3), 7), ((9, 1), 1), ((1, 1), 140), ((1, 1), 0)):
+        got = [tuple(r) for r in baselines.scan_rknn(rows, space, rknn.Query(codes, k)).orderBy("s").collect()]
+        want = plain_scan(data, d, (2, 1), codes, k)
+        assert got == [(i, c, v, c < k) for i, (c, v) in enumerate(want)] if k else not any(r[3] for r in got)
