@@ -263,3 +263,16 @@ def test_scans_by_combination(spark, monkeypatch, limits):
         got = [tuple(r) for r in baselines.scan_rknn(rows, space, rknn.Query(codes, k)).orderBy("s").collect()]
         want = plain_scan(data, d, (2, 1), codes, k)
         assert got == [(i, c, v, c < k) for i, (c, v) in enumerate(want)] if k else not any(r[3] for r in got)
+        won = sorted(r.pos for r in baselines.theta_join_rknn(rows, space, rknn.Query(codes, k)).collect())
+        assert won == [i for i, (c, _) in enumerate(want) if c < k]
+
+
+def test_scans_join_combinations_not_objects(spark):
+    """A hundred thousand objects of 16 combinations: pairs of objects would be ten billion."""
+    import time
+
+    base = spark.range(100_000).selectExpr("id AS pos", "1 + id % 4 AS a_1", "1 + id div 4 % 4 AS a_2")
+    began = time.perf_counter()
+    space, q = default_space((2, 1)), rknn.Query((2, 3), 7)
+    inside = baselines.scan_rknn(base, space, q).where("in_result").count()
+    assert inside == baselines.theta_join_rknn(base, space, q).count() > 0 and time.perf_counter() - began < 60
