@@ -276,3 +276,15 @@ def test_scans_join_combinations_not_objects(spark):
     space, q = default_space((2, 1)), rknn.Query((2, 3), 7)
     inside = baselines.scan_rknn(base, space, q).where("in_result").count()
     assert inside == baselines.theta_join_rknn(base, space, q).count() > 0 and time.perf_counter() - began < 60
+
+
+def test_lru_replay_counts_long_scans_at_once(spark):
+    """As page by page, for scans shorter and longer than the cache; one of a billion pages takes no time."""
+    from pyspark.sql import functions as F
+
+    rng = np.random.default_rng(3)
+    for cache in (1, 2, 5):
+        df = spark.createDataFrame([(i, int(x)) for i, x in enumerate(rng.integers(1, 12, 80))], "s long, pages long")
+        trace = df.select(F.lit(0).cast("bigint").alias("query_id"), F.col("s").alias("scan"), F.posexplode(F.sequence(F.lit(0), F.col("pages") - 1)).alias("p", "page")).withColumn("step", F.expr("scan * 100 + p"))
+        assert costs.lru_replay_scans(df, cache).collect() == costs.lru_replay(trace, cache).collect()
+    assert tuple(costs.lru_replay_scans(spark.createDataFrame([(0, 10**9)], "s long, pages long"), 2).first()) == (0, 10**9 - 1, 1, 0)
