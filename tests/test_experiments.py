@@ -61,3 +61,19 @@ def test_a_batch_equals_its_queries(spark):
     for codes, (_, answer) in got.items():
         alone = rknn.rknn_exact(leaves, space, rknn.Query(codes, 7)).select(*columns(2), "cnt").collect()
         assert answer == sum(r.cnt for r in alone)
+
+
+def test_knn_join_by_combination(spark, monkeypatch):
+    """Ties by id, copies on both sides, also in parts; the pairs that meet are combinations, not rows."""
+    space, d = default_space((2, 1)), lambda u, s: sum(w * (0 if a == b else 1 + (271 * min(a, b) ** 2 + 59 * max(a, b) ** 2 + 37 * a * b + 53) % 1000) for w, a, b in zip((2, 1), u, s))
+    shops, clients = [(i, 1 + i % 3, 1 + i % 2) for i in range(40)], [(i, 1 + i % 4, 1 + i // 4 % 3) for i in range(200)]
+    p, c = spark.createDataFrame(shops, "shop long, a_1 long, a_2 long"), spark.createDataFrame(clients, "client long, a_1 long, a_2 long")
+    want = sorted((s[0], o, x, n) for s in shops for n, (x, o) in enumerate(sorted((d(u[1:], s[1:]), u[0]) for u in clients)[:20], 1))
+    for rows in (200_000, 3):
+        monkeypatch.setattr(rknn, "BROADCAST_ROWS", rows)
+        assert sorted(map(tuple, rknn.knn_join(p, c, space, 20, "shop", "client").collect())) == want
+    monkeypatch.setattr(rknn, "BROADCAST_ROWS", 200_000)
+    sides = []
+    monkeypatch.setattr(rknn, "_parts", lambda side, keys, real=rknn._parts: sides.append(side.count()) or real(side, keys))
+    rknn.knn_join(p, c, space, 20, "shop", "client")
+    assert sides == [6]
