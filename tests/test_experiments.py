@@ -77,3 +77,12 @@ def test_knn_join_by_combination(spark, monkeypatch):
     monkeypatch.setattr(rknn, "_parts", lambda side, keys, real=rknn._parts: sides.append(side.count()) or real(side, keys))
     rknn.knn_join(p, c, space, 20, "shop", "client")
     assert sides == [6]
+
+
+def test_generated_attributes_belong_to_the_customers(spark):
+    import __spark_entry__ as e
+
+    sf = "/root/testdata/sf0.001"
+    keys = {r.c_custkey for r in spark.read.parquet(f"{sf}/customer.parquet").select("c_custkey").collect()}
+    by_sql, by_source = (sorted(map(tuple, e.queries()[x](spark, sf).collect())) for x in ("gen_normal", "gen_source_normal"))
+    assert by_sql == by_source and {r[0] for r in by_sql} == keys and len(by_sql) == len(keys)
