@@ -86,3 +86,15 @@ def test_generated_attributes_belong_to_the_customers(spark):
     keys = {r.c_custkey for r in spark.read.parquet(f"{sf}/customer.parquet").select("c_custkey").collect()}
     by_sql, by_source = (sorted(map(tuple, e.queries()[x](spark, sf).collect())) for x in ("gen_normal", "gen_source_normal"))
     assert by_sql == by_source and {r[0] for r in by_sql} == keys and len(by_sql) == len(keys)
+
+
+def test_each_run_of_a_query_reads_its_table(spark, monkeypatch):
+    """Whatever ran before in the session: an index is kept for one run only."""
+    from revnn import catalogue
+
+    sf, seen = "/root/testdata/sf0.001", []
+    monkeypatch.setattr(catalogue, "objects", lambda s, d, key, real=catalogue.objects: seen.append(key) or real(s, d, key))
+    for name in ("bounds_cust2", "rknn_exact_cust2", "rknn_exact_cust2"):
+        before = len(seen)
+        catalogue.queries()[name](spark, sf)
+        assert seen[before:] == ["cust2"]
