@@ -98,3 +98,24 @@ def test_each_run_of_a_query_reads_its_table(spark, monkeypatch):
         before = len(seen)
         catalogue.queries()[name](spark, sf)
         assert seen[before:] == ["cust2"]
+
+
+def test_trials_bring_numbers_to_the_driver_not_objects(spark, monkeypatch):
+    """Rows of objects as Python or pandas rows filled the driver; the same counts come from leaf numbers, packed in runs, in the order of places."""
+    import numpy as np
+    from pyspark.sql import DataFrame
+
+    from revnn.operators import trial
+
+    data = np.random.default_rng(5).integers(0, 9, 5000)
+    rows = spark.createDataFrame([(i, int(x)) for i, x in enumerate(data)], "pos long, leaf long").repartition(7)
+    for batch in ("100", "10000"):
+        spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", batch)
+        assert (trial.leaf_numbers(rows) == data).all()
+    assert len(trial.leaf_numbers(rows.limit(0))) == 0
+    sent = []
+    real = DataFrame.toArrow
+    monkeypatch.setattr(DataFrame, "toArrow", lambda df: (lambda t: sent.append(t.nbytes) or t)(real(df)))
+    monkeypatch.setattr(DataFrame, "toPandas", lambda df: pytest.fail("objects go to the driver as rows"))
+    measured(spark, "", generated(20_000, 2, 8, "id"), (1, 5), n_queries=2).collect()
+    assert sum(sent) < 20_000 * 6
