@@ -288,3 +288,13 @@ def test_lru_replay_counts_long_scans_at_once(spark):
         trace = df.select(F.lit(0).cast("bigint").alias("query_id"), F.col("s").alias("scan"), F.posexplode(F.sequence(F.lit(0), F.col("pages") - 1)).alias("p", "page")).withColumn("step", F.expr("scan * 100 + p"))
         assert costs.lru_replay_scans(df, cache).collect() == costs.lru_replay(trace, cache).collect()
     assert tuple(costs.lru_replay_scans(spark.createDataFrame([(0, 10**9)], "s long, pages long"), 2).first()) == (0, 10**9 - 1, 1, 0)
+
+
+def test_dual_descent_leaves_out_what_copies_rule_out(spark, monkeypatch):
+    rows = [(a, b, 9 if a < 4 else 2) for a in range(1, 6) for b in range(1, 6)]
+    space, q, sizes = default_space((2, 1)), rknn.Query((2, 3), 8), []
+    index = ix.from_leaves(frame(spark, rows, 2), 2)
+    monkeypatch.setattr(rknn, "cut", lambda df, real=rknn.cut: (lambda out: sizes.append(out.count()) or out)(real(df)))
+    got = sorted(tuple(r) for r in rknn.rknn_dual(index, space, q).collect())
+    assert got == brute(rows, [two_pass.scrambled_matrix(5)] * 2, (2, 1), q.codes, q.k)
+    assert sizes[0] == 11  # ten leaves of two copies, and the query's own
