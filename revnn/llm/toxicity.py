@@ -24,11 +24,15 @@ MAX_CALIBRATED = 4096
 #: Added to the weight of every term: what one that does not speak for toxicity has.
 LEAST_WEIGHT = 0.1
 #: The terms that most examples hold: their longest posting lists are kept by blocks of examples, with the largest weight of each term in each block.
-COMMON_TERMS, BLOCK = 256, 8
+COMMON_TERMS, BLOCK = 256, 4
+#: Texts whose bounds are computed by one product.
+TOGETHER = 64
+#: Posting lists up to this length are gathered together.
+LONG_LIST = 100
 #: Postings that are worked on at once while fitting.
 PART = 1 << 19
-#: Examples of the highest bounds that are compared first, for a threshold that skips most blocks.
-SEEDS = 48
+#: Blocks of the highest bounds whose examples are compared first, for a threshold that skips most blocks.
+SEEDS = 32
 NEIGHBOURS, SHARPNESS = 15, 4
 THRESHOLD = 0.3
 
@@ -44,19 +48,37 @@ def counts(w: Words) -> list[tuple[np.ndarray, np.ndarray]]:
 
 @dataclass
 class Postings:
-    """A sparse matrix of terms and examples: the examples of term t are example[start[t] : start[t + 1]]."""
+    """A sparse matrix of terms and examples: the examples of term t are example[start[t] : start[t + 1]]. Example and weight lie side by side, so that a list is one copy."""
 
     start: np.ndarray
-    example: np.ndarray
-    weight: np.ndarray
+    pairs: np.ndarray  # 8 bytes each
     examples: int
 
-    def dot(self, terms: np.ndarray, x: np.ndarray) -> np.ndarray:
-        ends = list(zip(self.start[terms].tolist(), self.start[terms + 1].tolist()))
-        if not ends:
-            return np.zeros(self.examples)
-        weights = np.concatenate([self.weight[a:b] for a, b in ends]) * np.repeat(x, [b - a for a, b in ends])
-        return np.bincount(np.concatenate([self.example[a:b] for a, b in ends]), weights, self.examples)
+    @classmethod
+    def of(cls, start: np.ndarray, example: np.ndarray, weight: np.ndarray, examples: int) -> Postings:
+        pairs = np.empty(len(example), np.int64)
+        pairs.view(np.int32)[::2], pairs.view(np.float32)[1::2] = example, weight
+        return cls(start, pairs, examples)
+
+    @property
+    def example(self) -> np.ndarray:
+        return self.pairs.view(np.int32)[::2]
+
+    @property
+    def weight(self) -> np.ndarray:
+        return self.pairs.view(np.float32)[1::2]
+
+    def dot(self, terms: np.ndarray, x: np.ndarray, length: int) -> np.ndarray:
+        """Sums of all examples, followed by zeros up to `length`. Short lists are gathered at once, long ones copied one by one."""
+        first = self.start[terms]
+        size = self.start[terms + 1] - first
+        order = np.argsort(size > LONG_LIST, kind="stable")
+        first, size, x = first[order], size[order], x[order]
+        short = np.count_nonzero(size <= LONG_LIST)
+        ends = np.cumsum(size[:short])
+        at = np.arange(ends[-1] if short else 0) + np.repeat(first[:short] - ends + size[:short], size[:short])
+        found = np.concatenate([self.pairs[at], *[self.pairs[a : a + n] for a, n in zip(first[short:].tolist(), size[short:].tolist())]])
+        return np.bincount(found.view(np.int32)[::2], found.view(np.float32)[1::2] * np.repeat(x, size), length)
 
 
 @dataclass
@@ -74,6 +96,7 @@ class Model:
     common: np.ndarray  # sorted numbers of the commonest terms
     of_common: np.ndarray  # examples x common terms, as in weights
     common_length: np.ndarray  # of each example's part in the common terms
+    block_length: np.ndarray  # the largest of them in each block
     block_most: np.ndarray  # blocks x common terms: the largest weight in the block
     knots: np.ndarray
     values: np.ndarray
@@ -88,29 +111,51 @@ class Model:
         """Terms of the vocabulary and their TF-IDF weights (length 1) for each text."""
         return [self.vector(h, n) for h, n in counts(Words(texts, MARKS))]
 
+    def parted(self, vectors: list[tuple[np.ndarray, np.ndarray]]) -> Iterator[tuple]:
+        """For each vector its rarer terms and their weights, its weights of all common terms, and the most that these can add in each block of examples (one product for TOGETHER vectors)."""
+        for first in range(0, len(vectors), TOGETHER):
+            some = vectors[first : first + TOGETHER]
+            rest, rarer = np.zeros((len(some), len(self.common))), []
+            for i, (terms, x) in enumerate(some):
+                place = np.minimum(np.searchsorted(self.common, terms), max(len(self.common) - 1, 0))
+                often = self.common[place] == terms if len(self.common) else np.zeros(len(terms), bool)
+                rest[i, place[often]] = x[often]
+                rarer.append((terms[~often], x[~often]))
+            adds = rest.astype(np.float32) @ self.block_most.T * np.float32(1 + 1e-4)
+            yield from ((*r, rest[i], adds[i]) for i, r in enumerate(rarer))
+
     def nearest(self, terms: np.ndarray, x: np.ndarray, same: int | None = None) -> tuple[np.ndarray, np.ndarray]:
-        """The NEIGHBOURS examples of largest positive cosine, exactly (ties: smaller id). Examples of the text hash `same` do not count.
+        return self.closest(*next(self.parted([(terms, x)])), same)
+
+    def closest(self, terms: np.ndarray, x: np.ndarray, rest: np.ndarray, adds: np.ndarray, same: int | None = None) -> tuple[np.ndarray, np.ndarray]:
+        """The NEIGHBOURS examples of largest positive cosine, exactly (ties: smaller id), for a vector as `parted` gives it. Examples of the text hash `same` do not count.
 
         Rarer terms are summed from their postings. What the common ones can add is bounded by the block's largest weights and by both lengths;
-        the examples of highest bounds are compared first, and blocks and examples below the NEIGHBOURS-th of these are skipped."""
-        place = np.minimum(np.searchsorted(self.common, terms), max(len(self.common) - 1, 0))
-        often = self.common[place] == terms if len(self.common) else np.zeros(len(terms), bool)
-        part, rest = self.weights.dot(terms[~often], x[~often]), np.zeros(len(self.common))
-        rest[place[often]] = x[often]
-        adds = np.repeat(self.block_most @ rest.astype(np.float32), BLOCK)[: len(part)] * (1 + 1e-4)
-        most = part + np.minimum(adds, np.sqrt((rest * rest).sum()) * self.common_length)
-        if same is not None:
-            most[self.texts == same] = 0
+        examples of the blocks of highest bounds are compared first, and blocks and examples below the NEIGHBOURS-th of these are skipped."""
+        n, blocks = self.weights.examples, len(self.block_most)
+        part, length = self.weights.dot(terms, x, blocks * BLOCK), np.sqrt((rest * rest).sum())
+        bound = part[::BLOCK]
+        for i in range(1, BLOCK):
+            bound = np.maximum(bound, part[i::BLOCK])
+        bound = bound + np.minimum(adds, length * self.block_length)
+
+        def members(of: np.ndarray) -> np.ndarray:
+            """Examples of some blocks that count."""
+            at = (of[:, None] * BLOCK + np.arange(BLOCK)).ravel()
+            at = at[at < n]
+            return at if same is None else at[self.texts[at] != same]
 
         def exact(at: np.ndarray) -> np.ndarray:
             return np.round(part[at] + self.of_common[at] @ rest, 12)
 
         least = 0.0
-        if len(most) > SEEDS:
-            seeds = np.argpartition(most, -SEEDS)[-SEEDS:]
-            known = np.where(most[seeds] > 0, exact(seeds), 0)
-            least = np.partition(known, -NEIGHBOURS)[-NEIGHBOURS]
-        at = np.flatnonzero((most >= least - 1e-6) & (most > 0))
+        if blocks > SEEDS:
+            known = exact(members(np.argpartition(bound, -SEEDS)[-SEEDS:]))
+            if len(known) >= NEIGHBOURS:
+                least = np.partition(known, -NEIGHBOURS)[-NEIGHBOURS]
+        at = members(np.flatnonzero((bound >= least - 1e-6) & (bound > 0)))
+        most = part[at] + np.minimum(adds[at // BLOCK], length * self.common_length[at])
+        at = at[(most >= least - 1e-6) & (most > 0)]
         s = exact(at)
         at, s = at[s > 0], s[s > 0]
         first = np.lexsort((self.ids[at], -s))[:NEIGHBOURS]
@@ -126,16 +171,13 @@ class Model:
 
     def score(self, texts: list[str]) -> list[tuple[float, list]]:
         """Score and evidence by nothing but the text. Examples of the very same text do not vote: no row's own label enters its score."""
-        out, known = [], {}
-        for text, (t, x) in zip(texts, self.vectors(texts)):
-            if not len(t) or not len(self.ids):
-                out.append((self.nothing, []))
-                continue
-            if text not in known:
-                at, cosine = self.nearest(t, x, text_hash(text))
-                known[text] = (self.calibrate(self.vote(at, cosine)) if len(at) else self.nothing, [{"doc_id": int(self.ids[i]), "similarity": float(c), "toxic": int(self.labels[i])} for i, c in zip(at[:3], cosine[:3])])
-            out.append(known[text])
-        return out
+        vectors = self.vectors(texts)
+        wanted = {text: v for text, v in zip(texts, vectors) if len(v[0]) and len(self.ids)}
+        known = {}
+        for text, v in zip(wanted, self.parted(list(wanted.values()))):
+            at, cosine = self.closest(*v, text_hash(text))
+            known[text] = (self.calibrate(self.vote(at, cosine)) if len(at) else self.nothing, [{"doc_id": int(self.ids[i]), "similarity": float(c), "toxic": int(self.labels[i])} for i, c in zip(at[:3], cosine[:3])])
+        return [known.get(text, (self.nothing, [])) for text in texts]
 
 
 def text_hash(text: str) -> int:
@@ -190,22 +232,27 @@ def build(ids: np.ndarray, labels: np.ndarray, texts: np.ndarray, size: np.ndarr
     for a in range(0, len(term), PART):
         weight[a : a + PART] /= length[owner[a : a + PART]]
     by = np.argsort(term, kind="stable").astype(np.int32)
-    weights = Postings(np.concatenate([[0], np.cumsum(docs)]), owner[by], weight[by], n)
+    weights = Postings.of(np.concatenate([[0], np.cumsum(docs)]), owner[by], weight[by], n)
     del by
     common = np.sort(np.argsort(-docs, kind="stable")[:COMMON_TERMS])
     blocks = -(-n // BLOCK)
     of_common = np.zeros((blocks * BLOCK, len(common)), np.float32)
     for i, t in enumerate(common):
         of_common[weights.example[weights.start[t] : weights.start[t + 1]], i] = weights.weight[weights.start[t] : weights.start[t + 1]]
-    block_most, of_common = of_common.reshape(blocks, BLOCK, len(common)).max(1), of_common[:n]
-    length = np.sqrt((of_common.astype(float) ** 2).sum(1)) if len(common) else np.zeros(n)
-    model = Model(base, base, terms, idf, ids, labels.astype(float), texts, weights, common, of_common, length, block_most, np.zeros(0), np.zeros(0))
+    block_most = of_common.reshape(blocks, BLOCK, len(common)).max(1)
+    length = np.sqrt(np.einsum("ij,ij->i", of_common, of_common, dtype=float)) if len(common) else np.zeros(blocks * BLOCK)
+    block_length, of_common, length = length.reshape(blocks, BLOCK).max(1), of_common[:n], length[:n]
+    model = Model(base, base, terms, idf, ids, labels.astype(float), texts, weights, common, of_common, length, block_length, block_most, np.zeros(0), np.zeros(0))
     plain = size == 0
     if plain.any():
         model.nothing = (labels[number[plain]].sum() + 0.5) / (plain.sum() + 1)
     use, first = order[~plain[order]][:max_calibrated], np.concatenate([[0], np.cumsum(size)])
     if len(use) > NEIGHBOURS:
-        raw = [model.vote(*model.nearest(term[first[j] : first[j + 1]], weight[first[j] : first[j + 1]].astype(float), texts[number[j]])) for j in use]
+        raw = []
+        for a in range(0, len(use), TOGETHER):
+            some = use[a : a + TOGETHER]
+            parted = model.parted([(term[first[j] : first[j + 1]], weight[first[j] : first[j + 1]].astype(float)) for j in some])
+            raw += [model.vote(*model.closest(*v, texts[number[j]])) for v, j in zip(parted, some)]
         model.knots, model.values = _isotonic(np.array(raw), model.labels[number[use]])
     return model
 

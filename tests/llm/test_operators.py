@@ -589,3 +589,34 @@ def test_toxicity_of_a_small_labelled_table(spark):
     got = {r.doc_id: r.predicted for r in toxicity.score(df, model).where("held_out").collect()}
     assert sum(got[i] for i in held[:10]) >= 9 and sum(got[i] for i in held[10:]) <= 2
     assert {r.doc_id for r in toxicity.keep_clean(df, labels).collect()}.isdisjoint({i for i in held[:10] if got[i]})
+
+
+def test_scoring_bounds_all_texts_at_once(monkeypatch):
+    """One product bounds a slice of texts; lists shorter and longer than LONG_LIST give the same sums; not all examples are compared, and the nearest are those of one text alone."""
+    rng = np.random.default_rng(8)
+    words = np.array([f"w{i}" for i in range(3000)])
+    often = 1 / np.arange(1, 3001)
+    texts = [" ".join(words[rng.choice(3000, 60, p=often / often.sum())]) for _ in range(1500)]
+    n = len(texts)
+    model = toxicity.build(np.arange(n), rng.integers(0, 2, n), np.array([toxicity.text_hash(t) for t in texts]), *_flat_counts(texts), np.arange(n), 50)
+    t, x = model.vectors(["w0 w3 w40 w2000 w2900"])[0]
+    plain = np.zeros(n)
+    for i, y in zip(t, x):
+        own = slice(model.weights.start[i], model.weights.start[i + 1])
+        plain[model.weights.example[own]] += model.weights.weight[own].astype(float) * y
+    for longest in (0, 3, 100, n):
+        monkeypatch.setattr(toxicity, "LONG_LIST", longest)
+        assert np.allclose(model.weights.dot(t, x, n + 3), [*plain, 0, 0, 0]) and not model.weights.dot(t[:0], x[:0], n).any()
+    alone = [model.nearest(*v, toxicity.text_hash(s))[0][:3] for v, s in zip(model.vectors(texts[:200]), texts[:200])]
+    calls, read = [], []
+    monkeypatch.setattr(toxicity.Model, "parted", lambda self, v, real=toxicity.Model.parted: calls.append(len(v)) or real(self, v))
+
+    class Counted(np.ndarray):
+        def __getitem__(self, at):
+            read.append(len(at))
+            return np.asarray(self)[at]
+
+    model.of_common = model.of_common.view(Counted)
+    got = model.score([*texts[:200], texts[0]])
+    assert calls == [200] and sum(read) < 200 * n and got[200] == got[0]
+    assert [[e["doc_id"] for e in found] for _, found in got[:200]] == [model.ids[at].tolist() for at in alone]
