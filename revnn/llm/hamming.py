@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from itertools import combinations
 
 import numpy as np
@@ -74,6 +74,86 @@ def _links(fp: np.ndarray, free: int, radius: int) -> tuple[np.ndarray, np.ndarr
 PAIRWISE = 128
 
 
+def _spread(x: np.ndarray, y: np.ndarray, radius: int) -> tuple[np.ndarray, np.ndarray]:
+    """Links of one large group: each member to the first one it reaches. Members that are reached are not compared again, so near ones, however many, cost little."""
+    left, out_a, out_b = np.arange(len(x)), [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
+    while len(left):
+        seed, left = left[0], left[1:]
+        stack = [seed]
+        while stack and len(left):
+            p = stack.pop()
+            near = np.bitwise_count(x[left] ^ x[p]) + np.bitwise_count(y[left] ^ y[p]) <= radius
+            found = left[near]
+            if len(found):
+                left = left[~near]
+                out_a.append(found)
+                out_b.append(np.full(len(found), seed))
+                stack += found.tolist()
+    return np.concatenate(out_a), np.concatenate(out_b)
+
+
+def _step_pairs(size: np.ndarray, near: Callable[[np.ndarray, np.ndarray], np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+    """Pairs of rows inside groups of at most PAIRWISE rows (size: of each, one group after the other) that are near."""
+    group = np.repeat(np.arange(len(size)), size)
+    a, b = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
+    left, step = np.flatnonzero(((size <= PAIRWISE) & (size > 1))[group]), 1
+    while len(left):
+        left = left[left + step < len(group)]
+        left = left[group[left + step] == group[left]]
+        found = left[near(left, left + step)]
+        a.append(found)
+        b.append(found + step)
+        step += 1
+    return np.concatenate(a), np.concatenate(b)
+
+
+def _least_reached(node: np.ndarray, i: np.ndarray, j: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Nodes of the rows that are linked, and the smallest node each reaches. Links stay inside a group, where a node has one row."""
+    order = np.argsort(node, kind="stable")
+    rank = np.empty(len(node), np.int64)
+    rank[order] = np.arange(len(node))
+    root = order[_roots(len(node), rank[i], rank[j])]
+    rows = np.unique(np.concatenate([i, j]))
+    return node[rows], node[root[rank[rows]]]
+
+
+def near_links(df: DataFrame, radius: int) -> DataFrame:
+    """Links (a, b), a > b, whose components are those of all pairs that share a key and differ in at most `radius` of the 128 bits of x and y. Input: key, node, x, y (longs; a node once a key).
+
+    Rows are dealt by key and sorted; a task streams them group by group and holds the rows of one key: 40 bytes each. Work is at most that of a group's pairs, in numpy."""
+    dealt = df.repartition(partitions(df.sparkSession), "key").sortWithinPartitions("key")
+
+    def links(cols: list[np.ndarray]) -> Iterator[pa.RecordBatch]:
+        key, node, x, y = cols[0], cols[1], cols[2].view(U), cols[3].view(U)
+        new = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]]))
+        size = np.diff(np.append(new, len(key)))
+        i, j = _step_pairs(size, lambda p, q: np.bitwise_count(x[p] ^ x[q]) + np.bitwise_count(y[p] ^ y[q]) <= radius)
+        for g in np.flatnonzero(size > PAIRWISE):
+            own = slice(new[g], new[g] + size[g])
+            a, b = _spread(x[own], y[own], radius)
+            i, j = np.append(i, a + new[g]), np.append(j, b + new[g])
+        if len(i):
+            a, b = _least_reached(node, i, j)
+            yield pa.record_batch({"a": pa.array(a[a != b], pa.int64()), "b": pa.array(b[a != b], pa.int64())})
+
+    def step(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[list[np.ndarray]] = [[], [], [], []]
+        for batch in batches:
+            cols = [np.asarray(batch.column(c)) for c in range(4)]
+            if not len(cols[0]):
+                continue
+            whole = int(np.searchsorted(cols[0], cols[0][-1]))
+            if whole or (held[0] and held[0][-1][-1] != cols[0][-1]):
+                yield from links([np.concatenate([*h, c[:whole]]) for h, c in zip(held, cols)])
+                held = [[], [], [], []]
+            for h, c in zip(held, cols):
+                h.append(c[whole:])
+        if held[0]:
+            yield from links([np.concatenate(h) for h in held])
+
+    return dealt.select("key", "node", "x", "y").mapInArrow(step, "a long, b long")
+
+
 def star_links(df: DataFrame, radius: int = 2, blocks: int = 6) -> DataFrame:
     """Links (a, b), a > b, whose components are those of all pairs of fingerprints within the radius. Input: fp, node (longs; fp distinct).
 

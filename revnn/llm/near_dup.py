@@ -1,7 +1,8 @@
-"""Near-duplicates. op9: SimHash fingerprints of word shingles, pigeonhole block tables, Hamming check, components. keep_one: shingle sets, least-value bands, exact similarity, components."""
+"""Near-duplicates. op9: SimHash fingerprints of word shingles, pigeonhole block tables, Hamming check, components. keep_one: shingle sets, several fingerprints of each in block tables, Hamming check, exact similarity, components."""
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
 
 import numpy as np
@@ -12,14 +13,18 @@ from pyspark.sql import functions as F
 
 from revnn.llm.common import cut, documents, partitions, small_batches, table, text_slices
 from revnn.llm.components import components
-from revnn.llm.hamming import star_links
+from revnn.llm.hamming import near_links, star_links
 from revnn.llm.words import SPACES, Words, hex16, mix, pack_bits, votes
 
 SEED = 42
 U = np.uint64
-#: A pair of similarity s shares no band with probability (1 - s^BAND_ROWS)^BANDS: 1.3e-7 at 0.8.
-BANDS, BAND_ROWS = 40, 5
-_KEYS = mix(np.arange(1, 2 * BANDS * BAND_ROWS + 1, dtype=U) * U(0x9E3779B97F4A7C15))
+#: SimHash fingerprints of a set, each under hashes of its own, and the blocks of each: every block is a table. Equal sizes at a Jaccard similarity of 0.8 differ in 15.1 % of the bits,
+#: so such a pair agrees on none of the 80 blocks with probability 4e-5, and differs in more than RADIUS of the first CHECKED fingerprints' 128 bits with probability 9e-6.
+FINGERPRINTS, BLOCKS, CHECKED, RADIUS = 16, 5, 2, 38
+#: Sets this small have too few values for their fingerprints to be near: they meet by their least values instead, which finds all similar pairs.
+TINY = 16
+_EDGES = [round(64 * i / BLOCKS) for i in range(BLOCKS + 1)]
+_KEYS = mix(np.arange(1, 2 * FINGERPRINTS + 1, dtype=U) * U(0x9E3779B97F4A7C15))
 _FLIPS, _FACTORS = _KEYS[::2], _KEYS[1::2] | U(1)
 #: Row numbers up to this many (8 to 24 bytes each) go to every worker; more are joined by hash.
 BROADCAST_ROWS = 1_000_000
@@ -86,19 +91,33 @@ def shingle_sets(texts: list[str], shingle: int) -> list[np.ndarray]:
     return out
 
 
-def bands(sets: list[np.ndarray]) -> np.ndarray:
-    """A key for each band of each set (none may be empty): a hash of the least values under BAND_ROWS orders of all hashes."""
-    values, first = np.concatenate(sets), np.concatenate([[0], np.cumsum([len(s) for s in sets[:-1]])]).astype(np.int64)
-    out = np.empty((len(sets), BANDS), U)
+def set_fingerprints(sets: list[np.ndarray]) -> np.ndarray:
+    """FINGERPRINTS SimHash values of each set: a bit is 1 if it is set in over half of the values' hashes. The others' bits of a pair tell nothing of each other but how alike the sets are."""
+    values, owner = np.concatenate([np.zeros(0, U), *sets]), np.repeat(np.arange(len(sets)), [len(s) for s in sets])
+    out = np.empty((len(sets), FINGERPRINTS), U)
     with np.errstate(over="ignore"):
-        for b in range(BANDS):
-            key = np.full(len(sets), b, U)
-            for k in range(b * BAND_ROWS, (b + 1) * BAND_ROWS):
-                key = mix(key * U(31) + np.minimum.reduceat((values ^ _FLIPS[k]) * _FACTORS[k], first))
-            out[:, b] = key
+        for i in range(FINGERPRINTS):
+            out[:, i] = pack_bits(votes(mix((values ^ _FLIPS[i]) * _FACTORS[i]), owner, len(sets)) > 0)
     return out
 
 
+def least_values(s: np.ndarray, similarity: float) -> np.ndarray:
+    """So many least values of a tiny (sorted) set that any set as similar has one of them among its own; none of larger sets."""
+    return s[: len(s) - math.ceil(similarity * len(s) - 1e-9) + 1] if len(s) * similarity <= TINY else s[:0]
+
+
+def candidates(nodes: DataFrame) -> DataFrame:
+    """Links (a, b) whose components hold all candidate pairs. Input: node, fps, least.
+
+    A fingerprint's block with its place is a key; values of one key that differ in RADIUS bits at most are linked. Tiny sets are linked by shared least values too."""
+    tables = [F.shiftrightunsigned("fp", a).bitwiseAND(F.lit((1 << (b - a)) - 1)) + ((F.col("i") * BLOCKS + j) * (1 << 16)) for j, (a, b) in enumerate(zip(_EDGES[:-1], _EDGES[1:]))]
+    rows = nodes.select("node", F.col("fps")[0].alias("x"), F.col("fps")[1].alias("y"), F.posexplode("fps").alias("i", "fp"))
+    near = near_links(rows.select(F.explode(F.array(*tables)).alias("key"), "node", "x", "y"), RADIUS)
+    each = nodes.select("node", F.explode("least").alias("value"))
+    shared = each.groupBy("value").agg(F.min("node").alias("b"), F.max("node").alias("most")).where("b < most").select("value", "b")
+    return near.unionByName(each.join(shared, "value").where("node > b").select(F.col("node").alias("a"), "b"))
+
+
 def classes(sets: list[np.ndarray], similarity: float) -> np.ndarray:
     """For each set the first one reachable over pairs whose Jaccard similarity is at least `similarity`, exactly.
 
@@ -167,8 +186,8 @@ def _exact_links(members: DataFrame, similarity: float) -> DataFrame:
 def similar_rows(rows: DataFrame, shingle: int = 5, similarity: float = 0.8) -> DataFrame:
     """row, doc_id, node (a hash of the set), component (a node) for every row: components over pairs of texts whose sets of `shingle`-word runs have a Jaccard similarity of at least `similarity`.
 
-    Input: row (a stable long), _row (a struct with doc_id and text). Equal sets become one node before any exchange by band; texts without a
-    word are one node. Nodes that share a band are candidates; the sets of linked candidates only are made again and compared exactly."""
+    Input: row (a stable long), _row (a struct with doc_id and text). Equal sets become one node before any exchange by block; texts without a
+    word are one node. Nodes whose fingerprints are near are candidates; the sets of linked candidates only are made again and compared exactly."""
     small_batches(rows.sparkSession)
 
     def step(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -176,18 +195,18 @@ def similar_rows(rows: DataFrame, shingle: int = 5, similarity: float = 0.8) ->
             for part, texts in text_slices(batch):
                 sets = shingle_sets(texts, shingle)
                 full = [i for i, s in enumerate(sets) if len(s)]
-                of: list = [[] for _ in sets]
-                for i, x in zip(full, bands([sets[i] for i in full]).view(np.int64) if full else []):
-                    of[i] = x
+                fps: list = [[] for _ in sets]
+                for i, x in zip(full, set_fingerprints([sets[i] for i in full]).view(np.int64)):
+                    fps[i] = x
+                least = [least_values(s, similarity).view(np.int64) for s in sets]
                 key = np.array([xxhash.xxh64_intdigest(s.tobytes(), SEED) for s in sets], U).view(np.int64)
-                yield pa.record_batch({"row": part.column("row"), "doc_id": part.column("doc_id"), "node": key, "bands": pa.array(of, pa.list_(pa.int64()))})
+                longs = pa.list_(pa.int64())
+                yield pa.record_batch({"row": part.column("row"), "doc_id": part.column("doc_id"), "node": key, "fps": pa.array(fps, longs), "least": pa.array(least, longs)})
 
     source = rows.select("row", F.col("_row.doc_id").cast("long").alias("doc_id"), F.col("_row.text").alias("text"))
-    marked = cut(source.mapInArrow(step, "row long, doc_id long, node long, bands array<long>"))
-    nodes = cut(marked.groupBy("node").agg(F.min("row").alias("row"), F.first("bands").alias("bands")))
-    each = nodes.select("node", F.explode("bands").alias("band"))
-    shared = each.groupBy("band").agg(F.min("node").alias("b"), F.max("node").alias("most")).where("b < most").select("band", "b")
-    loose = cut(components(each.join(shared, "band").where("node > b").select(F.col("node").alias("a"), "b")))
+    marked = cut(source.mapInArrow(step, "row long, doc_id long, node long, fps array<long>, least array<long>"))
+    nodes = cut(marked.groupBy("node").agg(F.min("row").alias("row"), F.first("fps").alias("fps"), F.first("least").alias("least")))
+    loose = cut(components(candidates(nodes)))
     loose = loose.unionByName(loose.select(F.col("root").alias("node"), "root").distinct())
     wanted = cut(loose.join(nodes.select("node", "row"), "node"))
 

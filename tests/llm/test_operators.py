@@ -620,3 +620,65 @@ def test_scoring_bounds_all_texts_at_once(monkeypatch):
     got = model.score([*texts[:200], texts[0]])
     assert calls == [200] and sum(read) < 200 * n and got[200] == got[0]
     assert [[e["doc_id"] for e in found] for _, found in got[:200]] == [model.ids[at].tolist() for at in alone]
+
+
+def _pairs_of_similarity_08(rng, n):
+    """Pairs of sets whose Jaccard similarity is just 0.8 or a little more, of 4 to 300 values, equal in size or one inside the other."""
+    for i in range(n):
+        union = int(rng.integers(4, 300)) if i % 3 else int(rng.integers(5, 30))
+        v = rng.integers(0, 2**63, union).astype(np.uint64)
+        own = union // 5
+        cut = own // 2 if i % 2 else 0
+        yield np.unique(v[: union - cut]), np.unique(v[own - cut :])
+
+
+def test_fingerprints_find_pairs_of_similarity_08():
+    """What the pipeline's candidates rest on: SimHash blocks and radius, least values for tiny sets. 2,000 pairs, each as far apart as a near copy may be."""
+    missed = 0
+    for a, b in _pairs_of_similarity_08(np.random.default_rng(3), 2000):
+        both = len(np.intersect1d(a, b))
+        assert 5 * both >= 4 * len(np.union1d(a, b))
+        differ = np.bitwise_xor(*near_dup.set_fingerprints([a, b]))
+        agree = any(not (int(x) >> p) & ((1 << (q - p)) - 1) for x in differ for p, q in zip(near_dup._EDGES[:-1], near_dup._EDGES[1:]))
+        tiny = np.intersect1d(near_dup.least_values(a, 0.8), near_dup.least_values(b, 0.8))
+        if min(len(a), len(b)) <= near_dup.TINY:
+            assert len(tiny)
+        missed += not len(tiny) and not (agree and int(np.bitwise_count(differ[: near_dup.CHECKED]).sum()) <= near_dup.RADIUS)
+    assert missed <= 2
+
+
+def test_near_links_against_all_pairs(spark):
+    """Groups below and above the pairwise size, over batches of few rows."""
+    from revnn.llm.hamming import near_links
+
+    rng = np.random.default_rng(9)
+    base = rng.integers(0, 2**63, (12, 2)).astype(np.uint64)
+    rows = []
+    for node in range(700):
+        x, y = base[rng.integers(0, 12)] ^ np.array([sum(1 << int(b) for b in set(rng.integers(0, 64, 6))) for _ in range(2)], np.uint64)
+        rows.append((int(rng.choice([1, 2, 3], p=[0.7, 0.2, 0.1])) if node % 5 else 100 + node // 10, node * 7919 % 1009, int(x), int(y)))
+    link = {n: n for _, n, _, _ in rows}
+    find = lambda v: v if link[v] == v else find(link[v])
+    for k, (key, n, x, y) in enumerate(rows):
+        for key2, n2, x2, y2 in rows[:k]:
+            if key == key2 and (x ^ x2).bit_count() + (y ^ y2).bit_count() <= 30:
+                p, q = sorted((find(n), find(n2)))
+                link[q] = p
+    df = spark.createDataFrame([(k, n, *(v - (1 << 64) if v >> 63 else v for v in (x, y))) for k, n, x, y in rows], "key long, node long, x long, y long").repartition(4)
+    before = spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch")
+    for batch in ("37", "10000"):
+        spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", batch)
+        found = {r.node: r.root for r in components(near_links(df, 30)).collect()}
+        assert found == {n: find(n) for n in link if find(n) != n} and len(found) > 300
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", before)
+
+
+def test_candidates_of_keep_one_come_from_fingerprints(spark, monkeypatch):
+    """Without the block tables no near copy is found; with them the one that shares four fifths is."""
+    rng = np.random.default_rng(12)
+    words = ["".join(rng.choice(list("abcdefghij"), 6)) for _ in range(200)]
+    near = [*words[:100], "other", *words[101:]]
+    df = spark.createDataFrame([(1, " ".join(words)), (2, " ".join(near)), (3, " ".join(words[::-1]))], DOCS)
+    assert sorted(r.doc_id for r in near_dup.keep_one(df).collect()) == [1, 3]
+    monkeypatch.setattr(near_dup, "near_links", lambda rows, radius: rows.select(chat.F.col("node").alias("a"), chat.F.col("node").alias("b")).limit(0))
+    assert near_dup.keep_one(df).count() == 3
