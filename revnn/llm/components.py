@@ -2,10 +2,18 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from revnn.llm.common import cut
+from revnn.llm.hamming import least_roots
+
+#: Links that a worker holds at most while it thins them out (16 bytes each, and some numbers of 8).
+HELD_LINKS = 1 << 20
 
 
 def _both(links: DataFrame) -> DataFrame:
@@ -43,3 +51,29 @@ def components(links: DataFrame, max_rounds: int = 64) -> DataFrame:
     else:
         raise RuntimeError("links did not settle")
     return now.select(F.col("a").alias("node"), F.col("b").alias("root"))
+
+
+def thinned(links: DataFrame, held_links: int = HELD_LINKS) -> DataFrame:
+    """Links (a, b) with the components of those given, of which many may join the same nodes: runs of up to `held_links` become stars around their least nodes, so no more than a link a node of the run is left."""
+    links = cut(links)
+
+    def stars(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        nodes, at = np.unique(np.concatenate([a, b]), return_inverse=True)
+        root = nodes[least_roots(len(nodes), at[: len(a)], at[len(a) :])]
+        return nodes[nodes != root], root[nodes != root]
+
+    def step(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held, n = [(np.zeros(0, np.int64), np.zeros(0, np.int64))], 0
+        for batch in batches:
+            held.append((np.asarray(batch.column(0)), np.asarray(batch.column(1))))
+            n += batch.num_rows
+            if n >= held_links:
+                held = [stars(*map(np.concatenate, zip(*held)))]
+                n = len(held[0][0])
+                if n > held_links // 2:
+                    yield pa.record_batch(list(held[0]), ["a", "b"])
+                    held, n = [(np.zeros(0, np.int64), np.zeros(0, np.int64))], 0
+        if n:
+            yield pa.record_batch(list(stars(*map(np.concatenate, zip(*held)))), ["a", "b"])
+
+    return links.select("a", "b").coalesce(max(1, -(-links.count() // held_links))).mapInArrow(step, "a long, b long")

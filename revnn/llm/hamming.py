@@ -9,8 +9,10 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import ArrayType
 
 from revnn.llm.common import cut, partitions
+from revnn.llm.words import mix
 
 U = np.uint64
 
@@ -43,7 +45,7 @@ def search_radius(index: DataFrame, queries: DataFrame, radius: int = 3, blocks:
     return left.join(right, ["block_table", "block_key"]).where(near <= radius).select("query_fp", "fp", near.cast("int").alias("distance")).distinct()
 
 
-def _roots(n: int, a: np.ndarray, b: np.ndarray) -> np.ndarray:
+def least_roots(n: int, a: np.ndarray, b: np.ndarray) -> np.ndarray:
     """Smallest index connected to each of n indices by the links a-b."""
     root = np.arange(n)
     while True:
@@ -74,15 +76,19 @@ def _links(fp: np.ndarray, free: int, radius: int) -> tuple[np.ndarray, np.ndarr
 PAIRWISE = 128
 
 
-def _spread(x: np.ndarray, y: np.ndarray, radius: int) -> tuple[np.ndarray, np.ndarray]:
+def _differ(sketch: np.ndarray, p: np.ndarray, q: np.ndarray) -> np.ndarray:
+    """Differing bits of columns p and q: 255 at most are counted, which up to three longs cannot exceed."""
+    return sum(np.bitwise_count(s[p] ^ s[q]) for s in sketch)
+
+
+def _spread(sketch: np.ndarray, radius: int) -> tuple[np.ndarray, np.ndarray]:
     """Links of one large group: each member to the first one it reaches. Members that are reached are not compared again, so near ones, however many, cost little."""
-    left, out_a, out_b = np.arange(len(x)), [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
+    left, out_a, out_b = np.arange(sketch.shape[1]), [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
     while len(left):
         seed, left = left[0], left[1:]
         stack = [seed]
         while stack and len(left):
-            p = stack.pop()
-            near = np.bitwise_count(x[left] ^ x[p]) + np.bitwise_count(y[left] ^ y[p]) <= radius
+            near = _differ(sketch, left, stack.pop()) <= radius
             found = left[near]
             if len(found):
                 left = left[~near]
@@ -112,46 +118,88 @@ def _least_reached(node: np.ndarray, i: np.ndarray, j: np.ndarray) -> tuple[np.n
     order = np.argsort(node, kind="stable")
     rank = np.empty(len(node), np.int64)
     rank[order] = np.arange(len(node))
-    root = order[_roots(len(node), rank[i], rank[j])]
+    root = order[least_roots(len(node), rank[i], rank[j])]
     rows = np.unique(np.concatenate([i, j]))
     return node[rows], node[root[rank[rows]]]
 
 
-def near_links(df: DataFrame, radius: int) -> DataFrame:
-    """Links (a, b), a > b, whose components are those of all pairs that share a key and differ in at most `radius` of the 128 bits of x and y. Input: key, node, x, y (longs; a node once a key).
+#: Nodes whose entries are packed at once, and entries that a bucket of a table's keys has on average at most.
+PACKED_NODES, BUCKET = 4096, 1 << 18
 
-    Rows are dealt by key and sorted; a task streams them group by group and holds the rows of one key: 40 bytes each. Work is at most that of a group's pairs, in numpy."""
-    dealt = df.repartition(partitions(df.sparkSession), "key").sortWithinPartitions("key")
 
-    def links(cols: list[np.ndarray]) -> Iterator[pa.RecordBatch]:
-        key, node, x, y = cols[0], cols[1], cols[2].view(U), cols[3].view(U)
+def near_links(df: DataFrame, radius: int) -> DataFrame:
+    """Links (a, b), a > b, whose components are those of all pairs that share a key in a table and differ in at most `radius` bits of their sketches.
+    Input: key (0 to 2^16 - 1, or an array of such, one for each table), node, then one to three longs of a sketch. A node stands once under a key.
+
+    Each table has partitions of its own, and buckets of keys in them. A row of the exchange is what some thousand nodes have in one bucket, packed: 10 bytes an entry and those of its sketch,
+    whatever the number of nodes and partitions. A task takes its buckets one after the other and holds one. Work is at most that of a group's pairs, in numpy."""
+    sketches = [c for c in df.columns if c not in ("key", "node")]
+    if not 1 <= len(sketches) <= 3:
+        raise ValueError("a sketch has one to three longs")
+    layout = np.dtype([("key", "<u2"), ("node", "<i8"), ("sketch", "<u8", (len(sketches),))])
+    keys = F.col("key") if isinstance(df.schema["key"].dataType, ArrayType) else F.array("key")
+    nodes = df.select(keys.alias("key"), "node", *sketches)
+    size = nodes.agg(F.coalesce(F.max(F.size("key")), F.lit(1)).alias("tables"), F.count("*").alias("nodes")).first()
+    tables = max(1, size.tables)
+    n = tables * -(-partitions(df.sparkSession) // tables)
+    per = max(n // tables, -(-size.nodes // BUCKET))
+
+    def packed(batches: list[pa.RecordBatch]) -> pa.RecordBatch:
+        flat = np.concatenate([np.asarray(b.column(0).flatten()) for b in batches]).astype(U)
+        length = np.concatenate([np.asarray(b.column(0).value_lengths()) for b in batches])
+        owner = np.repeat(np.arange(len(length)), length)
+        table = np.arange(len(flat)) - np.repeat(np.cumsum(length) - length, length)
+        bucket = (mix(flat + U(1)) % U(per)).astype(np.int64) * tables + table
+        order = np.argsort(bucket, kind="stable")
+        rows, at = np.empty(len(order), layout), owner[order]
+        rows["key"] = flat[order]
+        rows["node"] = np.concatenate([np.asarray(b.column(1)) for b in batches])[at]
+        for i in range(len(sketches)):
+            rows["sketch"][:, i] = np.concatenate([np.asarray(b.column(2 + i)) for b in batches]).view(U)[at]
+        own, first = np.unique(bucket[order], return_index=True)
+        ends = (np.append(first, len(order)) * layout.itemsize).astype(np.int32)
+        entries = pa.Array.from_buffers(pa.binary(), len(own), [None, pa.py_buffer(ends), pa.py_buffer(rows)])
+        return pa.record_batch({"bucket": pa.array(own.astype(np.int32)), "entries": entries})
+
+    def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[pa.RecordBatch] = []
+        for batch in batches:
+            held.append(batch)
+            if sum(b.num_rows for b in held) >= PACKED_NODES:
+                yield packed(held)
+                held = []
+        if held:
+            yield packed(held)
+
+    dealt = nodes.mapInArrow(pack, "bucket int, entries binary").repartitionById(n, F.col("bucket") % n).sortWithinPartitions("bucket")
+
+    def links(parts: list[np.ndarray]) -> Iterator[pa.RecordBatch]:
+        rows = np.concatenate(parts)
+        rows = rows[np.argsort(rows["key"], kind="stable")]
+        key, node, sketch = rows["key"], rows["node"].copy(), rows["sketch"].T.copy()
         new = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]]))
         size = np.diff(np.append(new, len(key)))
-        i, j = _step_pairs(size, lambda p, q: np.bitwise_count(x[p] ^ x[q]) + np.bitwise_count(y[p] ^ y[q]) <= radius)
+        i, j = _step_pairs(size, lambda p, q: _differ(sketch, p, q) <= radius)
         for g in np.flatnonzero(size > PAIRWISE):
-            own = slice(new[g], new[g] + size[g])
-            a, b = _spread(x[own], y[own], radius)
+            a, b = _spread(sketch[:, new[g] : new[g] + size[g]], radius)
             i, j = np.append(i, a + new[g]), np.append(j, b + new[g])
         if len(i):
             a, b = _least_reached(node, i, j)
             yield pa.record_batch({"a": pa.array(a[a != b], pa.int64()), "b": pa.array(b[a != b], pa.int64())})
 
     def step(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[list[np.ndarray]] = [[], [], [], []]
+        bucket, held = None, []
         for batch in batches:
-            cols = [np.asarray(batch.column(c)) for c in range(4)]
-            if not len(cols[0]):
-                continue
-            whole = int(np.searchsorted(cols[0], cols[0][-1]))
-            if whole or (held[0] and held[0][-1][-1] != cols[0][-1]):
-                yield from links([np.concatenate([*h, c[:whole]]) for h, c in zip(held, cols)])
-                held = [[], [], [], []]
-            for h, c in zip(held, cols):
-                h.append(c[whole:])
-        if held[0]:
-            yield from links([np.concatenate(h) for h in held])
+            for own, entries in zip(batch.column(0).to_pylist(), batch.column(1)):
+                if own != bucket and held:
+                    yield from links(held)
+                    held = []
+                bucket = own
+                held.append(np.frombuffer(entries.as_buffer(), layout))
+        if held:
+            yield from links(held)
 
-    return dealt.select("key", "node", "x", "y").mapInArrow(step, "a long, b long")
+    return dealt.mapInArrow(step, "a long, b long")
 
 
 def star_links(df: DataFrame, radius: int = 2, blocks: int = 6) -> DataFrame:
@@ -192,7 +240,7 @@ def star_links(df: DataFrame, radius: int = 2, blocks: int = 6) -> DataFrame:
         rank = np.empty(len(node), np.int64)
         rank[order] = np.arange(len(node))
         # components inside each group: a node has one row a group here, so roots never leave it
-        root = order[_roots(len(node), rank[i], rank[j])]
+        root = order[least_roots(len(node), rank[i], rank[j])]
         rows = np.unique(np.concatenate([i, j]))
         return node[rows], node[root[rank[rows]]]
 

@@ -12,15 +12,15 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from revnn.llm.common import cut, documents, partitions, small_batches, table, text_slices
-from revnn.llm.components import components
+from revnn.llm.components import components, thinned
 from revnn.llm.hamming import near_links, star_links
 from revnn.llm.words import SPACES, Words, hex16, mix, pack_bits, votes
 
 SEED = 42
 U = np.uint64
 #: SimHash fingerprints of a set, each under hashes of its own, and the blocks of each: every block is a table. Equal sizes at a Jaccard similarity of 0.8 differ in 15.1 % of the bits,
-#: so such a pair agrees on none of the 80 blocks with probability 4e-5, and differs in more than RADIUS of the first CHECKED fingerprints' 128 bits with probability 9e-6.
-FINGERPRINTS, BLOCKS, CHECKED, RADIUS = 16, 5, 2, 38
+#: so such a pair agrees on none of the 80 blocks with probability 4e-5, and differs in more than RADIUS of the first CHECKED fingerprints' 192 bits with probability 7e-6. Unlike sets agree so far with probability 8e-11 (38 of 128 bits: 3e-6, and 2e-4 where a block is among them, which joined thousands of unlike sets in one group at 0.5 GB).
+FINGERPRINTS, BLOCKS, CHECKED, RADIUS = 16, 5, 3, 52
 #: Sets this small have too few values for their fingerprints to be near: they meet by their least values instead, which finds all similar pairs.
 TINY = 16
 _EDGES = [round(64 * i / BLOCKS) for i in range(BLOCKS + 1)]
@@ -110,9 +110,9 @@ def candidates(nodes: DataFrame) -> DataFrame:
     """Links (a, b) whose components hold all candidate pairs. Input: node, fps, least.
 
     A fingerprint's block with its place is a key; values of one key that differ in RADIUS bits at most are linked. Tiny sets are linked by shared least values too."""
-    tables = [F.shiftrightunsigned("fp", a).bitwiseAND(F.lit((1 << (b - a)) - 1)) + ((F.col("i") * BLOCKS + j) * (1 << 16)) for j, (a, b) in enumerate(zip(_EDGES[:-1], _EDGES[1:]))]
-    rows = nodes.select("node", F.col("fps")[0].alias("x"), F.col("fps")[1].alias("y"), F.posexplode("fps").alias("i", "fp"))
-    near = near_links(rows.select(F.explode(F.array(*tables)).alias("key"), "node", "x", "y"), RADIUS)
+    blocks = lambda fp: F.array(*[F.shiftrightunsigned(fp, a).bitwiseAND(F.lit((1 << (b - a)) - 1)) for a, b in zip(_EDGES[:-1], _EDGES[1:])])
+    rows = nodes.where(F.size("fps") > 0).select(F.flatten(F.transform("fps", blocks)).alias("key"), "node", *[F.get("fps", F.lit(i)).alias(f"sketch_{i}") for i in range(CHECKED)])
+    near = near_links(rows, RADIUS)
     each = nodes.select("node", F.explode("least").alias("value"))
     shared = each.groupBy("value").agg(F.min("node").alias("b"), F.max("node").alias("most")).where("b < most").select("value", "b")
     return near.unionByName(each.join(shared, "value").where("node > b").select(F.col("node").alias("a"), "b"))
@@ -206,7 +206,7 @@ def similar_rows(rows: DataFrame, shingle: int = 5, similarity: float = 0.8) ->
     source = rows.select("row", F.col("_row.doc_id").cast("long").alias("doc_id"), F.col("_row.text").alias("text"))
     marked = cut(source.mapInArrow(step, "row long, doc_id long, node long, fps array<long>, least array<long>"))
     nodes = cut(marked.groupBy("node").agg(F.min("row").alias("row"), F.first("fps").alias("fps"), F.first("least").alias("least")))
-    loose = cut(components(candidates(nodes)))
+    loose = cut(components(thinned(candidates(nodes))))
     loose = loose.unionByName(loose.select(F.col("root").alias("node"), "root").distinct())
     wanted = cut(loose.join(nodes.select("node", "row"), "node"))
 

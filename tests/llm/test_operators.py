@@ -682,3 +682,53 @@ def test_candidates_of_keep_one_come_from_fingerprints(spark, monkeypatch):
     assert sorted(r.doc_id for r in near_dup.keep_one(df).collect()) == [1, 3]
     monkeypatch.setattr(near_dup, "near_links", lambda rows, radius: rows.select(chat.F.col("node").alias("a"), chat.F.col("node").alias("b")).limit(0))
     assert near_dup.keep_one(df).count() == 3
+
+
+def test_unlike_sets_are_no_candidates(spark):
+    """Fingerprints of unlike sets agree on blocks by chance: 6,000 of them make some 180,000 such pairs, none of which may link, or groups join up as tables grow. Without a word: no fingerprint."""
+    rng = np.random.default_rng(4)
+    rows = [(i, rng.integers(-(2**63), 2**63 - 1, near_dup.FINGERPRINTS).tolist() if i else [], []) for i in range(6000)]
+    assert near_dup.candidates(spark.createDataFrame(rows, "node long, fps array<long>, least array<long>")).count() == 0
+
+
+def test_near_links_by_tables(spark, monkeypatch):
+    """A key for each table, in more buckets than partitions and packed in small parts: equal keys of different tables are no meeting."""
+    from revnn.llm import hamming
+
+    monkeypatch.setattr(hamming, "BUCKET", 20)
+    monkeypatch.setattr(hamming, "PACKED_NODES", 50)
+    rng = np.random.default_rng(5)
+    keys, sketch = rng.integers(0, 40, (300, 3)), rng.integers(0, 4, (300, 3))
+    keys[:150, 1] = 7
+    graph = [[i] for i in range(300)]
+    for i in range(300):
+        for j in range(i):
+            if (keys[i] == keys[j]).any() and sum(int(v).bit_count() for v in sketch[i] ^ sketch[j]) <= 1:
+                graph[i].append(j)
+                graph[j].append(i)
+    root = list(range(300))
+    for i in range(300):
+        stack = [i] if root[i] == i else []
+        while stack:
+            for q in graph[stack.pop()]:
+                if root[q] > i:
+                    root[q] = i
+                    stack.append(q)
+    df = spark.createDataFrame([(k.tolist(), i, *map(int, s)) for i, (k, s) in enumerate(zip(keys, sketch))], "key array<long>, node long, x long, y long, z long").repartition(3)
+    found = {r.node: r.root for r in components(hamming.near_links(df, 1)).collect()}
+    assert found == {i: r for i, r in enumerate(root) if i != r} and len(found) > 100
+    assert hamming.near_links(df.limit(0), 1).count() == 0
+
+
+def test_thinned_links_keep_components(spark):
+    """What links near copies time and again is a link a node afterwards; runs of few links too lose no component."""
+    from revnn.llm.components import thinned
+
+    rng = np.random.default_rng(6)
+    links = [(int(a) % 7 * 1000 + int(b), int(a) % 7 * 1000 + int(c)) for a, b, c in rng.integers(0, 60, (8000, 3))] + [(-5, 2**40), (9, 9)]
+    df = spark.createDataFrame(links, "a long, b long").repartition(5)
+    whole = {r.node: r.root for r in components(df).collect()}
+    assert thinned(df).count() == len(whole) == 7 * 59 + 1
+    for held in (1 << 20, 500, 50):
+        assert {r.node: r.root for r in components(thinned(df, held)).collect()} == whole
+    assert thinned(df.limit(0)).count() == 0
