@@ -119,3 +119,28 @@ def test_trials_bring_numbers_to_the_driver_not_objects(spark, monkeypatch):
     monkeypatch.setattr(DataFrame, "toPandas", lambda df: pytest.fail("objects go to the driver as rows"))
     measured(spark, "", generated(20_000, 2, 8, "id"), (1, 5), n_queries=2).collect()
     assert sum(sent) < 20_000 * 6
+
+
+def test_trials_send_no_objects_through_the_driver(spark, monkeypatch):
+    """Leaves and objects reach the tasks by an exchange, in order over several runs; the driver collects the queries alone."""
+    import numpy as np
+
+    from revnn.operators import trial, two_pass
+
+    rng = np.random.default_rng(8)
+    data = rng.integers(1, 6, (500, 2))
+    df = spark.createDataFrame([(i, *map(int, r)) for i, r in enumerate(data)], "pos long, a_1 long, a_2 long").repartition(5)
+    asked = spark.createDataFrame([(q, *map(int, data[q]), k, [1, 2]) for q in range(3) for k in (1, 40)], "query_id long, a_1 long, a_2 long, k int, w array<long>")
+    before = spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch")
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "37")
+    for name in ("toArrow", "toPandas"):
+        monkeypatch.setattr(type(df), name, lambda self: pytest.fail("rows reach the driver"))
+    d = [two_pass.scrambled_matrix(5)] * 2
+    got = {(r.query_id, r.k): r for r in trial.trials(df, asked, 2, d).collect()}
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", before)
+    assert len(got) == 6 and all(r.agree == 1 for r in got.values())
+    for (q, k), r in got.items():
+        far = lambda s, o: d[0][o[0]][s[0]] + 2 * d[1][o[1]][s[1]]
+        inside = [sum(far(s, o) < far(s, data[q]) for j, o in enumerate(data) if j != i) < k for i, s in enumerate(data)]
+        assert r.answer == sum(inside)
+    assert trial.trials(df.limit(0), asked, 2, d).count() == 0
