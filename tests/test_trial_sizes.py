@@ -71,3 +71,14 @@ def test_joins_of_a_source_are_made_once(spark, monkeypatch):
     monkeypatch.setattr(experiments.ix, "encode", lambda rows, m: seen.append(rows._jdf.queryExecution().analyzed().toString()) or real(rows, m))
     experiments.measured(spark, "/root/testdata/sf0.001", WORKLOADS["lio7"], (1,), 1)
     assert seen and "Join" not in seen[0]
+
+
+def test_memory_is_taken_over_all_queries(spark, monkeypatch):
+    import __spark_entry__ as e
+    from revnn import experiments
+
+    asked = []
+    monkeypatch.setattr(experiments, "measured", lambda s, d, w, ks, n, **rest: asked.append((ks, n)) or s.sql("SELECT 1 AS k, 1 AS objects, 1 AS peak"))
+    for key in ("lio7", "ev5", "part3"):
+        e.queries()[f"memory_by_k_{key}"](spark, "/root/testdata/sf0.001")
+    assert asked == [(experiments.KS, experiments.QUERIES)] * 3
