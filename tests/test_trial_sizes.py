@@ -82,3 +82,27 @@ def test_memory_is_taken_over_all_queries(spark, monkeypatch):
     for key in ("lio7", "ev5", "part3"):
         e.queries()[f"memory_by_k_{key}"](spark, "/root/testdata/sf0.001")
     assert asked == [(experiments.KS, experiments.QUERIES)] * 3
+
+
+def test_dual_descent_narrows_numeric_buckets(spark, monkeypatch):
+    """Prices of few copies: answers as by definition, below zero too, while few of a bucket's values meet a candidate, and candidates of far buckets none."""
+    from revnn.functions.space import Space, buckets, numeric
+    from revnn.operators import rknn
+    from revnn.plans import index as ix
+
+    rng = np.random.default_rng(6)
+    values = rng.choice(np.arange(-1200, 3000), 1500, replace=False)
+    copies = rng.integers(1, 3, len(values))
+    space, k, q = Space((buckets(), numeric(400, 1000)), (1, 3)), 40, 777
+    assert [w for w, _ in space.finer(2)] == [50, 5] and space.finer(1) == []
+    leaves = spark.createDataFrame([(int(v // 400), int(v), int(n)) for v, n in zip(values, copies)], "a_1 long, a_2 long, cnt long")
+    far = lambda u, s: 3 * np.minimum(1000 * abs(u - s) // 1000, 1000)
+    want = [int(s) for s, n in zip(values, copies) if copies[far(values, s) < far(q, s)].sum() - (far(q, s) > 0) < k]
+    rows = []
+    monkeypatch.setattr(rknn, "measured_cut", lambda df, real=rknn.measured_cut, **x: rows.append(df.count()) or real(df, **x))
+    got = rknn.rknn_dual(ix.from_leaves(leaves, 2), space, rknn.Query((q // 400, q), k)).collect()
+    assert sorted(r.a_2 for r in got) == sorted(want) and 0 < len(want) < 500
+    assert sum(rows) < 15_000
+    monkeypatch.setattr(rknn, "START_NODES", 0)
+    got = rknn.rknn_dual(ix.from_leaves(leaves, 2), space, rknn.Query((q // 400, q), k)).collect()
+    assert sorted(r.a_2 for r in got) == sorted(want)
